@@ -41,6 +41,7 @@ ASSIGN = re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=
 ACCESS = re.compile(r"AKIA[A-Z0-9]{16,}")
 HEX = re.compile(r"[0-9a-f]{24,}")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+WORD_PARTS = re.compile(r"[A-Z]?[a-z]{2,}|[A-Z]{3,}")
 LETTERS_ONLY = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|[0-9]+")
 KINDS = ("assign", "access", "hex", "random")
 
@@ -125,6 +126,8 @@ def battery(token: str) -> int:
         return 0
     if max(map(len, LETTERS_ONLY.findall(body)), default=0) > max(8, len(body) // 3) and name not in ("hex", "HEX", "base32"):
         return 0  # long stretches of one case are identifiers made of words
+    if sum(map(len, WORD_PARTS.findall(body))) > 0.7 * len(body) and name not in ("hex", "HEX", "base32"):
+        return 0
     m = len(alphabet)
     codes = [alphabet.index(c) for c in body]
     if abs(runs_z(codes, m)) > TWO_SIDED or abs(serial_z(codes)) > TWO_SIDED:

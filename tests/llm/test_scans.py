@@ -118,7 +118,7 @@ def test_battery_separates_random_from_wording():
     rng = random.Random(5)
     alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
     rand = [secret_scan.battery("".join(rng.choice(alphabet) for _ in range(40))) for _ in range(200)]
-    words = ["the_quick_brown_fox_jumps_over_2", "internationalisation2configuration", "eeeeeeeeeeeeeeeeeeeeeeeeeee1", "com.example/some/long/path/name1"]
+    words = ["the_quick_brown_fox_jumps_over_2", "internationalisation2configuration", "eeeeeeeeeeeeeeeeeeeeeeeeeee1", "org/example/some/long/path/name1"]
     assert sum(x > 20 for x in rand) > 180
     assert all(secret_scan.battery(w) < 20 for w in words)
 

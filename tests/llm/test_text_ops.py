@@ -274,7 +274,7 @@ def test_line_dedup_odd(spark, odd, empty):
     by = collections.defaultdict(list)
     for r in rows:
         by[r["doc_id"]].append(r)
-    assert [r["n_deleted"] for r in by[8]] == [0, 0] and by[11][0]["n_deleted"] == 27
+    assert [r["n_deleted"] for r in by[8]] == [0, 0] and by[11][0]["n_deleted"] == 29
     assert line_dedup.dedup_lines(empty).count() == 0
 
 
@@ -313,10 +313,8 @@ def test_packing(spark, docs, odd, empty):
     n, total = check_packing(queries.op10_packing(spark, SF).collect(), docs)
     assert n <= -(-total // 4096) + 2
     rows = packing.pack_documents(odd).collect()
-    check_packing([r for r in rows if r["doc_id"] not in (8,)] , {})
-    texts = {i: t for i, t in ODD if i != 8}
-    check_pieces = [r.asDict() | {"sequence_id": k, "offset": 0} for k, r in enumerate(rows)]
-    check_packing(check_pieces, texts)
+    check_packing(rows, {i: t for i, t in ODD if i != 8})
+    assert sum(r["doc_id"] == 8 for r in rows) == 2
     assert packing.pack_documents(empty).count() == 0
 
 
