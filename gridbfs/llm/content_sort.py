@@ -2,8 +2,9 @@
 
 1. Each task folds equal texts that it meets itself (a window of bounded bytes),
    so a text with very many copies leaves a task a few times, not once a copy.
-2. Sampled splitters range-partition the normalised bytes and an external sort
-   orders each range; equal texts are neighbours.
+2. Sampled splitters range-partition the normalised bytes (their beginning, then
+   a hash of them all) and an external sort orders each range; equal texts are
+   neighbours.
 3. One pass compares each text in full with its neighbour and closes a group
    when they differ, keeping only the current text in memory.
 4. Documents find their group by digest in a join whose hot keys Spark may split.
@@ -25,6 +26,7 @@ from pyspark.sql import functions as F
 from gridbfs.llm.common import doc_text
 
 FOLD_BYTES = 32 << 20
+SPLIT_BYTES = 48
 # A-Z to a-z, all other bytes as they are.
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _NONE = -(1 << 63)
@@ -104,7 +106,10 @@ def content_groups(docs: DataFrame, keep: str = "largest", id_col: str = "doc_id
     """(digest, keep_id, group_size): one row for each different normalised text."""
     largest = keep == "largest"
     folded = doc_text(docs, id_col, text_col).mapInArrow(_folder(largest), "norm binary, keep_id long, n long")
-    ordered = folded.repartitionByRange("norm").sortWithinPartitions("norm")
+    # Splitters are sampled from a short key: the driver never sees whole texts, and texts that share a long
+    # beginning are told apart by a hash.  Equal texts have equal keys; the sort inside a range is on all bytes.
+    keyed = folded.select(F.substring("norm", 1, SPLIT_BYTES).alias("head"), F.xxhash64("norm").alias("tail"), "norm", "keep_id", "n")
+    ordered = keyed.repartitionByRange("head", "tail").sortWithinPartitions("head", "tail", "norm").select("norm", "keep_id", "n")
     return ordered.mapInArrow(_closer(largest), "digest binary, keep_id long, group_size long")
 
 
