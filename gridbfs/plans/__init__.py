@@ -1 +1,6 @@
+"""Registered queries and their oracles."""
 
+from gridbfs.plans import bfs_queries  # noqa: F401  (registers)
+from gridbfs.plans.registry import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES"]
