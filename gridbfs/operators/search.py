@@ -22,6 +22,7 @@ from gridbfs.functions.bitmaps import frontier_bitmap, frontier_members
 from gridbfs.grid import GridSpec
 from gridbfs.operators import codec as coding
 from gridbfs.operators.construct import GraphHandle, csr
+from gridbfs.operators.expand import choose_form, replicate_rows
 from gridbfs.sources.scratch import materialize, new_path
 
 Step = Callable[[DataFrame, DataFrame], DataFrame]
@@ -195,17 +196,20 @@ def bfs_ship(graph: GraphHandle, root: int, mode: str = "send", max_levels: int
 # ------------------------------------------------------------------ grid
 
 
-def expand(frontier: DataFrame, grid: GridSpec, form: str = "rows") -> DataFrame:
+def expand(frontier: DataFrame, grid: GridSpec, form: str = "rows", n: int = 0) -> DataFrame:
     """(v, cell_i): the frontier at every row of its column.
 
     ``rows`` lists ids, ``bitmap`` gathers one bit a vertex in words of 32,768 and
-    unpacks them at each cell, ``broadcast`` hands a frontier of checked size to all.
+    unpacks them at each cell, ``broadcast`` hands a frontier of checked size to
+    all, ``auto`` takes ids while they are fewer bytes than the bitmap.
     """
+    if form == "auto":
+        form = choose_form(frontier.count(), n)
     if form == "bitmap":
         frontier = frontier_members(frontier_bitmap(frontier))
     if form == "broadcast":
         frontier = _replicated(frontier, REPLICATE_BYTES // 16)
-    return frontier.select("v", F.explode(F.sequence(F.lit(0), F.lit(grid.rows - 1))).alias("cell_i"))
+    return replicate_rows(frontier, grid)
 
 
 def bfs_grid(graph: GraphHandle, root: int, codec: str = "vlq", form: str = "rows", max_levels: int | None = None) -> BfsResult:
@@ -220,9 +224,10 @@ def bfs_grid(graph: GraphHandle, root: int, codec: str = "vlq", form: str = "row
     spark = adj.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     sorted_ids = graph.mapping is not None
+    n = graph.degrees.agg(F.max("v")).first()[0] or 0 if form == "auto" else 0
 
     def scan(frontier: DataFrame) -> DataFrame:
-        ready = expand(frontier, grid, form).withColumnRenamed("v", "src")
+        ready = expand(frontier, grid, form, n).withColumnRenamed("v", "src")
         return adj.join(ready, ["src", "cell_i"])
 
     def raw(frontier: DataFrame, _: DataFrame) -> DataFrame:

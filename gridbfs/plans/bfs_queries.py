@@ -232,6 +232,7 @@ _search("bfs_grid_sorted_raw", lambda g, r: search.bfs_grid(g, r, "raw"), vertex
 _search("bfs_grid_vlq_sorted", lambda g, r: search.bfs_grid(g, r, "vlq_sorted"), vertex_sort=True)
 _search("bfs_grid_bitmap", lambda g, r: search.bfs_grid(g, r, "raw", "bitmap"))
 _search("bfs_grid_broadcast", lambda g, r: search.bfs_grid(g, r, "raw", "broadcast"))
+_search("bfs_grid_auto", lambda g, r: search.bfs_grid(g, r, "raw", "auto"))
 _search("bfs_grid_r1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 16), vertex_sort=True)
 _search("bfs_grid_c1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(16, 1), vertex_sort=True)
 _search("bfs_grid_p1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 1))
@@ -364,7 +365,7 @@ def codec_roundtrip(spark, sf_dir):
 )
 def codec_lengths(spark, sf_dir):
     base = spark.range(1, 9).crossJoin(spark.range(0, 3).withColumnRenamed("id", "d"))
-    x = F.shiftleft(F.lit(1).cast("long"), (F.col("id") * 7).cast("int")) - F.col("d")
+    x = F.expr("shiftleft(1L, cast(id * 7 as int))") - F.col("d")
     return base.select(x.alias("x"), codec.vlq_len(x).alias("bytes"))
 
 
@@ -436,8 +437,8 @@ query(
 
 
 def _locality_sql(at: str) -> str:
-    return gs.ctes("doc_word", search=False) + f""", m as (select v % 16 as owner, {at} as at, degree from deg),
-    line as (select owner, at // 512 as line, sum(degree) as hits from m group by all),
+    return gs.ctes("doc_word", search=False) + f""", m as (select v % 16 as owner, {at} as pos, degree from deg),
+    line as (select owner, pos // 512 as line, sum(degree) as hits from m group by all),
     run as (select hits, sum(hits) over (order by hits desc, owner, line rows unbounded preceding) as seen, row_number() over (order by hits desc, owner, line) as k from line),
     tot as (select sum(hits) as total, count(*) as n from line)
     select s::int as share, min(k)::bigint as lines, any_value(n)::bigint as all_lines from run, tot, (values (50), (90), (99)) t(s) where seen * 100 >= total * s group by s"""
