@@ -1,4 +1,5 @@
 import datetime as dt
+import time
 
 from pyspark.sql import functions as F
 
@@ -6,15 +7,18 @@ from gridbfs.streaming import event_graph
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    """Two files, one after the other: the second holds a row behind the watermark."""
+    """Files one after the other; late rows are judged by the watermark of the batch before, so the third file's old row goes."""
     day = dt.datetime(2024, 1, 1)
-    rows = [[(1, day), (2, day + dt.timedelta(hours=10))], [(3, day + dt.timedelta(hours=1)), (4, day + dt.timedelta(hours=12))]]
-    for k, r in enumerate(rows):
-        spark.createDataFrame(r, "id long, ts timestamp").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    hours = [[0, 10], [12], [1, 14]]
+    for h in hours:
+        rows = [(x, day + dt.timedelta(hours=x)) for x in h]
+        spark.createDataFrame(rows, "id long, ts timestamp").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        time.sleep(1.1)  # files are taken in the order of their times
     stream = spark.readStream.schema("id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     counted = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
     out = event_graph.drain(counted)
-    assert out.agg(F.sum("n")).first()[0] in (1, 2)  # closed windows only; the late row is in none
+    starts = sorted(r["h"] for r in out.select(F.hour("window.start").alias("h")).collect())
+    assert starts == [0, 10, 12]  # hour 1 came too late, hour 14 is still open
 
 
 def test_relax_only_lowers(spark):
