@@ -19,3 +19,13 @@ def doc_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 def words_of(text: Column) -> Column:
     return F.regexp_extract_all(text, F.lit(f"({WORD})"), F.lit(1))
+
+
+def sealed(df: DataFrame, *cols: Column | str) -> DataFrame:
+    """``df.select(*cols)`` behind a generator of one row.
+
+    A later filter would otherwise be pushed below the projection with every
+    column replaced by its expression, so that costly expressions run again for
+    each mention, inside lambdas even for each element.
+    """
+    return df.select(F.inline(F.array(F.struct(*cols))))

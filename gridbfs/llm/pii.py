@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridbfs.llm.common import doc_text
+from gridbfs.llm.common import doc_text, sealed
 
 # Expressions, context words (for, against) and base scores in per cent.
 _MAILBOX = r"[A-Za-z0-9._%+-]"
@@ -157,7 +157,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
         found = F.regexp_extract_all("text", F.lit(k.pattern), F.lit(0))
         df = df.withColumn(f"__f_{k.name}", F.when(F.size(f"__p_{k.name}") > 1, found).otherwise(F.array().cast("array<string>")))
     lists = [_confirmed(o, k) for o, k in enumerate(KINDS)]
-    return df.select("doc_id", F.sort_array(F.concat(*lists)).alias("spans"))
+    return sealed(df, "doc_id", F.sort_array(F.concat(*lists)).alias("spans"))
 
 
 def joined(spans: Column) -> Column:

@@ -17,7 +17,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridbfs.llm.common import BLANK, doc_text, words_of
+from gridbfs.llm.common import BLANK, doc_text, sealed, words_of
 
 WINDOW_WORDS = 5
 
@@ -91,7 +91,8 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", car
     pairs = F.when(F.col("__d"), F.sort_array(F.transform("__h", lambda h, i: F.struct(h.alias("h"), i.alias("i")))))
     df = df.withColumn("__s", pairs)
     symbols = F.length(F.regexp_replace("text", r"[^#*$%&|<>]+", ""))
-    return df.select(
+    return sealed(
+        df,
         "doc_id",
         F.size("__w").cast("long").alias("n_words"),
         F.length(F.array_join("__w", "")).cast("long").alias("word_chars"),
