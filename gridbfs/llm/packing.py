@@ -21,6 +21,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from array import array
 from bisect import bisect_right
 from collections.abc import Iterable, Iterator
 
@@ -35,7 +36,8 @@ from gridbfs.sources.scratch import materialize
 CAPACITY = 4096
 END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
-MEMO_WORDS = 1_500_000
+MEMO_WORDS = 600_000  # about 150 MB a worker; a full memo starts anew
+GROUP_BYTES = 1 << 20
 CELLS = 64
 
 
@@ -48,18 +50,21 @@ def tokenizer_path(name: str = TOKENIZER) -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordTokens:
-    """Token ids of texts through a memo of white-space separated words.
+class WordTokens(dict):
+    """Token ids of texts through a memo of blank-separated words (UTF-8) to word numbers.
 
     The tokenizer separates at white space, so a text's ids are its words' ids
-    in turn.  A word of plain letters with trailing marks is its lowered letters
-    and its marks; anything else goes through the whole tokenizer.
+    in turn.  Only ASCII blanks separate here; whatever else the tokenizer takes
+    for space it handles inside a word.  A word of plain letters with trailing
+    marks is its lowered letters and its marks; anything else goes through the
+    whole tokenizer.
     """
 
-    # letters whose lower case and composed form are one fixed character each
-    SIMPLE = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,!?;:|]*)")
+    # letters whose lower case and composed form are one fixed character each; marks that never join what follows
+    SIMPLE = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([!\"#$%&()*+,./:;=>?@\[\]^`{|}~-]*)")
 
     def __init__(self, path: str):
+        super().__init__()
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -70,78 +75,59 @@ class WordTokens:
         self.reset()
 
     def reset(self) -> None:
-        self.words: dict[str, int] = {}
-        self.letters: dict[str, list[int]] = {}
-        self.marks: dict[str, list[int]] = {}
-        self.flat = np.zeros(1 << 20, np.uint32)
-        self.ends = np.zeros(1 << 18, np.int64)
-        self.n = 0
+        self.clear()
+        self.marks: dict[str, array] = {}
+        self.flat = array("I")
+        self.ends = array("q", [0])
 
     def _whole(self, word: str) -> list[int]:
         return self.tokenizer.encode(word, add_special_tokens=False).ids
 
-    def _lowered(self, word: str) -> list[int]:
-        raw = word.encode().decode("latin-1").translate(self.stand_in)
-        return [t.id for t in self.tokenizer.model.tokenize(raw)]
+    def _lowered(self, low: str) -> list[int]:
+        return [t.id for t in self.tokenizer.model.tokenize(low.encode().decode("latin-1").translate(self.stand_in))]
 
-    def _ids(self, word: str) -> list[int]:
+    def _keep(self, raw: bytes, ids) -> int:
+        self.flat.extend(ids)
+        n = self[raw] = len(self.ends) - 1
+        self.ends.append(len(self.flat))
+        return n
+
+    def __missing__(self, raw: bytes) -> int:
+        word = raw.decode()
         m = self.SIMPLE.fullmatch(word)
         if not m:
-            return self._whole(word)
+            return self._keep(raw, self._whole(word))
         low, marks = m[1].lower(), m[2]
-        ids = self.letters.get(low)
-        if ids is None:
-            ids = self.letters[low] = self._lowered(low)
+        bare = low.encode()
+        n = self.get(bare)
+        if n is None:
+            n = self._keep(bare, self._lowered(low))
+        if bare == raw:
+            return n
+        ids = self.flat[self.ends[n] : self.ends[n + 1]]
         if marks:
             if marks not in self.marks:
-                self.marks[marks] = self._whole(marks)
-            ids = ids + self.marks[marks]
-        return ids
-
-    def _add(self, word: str) -> int:
-        ids = self._ids(word)
-        start = int(self.ends[self.n - 1]) if self.n else 0
-        end = start + len(ids)
-        if end > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), len(ids)), np.uint32)])
-        if self.n == len(self.ends):
-            self.ends = np.concatenate([self.ends, np.zeros(len(self.ends), np.int64)])
-        self.flat[start:end] = ids
-        self.ends[self.n] = end
-        self.words[word] = self.n
-        self.n += 1
-        return self.n - 1
-
-    def encode(self, text: str) -> np.ndarray:
-        """uint32 ids of a whole text."""
-        if self.n > MEMO_WORDS:
+                self.marks[marks] = array("I", self._whole(marks))
+            ids += self.marks[marks]
+        return self._keep(raw, ids)
+
+    def encode_all(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(uint32 ids of all texts, offsets of each text)."""
+        if len(self) > MEMO_WORDS:
             self.reset()
-        words = _split(text)
-        if not words:
-            return np.zeros(0, np.uint32)
-        get = self.words.get
-        at = [get(w, -1) for w in words]
-        if -1 in at:
-            for k, w in enumerate(words):
-                if at[k] < 0:
-                    seen = get(w)
-                    at[k] = self._add(w) if seen is None else seen
-        which = np.array(at, np.int64)
-        ends = self.ends[which]
-        starts = np.where(which > 0, self.ends[which - 1], 0)
-        count = ends - starts
-        total = np.cumsum(count)
-        if not total[-1]:
-            return np.zeros(0, np.uint32)
-        return self.flat[np.repeat(starts - total + count, count) + np.arange(total[-1])]
-
-
-# ASCII white space only: whatever else the tokenizer takes for space it handles inside a word
-_BLANKS = {ord(c): " " for c in "\t\n\x0b\x0c\r"}
-
-
-def _split(text: str) -> list[str]:
-    return [w for w in text.translate(_BLANKS).split(" ") if w] if not text.isascii() else text.split()
+        number = self.__getitem__
+        words: list[int] = []
+        before = [0]
+        for text in texts:
+            words.extend(map(number, text.split()))
+            before.append(len(words))
+        which = np.array(words, np.int64)
+        ends, flat = np.frombuffer(self.ends, np.int64), np.frombuffer(self.flat, np.uint32)
+        starts = ends[which]
+        count = ends[which + 1] - starts
+        upto = np.concatenate([[0], np.cumsum(count)])
+        ids = flat[np.repeat(starts - upto[:-1], count) + np.arange(upto[-1])] if len(which) else np.zeros(0, np.uint32)
+        return ids, upto[before]
 
 
 _WORKER: dict[str, WordTokens] = {}
@@ -156,11 +142,20 @@ def _pieces(path: str, capacity: int):
         tokens = _WORKER[path]
         for batch in batches:
             rows = []
-            for i, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = np.append(tokens.encode(text.as_py()), np.uint32(END_ID)).astype("<u4")
-                for k, start in enumerate(range(0, len(ids), capacity)):
-                    own = ids[start : start + capacity]
-                    rows.append((i, k, start, len(own), zlib.crc32(own.tobytes())))
+            names, texts = batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()
+            first = 0
+            while first < len(texts):
+                last, size = first, 0
+                while last < len(texts) and size < GROUP_BYTES:
+                    size += len(texts[last])
+                    last += 1
+                ids, at = tokens.encode_all(texts[first:last])
+                for k in range(last - first):
+                    own = np.append(ids[at[k] : at[k + 1]], np.uint32(END_ID)).astype("<u4", copy=False)
+                    for piece, start in enumerate(range(0, len(own), capacity)):
+                        cut_ids = own[start : start + capacity]
+                        rows.append((names[first + k], piece, start, len(cut_ids), zlib.crc32(cut_ids)))
+                first = last
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)] if rows else [pa.array([], f.type) for f in schema], schema=schema)
 
     return cut
