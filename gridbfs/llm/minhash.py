@@ -9,10 +9,11 @@
    pigeonhole rule they share one of each text's ``POSTED - t + 1`` rarest
    values.  Only those are posted, and values seen once are skipped: long
    lists of common values are not merged unless they must be.
-3. Stars: in each list every member is compared with three leaders (smallest
-   id and two by hash); collisions are counted over all coordinates and pairs
-   above the match threshold are confirmed on the full shingle sets.  Confirmed
-   pairs join components.
+3. Stars, in two rounds: in each list every member is compared with a leader
+   (the smallest id; then eight by hash, where components still differ).
+   Collisions are counted over all coordinates, and pairs above the match
+   threshold are confirmed on the full shingle sets.  Confirmed pairs join
+   components.
 4. Rest: members of one list that are still in different components are
    compared with each other, each pair in one list only.  Links inside a
    component cannot change the answer and are not enumerated, which keeps a
@@ -39,8 +40,9 @@ from gridbfs.llm.common import doc_text
 from gridbfs.llm.hashing import chunks, mix, shingles, text_bytes
 from gridbfs.sources.scratch import materialize, release
 
-COORDINATES = 96
+COORDINATES = 256
 POSTED = 32
+LEADERS = (1, 8)  # in each list, by round
 MISS = 1e-6
 
 
@@ -59,7 +61,7 @@ def _seeds() -> tuple[np.ndarray, np.ndarray]:
 
 
 def _signer(width: int):
-    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64()), ("sig", pa.list_(pa.int32()))])
+    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64()), ("heads", pa.list_(pa.int32())), ("sig", pa.list_(pa.int16()))])
 
     def sign(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b = _seeds()
@@ -77,13 +79,17 @@ def _signer(width: int):
                     prints[1, full] = np.add.reduceat(mix(sets ^ np.uint64(0x5851F42D4C957F2D)), where)
                     for c in range(COORDINATES):
                         sig[full, c] = np.minimum.reduceat(sets * a[c] + b[c], where) >> np.uint64(32)
-                has = np.zeros(last - first + 1, np.int32)
-                has[1:] = np.cumsum(np.where(sizes > 0, COORDINATES, 0))
+                own = sizes > 0
+
+                def lists(values: np.ndarray) -> pa.ListArray:
+                    ends = np.concatenate([[0], np.cumsum(np.where(own, values.shape[1], 0))]).astype(np.int32)
+                    return pa.ListArray.from_arrays(pa.array(ends), pa.array(values[own].reshape(-1)))
+
                 yield pa.RecordBatch.from_arrays(
                     [
                         batch.column(0).slice(first, last - first), pa.array(sizes.astype(np.int64)),
                         pa.array(prints[0].view(np.int64)), pa.array(prints[1].view(np.int64)),
-                        pa.ListArray.from_arrays(pa.array(has), pa.array(sig[full].reshape(-1).view(np.int32))),
+                        lists(sig[:, :POSTED].view(np.int32)), lists((sig & 0xFFFF).astype(np.uint16).view(np.int16)),
                     ],
                     schema=schema,
                 )
@@ -152,6 +158,69 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) ->
     return pairs.join(one, "a").join(two, "b").filter(ok).select("a", "b")
 
 
+def _postings(linkable: DataFrame, classes: DataFrame, key: list[str], percent: int) -> DataFrame:
+    """(node, n_shingles, sig, keys): one document of each class with its rarest values that others share."""
+    nodes = materialize(
+        linkable.join(classes, key).filter("doc_id = node").dropDuplicates(["node", *key]).select("node", "n_shingles", "heads", "sig"), "nodes"
+    )
+    t = sure_matches(POSTED, percent)
+    tokens = nodes.select("node", F.posexplode("heads").alias("c", "v"))
+    shared = tokens.groupBy("c", "v").agg(F.count("*").alias("n")).filter("n > 1")
+    ranked = tokens.join(shared, ["c", "v"]).groupBy("node").agg(F.sort_array(F.collect_list(F.struct("n", "c", "v"))).alias("l"))
+    # values seen once come first in the order of rarity, and need no posting
+    room = F.greatest(F.lit(0), F.size("l") - (t - 1))
+    keys = F.transform(F.slice("l", F.lit(1), room), lambda x: F.struct(x["c"].alias("c"), x["v"].alias("v")))
+    return materialize(ranked.filter(room > 0).select("node", F.sort_array(keys).alias("keys")).join(nodes.drop("heads"), "node"), "postings")
+
+
+def _placed(rows: DataFrame, label: DataFrame | None) -> DataFrame:
+    """``rows`` with comp, the component of node so far."""
+    if label is None:
+        return rows.withColumn("comp", F.col("node"))
+    return rows.join(label.select("node", F.col("component").alias("comp")), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+
+
+def _star_pairs(lists: DataFrame, label: DataFrame | None, round_: int, leaders: int) -> DataFrame:
+    """(a, b), a > b: members of a list with its leaders, where their components differ."""
+    members = _placed(lists, label)
+    picks = []
+    for r in range(leaders):
+        order = F.col("node") if round_ == 0 and r == 0 else F.xxhash64("node", F.lit(100 * round_ + r))
+        picks += [F.min_by("node", order).alias(f"l{r}"), F.min_by("comp", order).alias(f"c{r}")]
+    heads = members.groupBy("k").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), *picks).filter("x < y")
+    lead = F.array_distinct(F.array(*[F.struct(F.col(f"l{r}").alias("lead"), F.col(f"c{r}").alias("lc")) for r in range(leaders)]))
+    wanted = members.join(heads, "k").select("node", F.explode(F.filter(lead, lambda x: x["lc"] != F.col("comp"))).alias("x"))
+    return wanted.select(F.greatest("node", "x.lead").alias("a"), F.least("node", "x.lead").alias("b")).distinct()
+
+
+def _matching(percent: int) -> Column:
+    """Sizes allow the threshold and collisions over all coordinates reach the match threshold; columns na, nb, sa, sb."""
+    return (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (_agreeing("sa", "sb") >= sure_matches(COORDINATES, percent))
+
+
+def _alike(pairs: DataFrame, posted: DataFrame, percent: int) -> DataFrame:
+    one = posted.select(F.col("node").alias("a"), F.col("sig").alias("sa"), F.col("n_shingles").alias("na"))
+    two = posted.select(F.col("node").alias("b"), F.col("sig").alias("sb"), F.col("n_shingles").alias("nb"))
+    return pairs.join(one, "a").join(two, "b").filter(_matching(percent)).select("a", "b")
+
+
+def _rest_pairs(posted: DataFrame, lists: DataFrame, label: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of different components in one list, each pair in the first list that it shares."""
+    spread = _placed(lists, label).groupBy("k").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("k")
+    members = _placed(lists.join(spread, "k"), label).groupBy("node", "comp").agg(F.sort_array(F.collect_list("k")).alias("keys"))
+    members = materialize(members.join(posted.drop("keys"), "node"), "open-members")
+
+    def side(x: str, id_: str) -> DataFrame:
+        return members.select(
+            F.col("node").alias(id_), F.col("comp").alias(f"c{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("sig").alias(f"s{x}"), F.col("keys").alias(f"k{x}"),
+            F.explode("keys").alias(f"{x}key"),
+        )
+
+    once = F.array_min(F.array_intersect("ka", "kb")) == F.col("akey")
+    fits = (F.col("akey") == F.col("bkey")) & (F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & once & _matching(percent)
+    return side("a", "a").join(side("b", "b"), fits).select("a", "b")
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for every row.
 
@@ -159,57 +228,22 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     of distinct ``width``-word shingles.
     """
     texts = doc_text(docs, id_col, text_col)
-    signed = materialize(texts.mapInArrow(_signer(width), "doc_id long, n_shingles long, f1 long, f2 long, sig array<int>"), "signatures")
+    signed = materialize(texts.mapInArrow(_signer(width), "doc_id long, n_shingles long, f1 long, f2 long, heads array<int>, sig array<short>"), "signatures")
     key = ["n_shingles", "f1", "f2"]
     linkable = signed.filter("n_shingles > 0 and doc_id is not null")
     classes = linkable.groupBy(*key).agg(F.min("doc_id").alias("node"))
-    nodes = materialize(
-        linkable.join(classes, key).filter("doc_id = node").dropDuplicates(["node", *key]).select("node", "n_shingles", "sig"), "nodes"
-    )
-
-    t, t_all = sure_matches(POSTED, percent), sure_matches(COORDINATES, percent)
-    tokens = nodes.select("node", F.posexplode(F.slice("sig", 1, POSTED)).alias("c", "v"))
-    shared = tokens.groupBy("c", "v").agg(F.count("*").alias("n")).filter("n > 1")
-    ranked = tokens.join(shared, ["c", "v"]).groupBy("node").agg(F.sort_array(F.collect_list(F.struct("n", "c", "v"))).alias("l"))
-    # values seen once come first in the order of rarity, and need no posting
-    room = F.greatest(F.lit(0), F.size("l") - (t - 1))
-    posted = materialize(
-        ranked.filter(room > 0).select("node", F.transform(F.slice("l", F.lit(1), room), lambda x: F.struct(x["c"].alias("c"), x["v"].alias("v"))).alias("keys")),
-        "postings",
-    )
+    posted = _postings(linkable, classes, key, percent)
     lists = posted.select("node", F.explode("keys").alias("k"))
 
-    leaders = lists.groupBy("k").agg(
-        F.min("node").alias("l0"),
-        *[F.min_by("node", F.xxhash64("node", F.lit(r))).alias(f"l{r}") for r in (1, 2)],
-    )
-    star = lists.join(leaders, "k").select("node", F.explode(F.array_distinct(F.array("l0", "l1", "l2"))).alias("lead")).filter("node <> lead")
-    star = star.select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b")).distinct()
-    side = nodes.withColumn("sig", F.col("sig"))
-    one = side.select(F.col("node").alias("a"), F.col("sig").alias("sa"), F.col("n_shingles").alias("na"))
-    two = side.select(F.col("node").alias("b"), F.col("sig").alias("sb"), F.col("n_shingles").alias("nb"))
-    alike = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (_agreeing("sa", "sb") >= t_all)
-    tried = materialize(star.join(one, "a").join(two, "b").filter(alike).select("a", "b"), "star-pairs")
-    edges = materialize(_confirmed(tried, texts, width, percent), "star-edges")
-    label = components(edges)
-
-    def of(name: str) -> DataFrame:
-        return label.select(F.col("node"), F.col("component").alias(name))
-
-    # the rest: lists that still hold more than one component
-    placed = posted.join(of("comp"), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    open_lists = placed.select(F.explode("keys").alias("k"), "comp").groupBy("k").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("k")
-    members = materialize(
-        placed.select("node", "comp", F.explode("keys").alias("k")).join(open_lists, "k")
-        .groupBy("node", "comp").agg(F.sort_array(F.collect_list("k")).alias("keys"))
-        .join(nodes, "node"),
-        "open-members",
-    )
-    left = members.select(F.col("node").alias("a"), F.col("comp").alias("ca"), F.col("n_shingles").alias("na"), F.col("sig").alias("sa"), F.col("keys").alias("ka"), F.explode("keys").alias("k"))
-    right = members.select(F.col("node").alias("b"), F.col("comp").alias("cb"), F.col("n_shingles").alias("nb"), F.col("sig").alias("sb"), F.col("keys").alias("kb"), F.explode("keys").alias("k"))
-    first_common = F.array_min(F.array_intersect("ka", "kb")) == left["k"]
-    rest = left.join(right, (left["k"] == right["k"]) & (F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & first_common & alike)
-    rest = materialize(rest.select("a", "b").join(tried, ["a", "b"], "left_anti"), "rest-pairs")
+    label, edges, tried = None, None, None
+    for r, leaders in enumerate(LEADERS):
+        pairs = _star_pairs(lists, label, r, leaders)
+        found = materialize(_alike(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), posted, percent), "star-pairs")
+        more = materialize(_confirmed(found, texts, width, percent), "star-edges")
+        tried = found if tried is None else tried.unionByName(found)
+        edges = more if edges is None else edges.unionByName(more)
+        label = components(edges)
+    rest = materialize(_rest_pairs(posted, lists, label, percent).join(tried, ["a", "b"], "left_anti"), "rest-pairs")
     more = materialize(_confirmed(rest, texts, width, percent), "rest-edges")
     if not more.isEmpty():
         label = components(edges.unionByName(more))
@@ -217,5 +251,5 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
         F.col("n_shingles").alias("k0"), F.col("f1").alias("k1"), F.col("f2").alias("k2"), F.coalesce("component", "node").alias("component_id")
     )
     same = (F.col("n_shingles") == F.col("k0")) & (F.col("f1") == F.col("k1")) & (F.col("f2") == F.col("k2")) & F.col("doc_id").isNotNull()
-    out = signed.drop("sig").join(final, same, "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    out = signed.drop("sig", "heads").join(final, same, "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
