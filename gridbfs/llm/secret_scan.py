@@ -3,16 +3,20 @@
 Shapes with a known form (assignments, access keys, long hex) are always
 reported.  Any other unbroken token of 20 or more characters is a candidate:
 
-* its encoding is inferred (hex, base-32, alphanumeric, base-64), which fixes an
-  alphabet and so what uniform text looks like;
+* its encoding is inferred (the smallest of twelve alphabets that holds it), which
+  fixes what uniform text looks like;
 * chi-squared distance from a uniform alphabet, a runs test over the upper and
   lower half of the alphabet, and the serial correlation of neighbouring symbols
-  are computed;
-* the null hypothesis is "wording": a token that departs from uniformity as
-  strongly as language does.  Its p-value is the chance that wording of this
-  length looks as uniform as the token, from a noncentral chi-squared law whose
-  noncentrality grows with the length, and it is set to 1 if the runs or serial
-  test reject randomness.
+  are computed, and a token that they tell from uniform text is not random;
+* the null hypothesis is "wording": words, identifiers and paths, written as a
+  chain of character kinds and of letter pairs.  Its p-value bounds the chance that
+  wording is as much likelier under a uniform alphabet as the token is: by Markov's
+  inequality that chance is at most the likelihood ratio, here of the mean over
+  the alphabets.
+
+Nothing else keeps a token out: what words, stretches of one case or missing
+digits tell is in the ratio, in proportion to alphabet and length.  A token of
+digits alone is as likely a number, so its ratio never speaks for a secret.
 
 Discoveries are chosen by the step-up rule of Benjamini and Hochberg inside
 classes of length, over all candidates of the table.  p-values are kept as whole
@@ -41,26 +45,44 @@ ASSIGN = re.compile(r"""(?ai:password|passwd|secret|token|api_?key)["']?\x20*[:=
 ACCESS = re.compile(r"AKIA[A-Z0-9]{16,}")
 HEX = re.compile(r"[0-9a-f]{24,}")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
-WORD_PARTS = re.compile(r"[A-Z]?[a-z]{2,}|[A-Z]{3,}")
-LETTERS_ONLY = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|[0-9]+")
 KINDS = ("assign", "access", "hex", "random")
 
 # Alphabets in their natural order.
 UPPER, DIGITS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+LOWER = UPPER.lower()
 ALPHABETS = (
     ("hex", DIGITS + "abcdef"),
     ("HEX", DIGITS + "ABCDEF"),
+    ("lower26", LOWER),
+    ("upper26", UPPER),
     ("base32", UPPER + "234567"),
-    ("lower36", UPPER.lower() + DIGITS),
+    ("lower36", LOWER + DIGITS),
     ("upper36", UPPER + DIGITS),
-    ("alnum", UPPER + UPPER.lower() + DIGITS),
-    ("base64", UPPER + UPPER.lower() + DIGITS + "+/-_="),
+    ("letters", UPPER + LOWER),
+    ("alnum", UPPER + LOWER + DIGITS),
+    ("base64", UPPER + LOWER + DIGITS + "+/"),
+    ("base64url", UPPER + LOWER + DIGITS + "-_"),
+    ("any", UPPER + LOWER + DIGITS + "+/-_="),
+)
+
+# Wording.  Minus ten times the logarithm (base 10), as a digit of base 36, of the chance of each letter a..z at the
+# start of a stretch (first row) and after each letter (next rows), counted in prose of four languages and in program text.
+LETTER_COSTS = (
+    "bgcc9ghhdmldeccegecbfhjntp", "ihccipiqdpnbe9kgoaa9ajolkw", "bpko5potdhv7pp8psghndwuuft", "ctlocrv59xffor7pxhkchtwyoz",
+    "alng5ipl9swipk7qqifghuoqnz", "blfdfkkncrqdh8ijk7adgkngoi", "bkkkbcmn6zpcnl8iubfecoqwkp", "7jlq4piddznflfgjvbdfgnpwrn",
+    "7gks5tkfczkgnhbkrgebjkkyql", "fkbg9khsmsqff69jnheaqjvmzh", "1tljcsrykunspqekznbsflszvz", "goll2olqcuugljkitndkghgxpx",
+    "ankg5mpv9ss8npbmsnfgeptycx", "8hqn4sts8zsihibcwrhngvvvnz", "bidaajajeolhjhcilhd7ginpro", "hifdkijwenmee6ifo9ag9lhqxv",
+    "6pnk8crifzqcqpafwahccqtxfv", "tvwnysxztzkgpmrswooq0utzzz", "9igi5ohkbqiigiblpcddhknyip", "dk9j8njcblkhhndfihd6eppvkz",
+    "amjp7oq77zqkmndjsafgjooufg", "eihj5jnogzrde8hfncfbqmuazr", "7qmr3qpu7zzrlpcrzpnnwxsysz", "9qnmaoq58zolpfcrubfouursxz",
+    "bobo7nvpczxfeqcahem7uhtpju", "fjkgbnmigzweede5yib9qrgsnl", "bhfl5vilfllihuhjkiig5mzzql",
 )
-WORDING_COINCIDENCE = 0.066  # chance that two letters of language are equal
+# chance of a lower-case letter, upper-case letter, digit, other symbol after each of them, counted in program text; the last row starts
+KIND_CHANCES = ((0.893, 0.029, 0.008, 0.07), (0.385, 0.549, 0.014, 0.052), (0.16, 0.032, 0.707, 0.101), (0.818, 0.115, 0.034, 0.033), (0.25, 0.25, 0.25, 0.25))
+OTHERS = "+/-_="
 FALSE_DISCOVERIES = 0.01
 LENGTH_CLASSES = (32, 48, 64, 128)
 MOST_DECILOGS = 300
-TWO_SIDED = 3.5  # standard deviations at which the runs and serial tests reject
+TWO_SIDED = 3.5  # standard deviations at which the tests reject
 
 
 def encoding_of(token: str) -> tuple[str, str]:
@@ -103,37 +125,50 @@ def serial_z(codes: list[int]) -> float:
     return (r + 1 / n) * math.sqrt(n)
 
 
-def wording_p(chi2: float, m: int, n: int) -> float:
-    """Lower tail of a noncentral chi-squared law (m-1 degrees), by its cube-root-like normal form.
+def uniform_z(chi2: float, m: int) -> float:
+    """Chi-squared (m-1 degrees) of uniform text in standard deviations, by its cube-root normal form."""
+    spread = 2 / (9 * (m - 1))
+    return ((max(chi2, 0) / (m - 1)) ** (1 / 3) - (1 - spread)) / math.sqrt(spread)
+
+
+def _letter_logs() -> list[list[float]]:
+    chances = [[10 ** (-int(c, 36) / 10) for c in row] for row in LETTER_COSTS]
+    return [[math.log10(x / sum(row)) for x in row] for row in chances]
 
-    Its noncentrality is n times the squared distance of language from the uniform alphabet.
-    """
-    k, lam = m - 1, n * max(0.5, m * WORDING_COINCIDENCE - 1)
-    h = 1 - 2 * (k + lam) * (k + 3 * lam) / (3 * (k + 2 * lam) ** 2)
-    p = (k + 2 * lam) / (k + lam) ** 2
-    s = (h - 1) * (1 - 3 * h)
-    mean = 1 + h * p * (h - 1 - 0.5 * (2 - h) * s * p)
-    sd = h * math.sqrt(2 * p) * (1 + 0.5 * s * p)
-    z = ((max(chi2, 0) / (k + lam)) ** h - mean) / sd
-    return 0.5 * math.erfc(-z / math.sqrt(2))
+
+_LETTER_LOGS = _letter_logs()
+_KIND_LOGS = [[math.log10(x) for x in row] for row in KIND_CHANCES]
+
+
+def wording_log(body: str) -> float:
+    """Logarithm (base 10) of the chance of a token as wording; a capital after a small letter starts a stretch."""
+    total, kind, letter = 0.0, 4, 0
+    for c in body:
+        before = kind
+        kind = 0 if c in LOWER else 1 if c in UPPER else 2 if c in DIGITS else 3
+        total += _KIND_LOGS[before][kind]
+        if kind < 2:
+            now = LOWER.index(c.lower())
+            total += _LETTER_LOGS[0 if (before, kind) == (0, 1) else letter][now]
+            letter = now + 1
+        else:
+            total -= math.log10(len(DIGITS) if kind == 2 else len(OTHERS))
+            letter = 0
+    return total
 
 
 def battery(token: str) -> int:
     """Minus ten times the logarithm (base 10) of the token's p-value under wording; 0 if it is not random."""
-    name, alphabet = encoding_of(token)
     body = token.rstrip("=")
-    if len(body) < 20 or not any(c in DIGITS for c in body) or not any(c.isalpha() for c in body):
-        return 0
-    if max(map(len, LETTERS_ONLY.findall(body)), default=0) > max(8, len(body) // 3) and name not in ("hex", "HEX", "base32"):
-        return 0  # long stretches of one case are identifiers made of words
-    if sum(map(len, WORD_PARTS.findall(body))) > 0.7 * len(body) and name not in ("hex", "HEX", "base32"):
+    _, alphabet = encoding_of(body)
+    m, n = len(alphabet), len(body)
+    if n < 20:
         return 0
-    m = len(alphabet)
     codes = [alphabet.index(c) for c in body]
-    if abs(runs_z(codes, m)) > TWO_SIDED or abs(serial_z(codes)) > TWO_SIDED:
+    if uniform_z(chi_squared(codes, m), m) > TWO_SIDED or abs(runs_z(codes, m)) > TWO_SIDED or abs(serial_z(codes)) > TWO_SIDED:
         return 0
-    p = wording_p(chi_squared(codes, m), m, len(codes))
-    return min(MOST_DECILOGS, int(-10 * math.log10(max(p, 1e-300))))
+    log_p = wording_log(body) + n * math.log10(m) + math.log10(len(ALPHABETS))
+    return max(0, min(MOST_DECILOGS, int(-10 * log_p)))
 
 
 def length_class(n: int) -> int:

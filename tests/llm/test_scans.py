@@ -123,6 +123,22 @@ def test_battery_separates_random_from_wording():
     assert all(secret_scan.battery(w) < 20 for w in words)
 
 
+def test_battery_recall_by_encoding_and_length():
+    import random
+
+    rng = random.Random(11)
+    lower, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    sets = [digits + "abcdef", lower.upper() + "234567", lower, lower.upper(), lower + digits, lower.upper() + digits, lower + lower.upper(),
+            lower + lower.upper() + digits, lower + lower.upper() + digits + "+/", lower + lower.upper() + digits + "-_"]
+    for alphabet in sets:
+        for n in (20, 24, 32, 64, 400):
+            found = sum(secret_scan.battery("".join(rng.choice(alphabet) for _ in range(n))) >= 20 for _ in range(200))
+            assert found >= 194, (alphabet, n, found)
+    words = ["donaudampfschifffahrtsgesellschaft", "AbstractSingletonProxyFactoryBean", "getHTTPResponseCode200FromServer", "THIS_IS_A_LONG_CONSTANT_NAME",
+             "12345678901234567890", "2024-01-02-03-04-05-06", "abcdefghijklmnopqrstuvwxyz", "wp-content/uploads/2019/03/IMG_20190312_142233"]
+    assert all(secret_scan.battery(w) < 20 for w in words)
+
+
 def test_secret_token_is_found(spark):
     token = "q8ZtR2mXw4Lk9VbN3pHs7JdY1cFg6TuA5eQo0iWx"
     rows = [(i, f"plain words here {i}") for i in range(20)] + [(99, f"see {token} there")]
