@@ -19,9 +19,10 @@ digits tell is in the ratio, in proportion to alphabet and length.  A token of
 digits alone is as likely a number, so its ratio never speaks for a secret.
 
 Discoveries are chosen by the step-up rule of Benjamini and Hochberg inside
-classes of length, over all candidates of the table.  p-values are kept as whole
-numbers of minus decilogs, so each class is a histogram of at most 301 bins and
-the driver reads at most 301 times the number of classes.
+classes of length, over all candidates of the table, those with a p-value of 1
+included: each row counts its candidates by class.  p-values are kept as whole
+numbers of minus decilogs, so each class is a histogram of at most 300 bins and
+the driver reads at most 300 times the number of classes, and one row of counts.
 
 Defined cases: null or empty text has no spans; a null id is kept as a row; rows
 that repeat count as often as they occur; an empty table gives an empty result.
@@ -188,19 +189,24 @@ def shapes(text: str) -> list[tuple[int, int, int]]:
 
 def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        spans = []
+        spans, tried = [], []
         for text in batch.column(1).to_pylist():
             text = text or ""
             base = shapes(text)
             found = [(s, o, e, -1, 0) for s, o, e in base]
+            counts = [0] * (len(LENGTH_CLASSES) + 1)
             for m in CANDIDATE.finditer(text):
                 s, e = m.span()
                 if any(s < y and x < e for x, _, y in base):
                     continue  # already reported by its shape
+                counts[length_class(e - s)] += 1
                 if evidence := battery(m.group()):
                     found.append((s, 3, e, length_class(e - s), evidence))
             spans.append([dict(zip(("s", "o", "e", "len_class", "evidence"), x, strict=True)) for x in sorted(found)])
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(spans, pa.list_(_SPAN))], names=["doc_id", "spans"])
+            tried.append(counts)
+        yield pa.RecordBatch.from_arrays(
+            [batch.column(0), pa.array(spans, pa.list_(_SPAN)), pa.array(tried, pa.list_(pa.int64()))], names=["doc_id", "spans", "tried"]
+        )
 
 
 def thresholds(scanned: DataFrame, q: float = FALSE_DISCOVERIES) -> dict[int, int]:
@@ -209,10 +215,12 @@ def thresholds(scanned: DataFrame, q: float = FALSE_DISCOVERIES) -> dict[int, in
         scanned.select(F.explode("spans").alias("x")).filter("x.o = 3")
         .groupBy("x.len_class", "x.evidence").agg(F.count("*").alias("n")).collect()
     )
+    classes = range(len(LENGTH_CLASSES) + 1)
+    totals = scanned.agg(*[F.sum(F.get("tried", F.lit(c))).alias(str(c)) for c in classes]).first()
     out: dict[int, int] = {}
     for c in {b["len_class"] for b in bins}:
         own = sorted(((b["evidence"], b["n"]) for b in bins if b["len_class"] == c), reverse=True)
-        total, above = sum(n for _, n in own), 0
+        total, above = totals[c], 0
         for evidence, n in own:
             above += n
             if 10 ** (-evidence / 10) <= q * above / total:
@@ -222,7 +230,7 @@ def thresholds(scanned: DataFrame, q: float = FALSE_DISCOVERIES) -> dict[int, in
 
 def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, spans): fixed shapes and accepted random tokens, by start and kind."""
-    scanned = materialize(doc_text(docs, id_col, text_col).mapInArrow(_scan, f"doc_id long, spans {SPAN_DDL}"), "secret-scan")
+    scanned = materialize(doc_text(docs, id_col, text_col).mapInArrow(_scan, f"doc_id long, spans {SPAN_DDL}, tried array<long>"), "secret-scan")
     limits = thresholds(scanned)
 
     def passes(x: Column) -> Column:

@@ -146,6 +146,30 @@ def test_secret_token_is_found(spark):
     assert [(r["doc_id"], r["spans"][0]["o"], r["spans"][0]["s"]) for r in got] == [(99, 3, 4)]
 
 
+def test_every_candidate_is_a_hypothesis(spark):
+    weak = next(t for t in ("".join(x) for x in _weak_tokens()) if 20 <= secret_scan.battery(t) < 40)
+    plain = [(i, f"see donaudampfschifffahrtsgesell{'abcdefgh'[i % 8]} there") for i in range(300)]
+
+    def hits(rows):
+        found = secret_scan.find_secrets(spark.createDataFrame(rows, "doc_id long, text string")).filter("size(spans) > 0")
+        return [r["doc_id"] for r in found.collect()]
+
+    assert all(secret_scan.battery(t.split()[1]) == 0 for _, t in plain)
+    assert hits([(999, f"see {weak} there")]) == [999]
+    # among 301 hypotheses one discovery at one per cent needs evidence of 45, although the others have none at all
+    plain = [(i, t) for i, t in plain if secret_scan.length_class(len(t.split()[1])) == secret_scan.length_class(len(weak))]
+    assert len(plain) == 300
+    assert hits([*plain, (999, f"see {weak} there")]) == []
+
+
+def _weak_tokens():
+    import random
+
+    rng = random.Random(3)
+    while True:
+        yield rng.choices("aeinorstcdlmupghbfvwxz", weights=[4, 5, 4, 4, 4, 4, 4, 4, 2, 2, 2, 2, 2, 2, 2, 2, 1, 1, 1, 1, 1, 1], k=31)
+
+
 @pytest.mark.parametrize("find", [pii.find_pii, secret_scan.find_secrets])
 def test_empty_table(spark, find):
     assert find(spark.createDataFrame([], "doc_id long, text string")).count() == 0
