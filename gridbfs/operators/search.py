@@ -284,14 +284,14 @@ def bfs_multi(adj: DataFrame, roots: DataFrame, max_levels: int | None = None) -
 LOCAL_ENTRIES = 2_000_000
 
 
-def bfs_small(adj: DataFrame, root: int, limit: int = LOCAL_ENTRIES) -> DataFrame | None:
-    """The whole search in one task, for a graph of at most ``limit`` entries; None for larger ones.
+def bfs_small(adj: DataFrame, root: int, limit: int = LOCAL_ENTRIES) -> DataFrame:
+    """The whole search in one task for a graph of at most ``limit`` entries, in the distributed loop for larger ones.
 
     Deep and narrow graphs cost a job a level in the loop; below this checked
     size all levels fit one executor.
     """
     if adj.limit(limit + 1).count() > limit:
-        return None
+        return bfs_level(adj, root).state
 
     def run(_, pdf):
         import numpy as np

@@ -63,6 +63,24 @@ def test_hand_graphs(spark, name):
     assert got == want
 
 
+@pytest.mark.parametrize("name", ["star", "cycle6", "two_parts"])
+def test_small_search_beyond_its_bound(spark, name):
+    pairs, root, want = HAND[name]
+    got = search.bfs_small(construct.symmetrize(frame(spark, pairs)), root, limit=2)
+    assert {r["v"]: (r["parent"], r["level"]) for r in got.collect()} == want
+
+
+def test_small_search_queries_beyond_their_bound(spark, monkeypatch):
+    from gridbfs.operators import relational_scalar
+    from gridbfs.plans import bfs_queries
+
+    run = search.bfs_small
+    whole = relational_scalar.eccentricity(spark, SMALL).first()
+    monkeypatch.setattr(search, "bfs_small", lambda adj, root: run(adj, root, 100))
+    assert relational_scalar.eccentricity(spark, SMALL).first() == whole
+    assert bfs_queries.val_levels_from_parents(spark, SMALL).agg(F.max("level")).first()[0] == whole["depth"]
+
+
 @pytest.mark.parametrize("method", METHODS)
 @pytest.mark.parametrize("p", [1, 8])
 def test_methods_agree(spark, method, p):
