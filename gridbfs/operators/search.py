@@ -318,12 +318,15 @@ def bfs_small(adj: DataFrame, root: int, limit: int = LOCAL_ENTRIES) -> DataFram
 
 
 def bfs_sql(spark: SparkSession, view: str, root: int, max_depth: int) -> DataFrame:
-    """Recursive SQL over a view (src, dst), for shallow graphs: it walks every path of up to max_depth steps."""
+    """Recursive SQL over a view (src, dst), for shallow graphs: it walks every path of up to max_depth steps.
+
+    No path turns back at once, so a tree has one path to each vertex; the number of rows is not bounded.
+    """
     return spark.sql(f"""
-        with recursive walk(v, level) as (
-          select cast({root} as bigint), 0
+        with recursive walk(v, came, level) as (
+          select cast({root} as bigint), cast(null as bigint), 0
           union all
-          select e.dst, w.level + 1 from walk w join {view} e on e.src = w.v where w.level < {max_depth}
+          select e.dst, w.v, w.level + 1 from walk w join {view} e on e.src = w.v where w.level < {max_depth} and not (e.dst <=> w.came)
         )
-        select v, min(level) as level from walk group by v
+        select v, min(level) as level from (select * from walk limit all) group by v
     """)

@@ -270,11 +270,13 @@ def bfs_multi(spark, sf_dir):
     return search.bfs_multi(handle.adj, search.sample_roots(handle.degrees, 4))
 
 
-@query("bfs_sql", gs.ctes("geo_tree", bound=3) + " select v, level from lev")
+@query("bfs_sql", gs.ctes("geo_tree") + " select v, level from lev")
 def bfs_sql(spark, sf_dir):
+    """The recursion is as deep as the search by levels finds the table to be."""
     handle, root = graph_of(spark, sf_dir, "geo_tree")
+    depth = search.bfs_level(handle.adj, root).depth
     handle.adj.select("src", "dst").createOrReplaceTempView("search_edges")
-    return search.bfs_sql(spark, "search_edges", root, 3)
+    return search.bfs_sql(spark, "search_edges", root, depth)
 
 
 @query("bfs_both_sides_sorted", _state_sql("cust_supp"))

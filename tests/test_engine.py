@@ -81,6 +81,18 @@ def test_small_search_queries_beyond_their_bound(spark, monkeypatch):
     assert bfs_queries.val_levels_from_parents(spark, SMALL).agg(F.max("level")).first()[0] == whole["depth"]
 
 
+def test_sql_search_reaches_the_whole_tree(spark):
+    rows = QUERIES["bfs_sql"](spark, "/root/testdata/sf0.01").groupBy("level").count().collect()
+    assert dict(rows) == {0: 1, 1: 81, 2: 737, 3: 247, 4: 2286}
+
+
+@pytest.mark.parametrize("name", HAND)
+def test_sql_search_on_hand_graphs(spark, name):
+    pairs, root, want = HAND[name]
+    construct.symmetrize(frame(spark, pairs)).createOrReplaceTempView("hand_edges")
+    assert dict(search.bfs_sql(spark, "hand_edges", root, 4).collect()) == {v: level for v, (_, level) in want.items()}
+
+
 @pytest.mark.parametrize("method", METHODS)
 @pytest.mark.parametrize("p", [1, 8])
 def test_methods_agree(spark, method, p):
