@@ -110,17 +110,17 @@ def _valid(kind: str, token: Column) -> Column:
 
 
 def _located(parts: Column, found: Column) -> Column:
-    """array<struct<s, e, token, before>> from the stretches between matches and the matches."""
+    """array<struct<s, e, token>> from the stretches between matches and the matches."""
     start = F.struct(
         F.lit(0).alias("at"),
-        F.array().cast("array<struct<s:int,e:int,token:string,before:string>>").alias("out"),
+        F.array().cast("array<struct<s:int,e:int,token:string>>").alias("out"),
     )
 
     def step(acc: Column, i: Column) -> Column:
         gap, token = F.get(parts, i), F.get(found, i)
         s = acc["at"] + F.length(gap)
         e = s + F.length(token)
-        item = F.struct(s.alias("s"), e.alias("e"), token.alias("token"), F.right(gap, F.lit(CONTEXT_CHARS)).alias("before"))
+        item = F.struct(s.alias("s"), e.alias("e"), token.alias("token"))
         return F.struct(e.alias("at"), F.concat(acc["out"], F.array(item)).alias("out"))
 
     return F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), start, step)["out"]
@@ -134,9 +134,12 @@ def _confirmed(o: int, k: Kind) -> Column:
     parts, found = F.col(f"__p_{k.name}"), F.col(f"__f_{k.name}")
 
     def scored(x: Column) -> Column:
-        before = F.lower(x["before"])
-        up = F.when(before.rlike(k.words_for), CONTEXT_UP).otherwise(0)
-        down = F.when(before.rlike(k.words_against), CONTEXT_DOWN).otherwise(0)
+        begin = F.greatest(x["s"] - CONTEXT_CHARS, F.lit(0))
+        before = F.lower(F.substr("text", begin + 1, x["s"] - begin))
+        after = F.lower(F.substr("text", x["e"] + 1, F.lit(CONTEXT_CHARS)))
+        up = F.when(before.rlike(k.words_for) | after.rlike(k.words_for), CONTEXT_UP).otherwise(0)
+        # a word against labels what follows it, unless a word for stands between
+        down = F.when(before.rlike(f"(?s)(?:{k.words_against})(?!.*(?:{k.words_for}))"), CONTEXT_DOWN).otherwise(0)
         score = F.greatest(F.lit(0), F.least(F.lit(100), F.lit(k.score) + up - down))
         return F.struct(x["s"].alias("s"), F.lit(o).alias("o"), F.lit(k.name).alias("kind"), x["e"].alias("e"), score.alias("score"))
 

@@ -90,6 +90,13 @@ def test_pii_hard(spark, hard):
     assert [x["kind"] for x in rows[14]] == ["ssn"]
 
 
+def test_pii_context_on_both_sides(spark):
+    texts = ["SSN 123-45-6789, 987-65-4321", "123-45-6789 (social security number)", "part 111-22-3333, ssn 123-45-6789", "ssn 123-45-6789 or part 123-45-6789",
+             "part 123-45-6789 (serial)", "123-45-6789 " + "x" * 40 + " ssn", "𝔘 ssn\n123-45-6789"]
+    found = pii.find_pii(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    assert {r["doc_id"]: [x["s"] for x in r["spans"]] for r in found.collect()} == {0: [4, 17], 1: [0], 2: [22], 3: [4], 4: [], 5: [], 6: [6]}
+
+
 def test_pii_query(spark):
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
     check(queries.op1_pii(spark, SF).collect(), texts, base_pii, ["email", "ip", "card", "phone"])
