@@ -67,7 +67,8 @@ ALPHABETS = (
 )
 
 # Wording.  Minus ten times the logarithm (base 10), as a digit of base 36, of the chance of each letter a..z at the
-# start of a stretch (first row) and after each letter (next rows), counted in prose of four languages and in program text.
+# start of a stretch (first row) and after each letter (next rows), counted half in
+# the sf0.1 documents (made-up prose of four languages) and half in the standard library of Python.
 LETTER_COSTS = (
     "bgcc9ghhdmldeccegecbfhjntp", "ihccipiqdpnbe9kgoaa9ajolkw", "bpko5potdhv7pp8psghndwuuft", "ctlocrv59xffor7pxhkchtwyoz",
     "alng5ipl9swipk7qqifghuoqnz", "blfdfkkncrqdh8ijk7adgkngoi", "bkkkbcmn6zpcnl8iubfecoqwkp", "7jlq4piddznflfgjvbdfgnpwrn",
