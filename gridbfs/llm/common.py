@@ -29,3 +29,24 @@ def sealed(df: DataFrame, *cols: Column | str) -> DataFrame:
     each mention, inside lambdas even for each element.
     """
     return df.select(F.inline(F.array(F.struct(*cols))))
+
+
+HOT_SHARE = 1000
+
+
+def join_by_keys(rows: DataFrame, table: DataFrame, keys: list[str], count: str = "n", hot_share: int = HOT_SHARE, small: Column | None = None) -> DataFrame:
+    """Inner join of ``rows`` with a ``table`` of one row a key, whose column ``count`` says how many rows the key has.
+
+    Keys with more than one in ``hot_share`` of all rows are fewer than
+    ``hot_share``, so they are broadcast and their rows stay where they are; only
+    the rows of other keys are shuffled.  ``small`` keeps wide rows of the table
+    out of the broadcast.  Both inputs are read twice, so they should be written
+    tables.
+    """
+    total = table.agg(F.sum(count)).first()[0] or 0
+    hot = F.col(count) * hot_share > total
+    if small is not None:
+        hot = hot & small
+    here = rows.join(F.broadcast(table.filter(hot)), keys)
+    rest = rows.join(F.broadcast(table.filter(hot).select(*keys)), keys, "left_anti").join(table.filter(~hot), keys)
+    return here.unionByName(rest)

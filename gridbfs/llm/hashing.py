@@ -29,21 +29,22 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def _powers(step: np.uint64) -> np.ndarray:
+    p = np.full(CHUNK_BYTES + 1, step, np.uint64)
+    p[0] = 1
+    return np.multiply.accumulate(p)
+
+
 class _Powers:
-    """Powers of the generator, as many as the longest chunk so far needs."""
+    """Powers of the generator and of its inverse, for one block of bytes."""
 
-    up = np.ones(1, np.uint64)
-    down = np.ones(1, np.uint64)
+    up: np.ndarray | None = None
+    down: np.ndarray | None = None
 
     @classmethod
-    def upto(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(cls.up) < n:
-            size = max(n, 2 * CHUNK_BYTES)
-            ones = np.ones(size, np.uint64)
-            for name, step in (("up", _STEP), ("down", _BACK)):
-                p = ones.copy()
-                p[1:] = step
-                setattr(cls, name, np.multiply.accumulate(p))
+    def get(cls) -> tuple[np.ndarray, np.ndarray]:
+        if cls.up is None:
+            cls.up, cls.down = _powers(_STEP), _powers(_BACK)
         return cls.up, cls.down
 
 
@@ -67,14 +68,20 @@ def chunks(offsets: np.ndarray) -> Iterator[tuple[int, int]]:
         first = min(last, n)
 
 
-def word_hashes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(hash of each word, words before each document) of documents bounds[i]:bounds[i+1], A-Z lowered."""
-    low, high = int(bounds[0]), int(bounds[-1])
-    b = data[low:high]
+def _long_word(b: np.ndarray) -> np.ndarray:
+    """The hash of one word of any length, in pieces of CHUNK_BYTES."""
+    up, _ = _Powers.get()
+    total, shift = np.zeros(1, np.uint64), np.ones(1, np.uint64)
+    for at in range(0, len(b), CHUNK_BYTES):
+        piece = LOWER_HASH[b[at : at + CHUNK_BYTES]]
+        total += shift * np.sum(piece * up[: len(piece)], dtype=np.uint64)
+        shift = shift * up[CHUNK_BYTES]
+    return mix(total + np.uint64(len(b)))
+
+
+def _block_hashes(b: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of each word, its first byte) of at most CHUNK_BYTES; no word crosses the places ``at``."""
     n = len(b)
-    at = bounds - low
-    if not n:
-        return np.zeros(0, np.uint64), np.zeros(len(at), np.int64)
     inside = ~BLANKS[b]
     first_byte = np.zeros(n + 1, bool)
     first_byte[at] = True
@@ -83,11 +90,63 @@ def word_hashes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.nd
     ends = inside.copy()
     ends[:-1] &= ~inside[1:] | first_byte[1:n]
     s, e = np.flatnonzero(starts), np.flatnonzero(ends) + 1
-    up, down = _Powers.upto(n + 1)
+    up, down = _Powers.get()
     total = np.zeros(n + 1, np.uint64)
     np.cumsum(LOWER_HASH[b] * up[:n], out=total[1:])
-    h = mix((total[e] - total[s]) * down[s] + (e - s).astype(np.uint64))
-    return h, np.searchsorted(s, at)
+    return mix((total[e] - total[s]) * down[s] + (e - s).astype(np.uint64)), s
+
+
+def _cuts(b: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of at most CHUNK_BYTES that end after a blank; a longer word is a range of its own."""
+    at, n = 0, len(b)
+    while at < n:
+        end = min(n, at + CHUNK_BYTES)
+        if end < n:
+            blanks = np.flatnonzero(BLANKS[b[at:end]])
+            if len(blanks):
+                end = at + int(blanks[-1]) + 1
+            else:
+                while end < n and not BLANKS[b[end]]:
+                    more = np.flatnonzero(BLANKS[b[end : end + CHUNK_BYTES]])
+                    end = end + int(more[0]) if len(more) else min(n, end + CHUNK_BYTES)
+        yield at, end
+        at = end
+
+
+def word_hashes(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of each word, words before each document) of documents bounds[i]:bounds[i+1], A-Z lowered.
+
+    A document longer than CHUNK_BYTES comes alone and is hashed block by block.
+    """
+    low, high = int(bounds[0]), int(bounds[-1])
+    b = data[low:high]
+    at = bounds - low
+    if not len(b):
+        return np.zeros(0, np.uint64), np.zeros(len(at), np.int64)
+    if len(b) <= CHUNK_BYTES:
+        h, s = _block_hashes(b, at)
+        return h, np.searchsorted(s, at)
+    if len(at) != 2:
+        raise ValueError("a chunk of more than one document holds at most CHUNK_BYTES")
+    parts = [_block_hashes(b[f:t], np.array([0, t - f]))[0] if t - f <= CHUNK_BYTES else _long_word(b[f:t]) for f, t in _cuts(b)]
+    h = np.concatenate(parts)
+    return h, np.array([0, len(h)])
+
+
+def _one_document(h: np.ndarray, width: int) -> np.ndarray:
+    """Distinct shingle hashes, sorted, of one document of ``width`` words or more, block by block."""
+    n = len(h) - width + 1
+    total = np.empty(n, np.uint64)
+    for f in range(0, n, CHUNK_BYTES):
+        t = min(n, f + CHUNK_BYTES)
+        part = np.zeros(t - f, np.uint64)
+        for j in range(width):
+            part += mix(h[f + j : t + j] * _WORD_FACTORS[j] + np.uint64(j + 1))
+        total[f:t] = mix(part)
+    total.sort()
+    new = np.ones(n, bool)
+    np.not_equal(total[1:], total[:-1], out=new[1:])
+    return total[new]
 
 
 def shingles(data: np.ndarray, bounds: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -97,6 +156,9 @@ def shingles(data: np.ndarray, bounds: np.ndarray, width: int) -> tuple[np.ndarr
     """
     h, before = word_hashes(data, bounds)
     n_words = np.diff(before)
+    if len(n_words) == 1 and n_words[0] >= width:
+        total = _one_document(h, width)
+        return total, np.array([0, len(total)])
     n_docs = len(n_words)
     full = np.maximum(n_words - width + 1, 0)
     short = (n_words > 0) & (full == 0)

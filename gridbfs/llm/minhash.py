@@ -9,15 +9,22 @@
    pigeonhole rule they share one of each text's ``POSTED - t + 1`` rarest
    values.  Only those are posted, and values seen once are skipped: long
    lists of common values are not merged unless they must be.
-3. Stars, in two rounds: in each list every member is compared with a leader
-   (the smallest id; then eight by hash, where components still differ).
-   Collisions are counted over all coordinates, and pairs above the match
-   threshold are confirmed on the full shingle sets.  Confirmed pairs join
-   components.
-4. Rest: members of one list that are still in different components are
-   compared with each other, each pair in one list only.  Links inside a
-   component cannot change the answer and are not enumerated, which keeps a
-   group of thousands of near copies from costing the square of its size.
+3. Stars, in two rounds: in each list every member is compared with leaders
+   (the smallest id; then the first eight by hash, where components still
+   differ).  Collisions are counted over all coordinates, and pairs above the
+   match threshold are confirmed on the full shingle sets.  Confirmed pairs
+   join components.  Lists of at most nine members are settled by this.
+4. Rest: members of longer lists in different components.  Each is written as
+   its difference from a pivot, the most central member of its list.  With
+   R = pivot - x, the intersection of x and y is at least |pivot| - |Rx| - |Ry|
+   and exceeds that by the size of the intersection of their differences.  So
+   members that are linked for sure hang on the one with the smallest loss, and
+   every other link needs a known number of common elements in the differences:
+   they are posted under their rarest elements that another component has,
+   and only as many as that number leaves possible.  Links inside a component
+   cannot change the answer and are not enumerated.
+
+Sets are of 64-bit hashes of shingles, over which every confirmation is exact.
 
 Defined cases: null and empty texts, and texts without words, have no shingles
 and are linked with nothing; a null id gets a null component and is kept; rows
@@ -33,17 +40,18 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridbfs.llm.common import doc_text
-from gridbfs.llm.hashing import chunks, mix, shingles, text_bytes
+from gridbfs.llm.common import doc_text, join_by_keys
+from gridbfs.llm.hashing import CHUNK_BYTES, chunks, mix, shingles, text_bytes
 from gridbfs.sources.scratch import materialize, release
 
 COORDINATES = 256
 POSTED = 32
 LEADERS = (1, 8)  # in each list, by round
 MISS = 1e-6
+PIVOT_WIDTH = 1 << 16  # shingles of a pivot that may be broadcast, of which there are fewer than 100
 
 
 @lru_cache
@@ -78,7 +86,11 @@ def _signer(width: int):
                     prints[0, full] = np.add.reduceat(sets, where)
                     prints[1, full] = np.add.reduceat(mix(sets ^ np.uint64(0x5851F42D4C957F2D)), where)
                     for c in range(COORDINATES):
-                        sig[full, c] = np.minimum.reduceat(sets * a[c] + b[c], where) >> np.uint64(32)
+                        if len(full) > 1:
+                            least = np.minimum.reduceat(sets * a[c] + b[c], where)
+                        else:  # one document of any length, by blocks
+                            least = np.minimum.reduce([(sets[f : f + CHUNK_BYTES] * a[c] + b[c]).min() for f in range(0, len(sets), CHUNK_BYTES)])
+                        sig[full, c] = least >> np.uint64(32)
                 own = sizes > 0
 
                 def lists(values: np.ndarray) -> pa.ListArray:
@@ -98,7 +110,7 @@ def _signer(width: int):
 
 
 def _setter(width: int):
-    schema = pa.schema([("node", pa.int64()), ("shingles", pa.list_(pa.int64()))])
+    schema = pa.schema([("node", pa.int64()), ("f1", pa.int64()), ("shingles", pa.list_(pa.int64()))])
 
     def gather(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -106,7 +118,9 @@ def _setter(width: int):
             for first, last in chunks(offsets):
                 sets, at = shingles(data, offsets[first : last + 1], width)
                 lists = pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(sets.view(np.int64)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), lists], schema=schema)
+                upto = np.concatenate([np.zeros(1, np.uint64), np.cumsum(sets, dtype=np.uint64)])
+                f1 = (upto[at[1:]] - upto[at[:-1]]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), pa.array(f1), lists], schema=schema)
 
     return gather
 
@@ -116,7 +130,8 @@ def components(edges: DataFrame) -> DataFrame:
 
     Alternating contractions: neighbours are tied to the smallest node around,
     first the larger ones, then the smaller ones, until every edge points at its
-    component's smallest node.
+    component's smallest node.  The star of a large component meets in a join on
+    its centre, which adaptive execution splits.
     """
 
     def tied(e: DataFrame, larger: bool) -> DataFrame:
@@ -143,34 +158,60 @@ def components(edges: DataFrame) -> DataFrame:
         current = nxt
 
 
+def _merged(label: DataFrame, edges: DataFrame) -> DataFrame:
+    """``label`` (node, component) after further ``edges`` (a, b), by way of the components that they join."""
+    ends = label.select(F.col("node").alias("n"), F.col("component").alias("c"))
+    here = edges.join(ends, F.col("a") == F.col("n"), "left").select(F.coalesce("c", "a").alias("a"), "b")
+    both = here.join(ends, F.col("b") == F.col("n"), "left").select("a", F.coalesce("c", "b").alias("b")).filter("a <> b")
+    between = materialize(both.distinct(), "between")
+    if between.isEmpty():
+        return label
+    moved = components(between)  # of components, each named by its smallest node, which has no row in label
+    to = moved.select(F.col("node").alias("c"), F.col("component").alias("low"))
+    old = label.join(to, label["component"] == to["c"], "left").select("node", F.coalesce("low", "component").alias("component"))
+    return materialize(old.unionByName(moved), "labels")
+
+
 def _agreeing(x: str, y: str) -> Column:
     return F.aggregate(F.zip_with(x, y, lambda p, q: (p == q).cast("int")), F.lit(0), lambda s, v: s + v)
 
 
+def _sets(texts: DataFrame, nodes: DataFrame, width: int) -> DataFrame:
+    """(node, f1, shingles) of the documents that ``nodes`` (doc_id) names."""
+    return materialize(texts.join(nodes, "doc_id", "left_semi").mapInArrow(_setter(width), "node long, f1 long, shingles array<long>"), "sets")
+
+
 def _confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
     """Pairs (a, b) whose full sets reach the threshold."""
     nodes = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    sets = materialize(texts.join(nodes, "doc_id", "left_semi").mapInArrow(_setter(width), "node long, shingles array<long>"), "sets")
+    sets = _sets(texts, nodes, width)
     one = sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa"))
     two = sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb"))
     common = F.size(F.array_intersect("sa", "sb"))
     ok = common * 100 >= (F.size("sa") + F.size("sb") - common) * percent
-    return pairs.join(one, "a").join(two, "b").filter(ok).select("a", "b")
+    out = materialize(pairs.join(one, "a").join(two, "b").filter(ok).select("a", "b"), "confirmed")
+    release(sets)
+    return out
 
 
 def _postings(linkable: DataFrame, classes: DataFrame, key: list[str], percent: int) -> DataFrame:
-    """(node, n_shingles, sig, keys): one document of each class with its rarest values that others share."""
-    nodes = materialize(
-        linkable.join(classes, key).filter("doc_id = node").dropDuplicates(["node", *key]).select("node", "n_shingles", "heads", "sig"), "nodes"
-    )
+    """(node, f1, n_shingles, heads, sig, keys, common): one document of each class with its rarest values that others share.
+
+    ``common`` sums how many share its values: the higher, the more central it is in its group.
+    """
+    first = classes.select(F.col("node").alias("doc_id"), *key)
+    nodes = linkable.join(first, ["doc_id", *key], "left_semi").dropDuplicates(["doc_id", *key])  # keys with the id: no hot ones
+    nodes = materialize(nodes.select(F.col("doc_id").alias("node"), "f1", "n_shingles", "heads", "sig"), "nodes")
     t = sure_matches(POSTED, percent)
-    tokens = nodes.select("node", F.posexplode("heads").alias("c", "v"))
+    tokens = nodes.select("node", "f1", F.posexplode("heads").alias("c", "v"))
     shared = tokens.groupBy("c", "v").agg(F.count("*").alias("n")).filter("n > 1")
-    ranked = tokens.join(shared, ["c", "v"]).groupBy("node").agg(F.sort_array(F.collect_list(F.struct("n", "c", "v"))).alias("l"))
+    ranked = join_by_keys(tokens, materialize(shared, "shared"), ["c", "v"]).groupBy("node", "f1").agg(
+        F.sort_array(F.collect_list(F.struct("n", "c", "v"))).alias("l"), F.sum("n").alias("common")
+    )
     # values seen once come first in the order of rarity, and need no posting
     room = F.greatest(F.lit(0), F.size("l") - (t - 1))
     keys = F.transform(F.slice("l", F.lit(1), room), lambda x: F.struct(x["c"].alias("c"), x["v"].alias("v")))
-    return materialize(ranked.filter(room > 0).select("node", F.sort_array(keys).alias("keys")).join(nodes.drop("heads"), "node"), "postings")
+    return materialize(ranked.filter(room > 0).select("node", "f1", "common", F.sort_array(keys).alias("keys")).join(nodes, ["node", "f1"]), "postings")
 
 
 def _placed(rows: DataFrame, label: DataFrame | None) -> DataFrame:
@@ -180,17 +221,28 @@ def _placed(rows: DataFrame, label: DataFrame | None) -> DataFrame:
     return rows.join(label.select("node", F.col("component").alias("comp")), "node", "left").withColumn("comp", F.coalesce("comp", "node"))
 
 
-def _star_pairs(lists: DataFrame, label: DataFrame | None, round_: int, leaders: int) -> DataFrame:
+def _open_lists(members: DataFrame) -> DataFrame:
+    """(k, n, lead): lists of more than one component, with their size and most central member."""
+    lead = F.min_by(F.struct("node", "f1"), F.struct(-F.col("common"), F.xxhash64("node"), "node", "f1"))
+    return members.groupBy("k").agg(F.count("*").alias("n"), F.min("comp").alias("x"), F.max("comp").alias("y"), lead.alias("lead")).filter("x < y").select("k", "n", "lead")
+
+
+def _star_pairs(lists: DataFrame, label: DataFrame | None, leaders: int) -> DataFrame:
     """(a, b), a > b: members of a list with its leaders, where their components differ."""
     members = _placed(lists, label)
-    picks = []
-    for r in range(leaders):
-        order = F.col("node") if round_ == 0 and r == 0 else F.xxhash64("node", F.lit(100 * round_ + r))
-        picks += [F.min_by("node", order).alias(f"l{r}"), F.min_by("comp", order).alias(f"c{r}")]
-    heads = members.groupBy("k").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), *picks).filter("x < y")
-    lead = F.array_distinct(F.array(*[F.struct(F.col(f"l{r}").alias("lead"), F.col(f"c{r}").alias("lc")) for r in range(leaders)]))
-    wanted = members.join(heads, "k").select("node", F.explode(F.filter(lead, lambda x: x["lc"] != F.col("comp"))).alias("x"))
-    return wanted.select(F.greatest("node", "x.lead").alias("a"), F.least("node", "x.lead").alias("b")).distinct()
+    if label is None:
+        heads = members.groupBy("k").agg(F.min("node").alias("lead"), F.count("*").alias("n")).filter("n > 1").withColumn("lc", F.col("lead"))
+    else:
+        members = materialize(members, "members")
+        members = join_by_keys(members, materialize(_open_lists(members), "open-lists"), ["k"])
+        first = F.row_number().over(Window.partitionBy("k").orderBy(F.xxhash64("node"), "node", "f1"))  # limited before it is shuffled
+        heads = members.select("k", "n", F.col("node").alias("lead"), F.col("comp").alias("lc"), first.alias("r")).filter(F.col("r") <= leaders).drop("r")
+        heads = heads.groupBy("k").agg(F.max("n").alias("n"), F.collect_list(F.struct("lead", "lc")).alias("leads"))
+        wanted = join_by_keys(members.drop("n", "lead"), materialize(heads, "heads"), ["k"])
+        wanted = wanted.select("node", F.explode(F.filter("leads", lambda x: x["lc"] != F.col("comp"))).alias("x")).select("node", "x.lead")
+        return wanted.select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b")).distinct()
+    wanted = join_by_keys(members, materialize(heads, "heads"), ["k"]).filter("lc <> comp")
+    return wanted.select(F.greatest("node", "lead").alias("a"), F.least("node", "lead").alias("b")).distinct()
 
 
 def _matching(percent: int) -> Column:
@@ -204,21 +256,93 @@ def _alike(pairs: DataFrame, posted: DataFrame, percent: int) -> DataFrame:
     return pairs.join(one, "a").join(two, "b").filter(_matching(percent)).select("a", "b")
 
 
-def _rest_pairs(posted: DataFrame, lists: DataFrame, label: DataFrame, percent: int) -> DataFrame:
-    """(a, b) of different components in one list, each pair in the first list that it shares."""
-    spread = _placed(lists, label).groupBy("k").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("k")
-    members = _placed(lists.join(spread, "k"), label).groupBy("node", "comp").agg(F.sort_array(F.collect_list("k")).alias("keys"))
-    members = materialize(members.join(posted.drop("keys"), "node"), "open-members")
+def _hopeful(members: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
+    """(node, f1) of members of open lists that agree with other components in enough coordinates.
+
+    A coordinate whose value no other component has among them cannot agree, so
+    a member with too many of those has no partner.
+    """
+    own = members.select("node", "f1", "comp").distinct().join(heads, ["node", "f1"])
+    tokens = materialize(own.select("node", "f1", "comp", F.posexplode("heads").alias("c", "v")), "coordinates")
+    live = tokens.groupBy("c", "v").agg(F.count("*").alias("n"), F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("c", "v", "n")
+    agreeing = join_by_keys(tokens, materialize(live, "live"), ["c", "v"]).groupBy("node", "f1").agg(F.count("*").alias("live"))
+    kept = materialize(agreeing.filter(F.col("live") >= sure_matches(POSTED, percent)).select("node", "f1"), "hopeful")
+    release(tokens)
+    return kept
+
 
-    def side(x: str, id_: str) -> DataFrame:
-        return members.select(
-            F.col("node").alias(id_), F.col("comp").alias(f"c{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("sig").alias(f"s{x}"), F.col("keys").alias(f"k{x}"),
-            F.explode("keys").alias(f"{x}key"),
-        )
+def _differences(lists: DataFrame, heads: DataFrame, label: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
+    """(p, node, f1, comp, g, room, d) for members of long lists with more than one component.
 
-    once = F.array_min(F.array_intersect("ka", "kb")) == F.col("akey")
-    fits = (F.col("akey") == F.col("bkey")) & (F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & once & _matching(percent)
-    return side("a", "a").join(side("b", "b"), fits).select("a", "b")
+    ``p`` names a pivot, ``d`` is the difference from it, and two members are
+    linked if g + g of the other - room is at most (100 + percent) times the
+    size of the intersection of their differences.
+    """
+    members = materialize(_placed(lists, label), "members")
+    open_ = materialize(_open_lists(members).filter(F.col("n") > LEADERS[-1] + 1), "open-lists")
+    members = join_by_keys(members, open_.drop("lead"), ["k"]).drop("n")
+    members = materialize(members.join(_hopeful(members, heads, percent), ["node", "f1"]), "members")
+    open_ = materialize(_open_lists(members), "open-lists")
+    ties = materialize(join_by_keys(members.drop("common"), open_, ["k"]).select(F.col("lead").alias("p"), "node", "f1", "comp").distinct(), "ties")
+    sets = _sets(texts, ties.select(F.col("node").alias("doc_id")).distinct(), width)
+    one = sets.dropDuplicates(["node", "f1"])
+    pivots = ties.groupBy("p").agg(F.count("*").alias("n"))
+    pivots = materialize(pivots.join(one.select(F.struct("node", "f1").alias("p"), F.col("shingles").alias("ps")), "p"), "pivots")
+    both = join_by_keys(ties.join(one, ["node", "f1"]), pivots, ["p"], hot_share=100, small=F.size("ps") <= PIVOT_WIDTH)
+    lost = F.array_except("ps", "shingles")
+    weight = F.size("shingles") * F.lit(percent).cast("long") + F.size(lost) * F.lit(100 + percent).cast("long")
+    rows = both.select(
+        "p", "node", "f1", "comp", weight.alias("g"), (F.size("ps") * F.lit(100 + percent).cast("long")).alias("room"),
+        F.concat(lost, F.array_except("shingles", "ps")).alias("d"),
+    )
+    out = materialize(rows, "differences")
+    release(sets, pivots, ties, members, open_)
+    return out
+
+
+def _sure_edges(apart: DataFrame) -> DataFrame:
+    """(a, b): each member that is linked to another whatever their differences share, with the member of the smallest loss."""
+    best = apart.groupBy("p").agg(F.count("*").alias("n"), F.min(F.struct("g", "node")).alias("m"))
+    hung = join_by_keys(apart.drop("d"), materialize(best, "best"), ["p"]).filter("g + m.g <= room and node <> m.node")
+    return hung.select(F.greatest("node", "m.node").alias("a"), F.least("node", "m.node").alias("b")).distinct()
+
+
+def _shared_edges(apart: DataFrame, label: DataFrame, percent: int) -> DataFrame:
+    """(a, b): links between components that need common elements in the differences."""
+    apart = materialize(_placed(apart.drop("comp"), label), "apart")
+    by_comp = apart.groupBy("p", "comp").agg(F.min("g").alias("g"), F.count("*").alias("n"))
+    first = by_comp.groupBy("p").agg(F.min(F.struct("g", "comp")).alias("m"), F.sum("n").alias("n"), F.count("*").alias("comps")).filter("comps > 1")
+    first = materialize(first.drop("comps"), "nearest")
+    second = join_by_keys(by_comp.drop("n"), first, ["p"]).filter("comp <> m.comp").groupBy("p").agg(F.min("g").alias("other"))
+    near = materialize(first.join(second, "p"), "nearest")
+    per = 100 + percent
+    need = F.ceil((F.col("g") + F.when(F.col("comp") == F.col("m.comp"), F.col("other")).otherwise(F.col("m.g")) - F.col("room")) / per)
+    rows = join_by_keys(apart, near, ["p"]).withColumn("need", F.greatest(need, F.lit(1))).filter(F.size("d") >= F.col("need")).drop("m", "other", "n")
+    rows = materialize(rows, "needy")
+    elements = rows.select("p", "node", "f1", "comp", F.explode("d").alias("e"))
+    live = elements.groupBy("p", "e").agg(F.count("*").alias("n"), F.min("comp").alias("x"), F.max("comp").alias("y")).filter("x < y").select("p", "e", "n")
+    kept = join_by_keys(elements.drop("comp"), materialize(live, "live"), ["p", "e"]).groupBy("p", "node", "f1").agg(F.sort_array(F.collect_list(F.struct("n", "e"))).alias("l"))
+    # elements that no other component has come first in the order, and need no posting
+    posts = F.greatest(F.size("l") - F.col("need").cast("int") + 1, F.lit(0))
+    posted = kept.join(rows.drop("d"), ["p", "node", "f1"]).filter(posts > 0)
+    posted = materialize(posted.select("p", "room", "node", "f1", "comp", "g", F.transform("l", lambda x: x["e"]).alias("d"), posts.alias("posts")), "posted-differences")
+
+    def side(x: str) -> DataFrame:
+        place = F.posexplode(F.slice("d", F.lit(1), F.col("posts"))).alias(f"at{x}", "e")
+        return posted.select("p", "room", *[F.col(c).alias(f"{c}{x}") for c in ("node", "f1", "comp", "g")], F.size("d").alias(f"size{x}"), place)
+
+    # at the first common element, what follows it in both differences bounds the intersection
+    want = F.col("ga") + F.col("gb") - F.col("room")
+    most = F.least(F.col("sizea") - F.col("ata"), F.col("sizeb") - F.col("atb")) * per
+    pairs = side("a").join(side("b").drop("room"), ["p", "e"]).filter((F.col("nodea") > F.col("nodeb")) & (F.col("compa") != F.col("compb")) & (want <= most))
+    pairs = materialize(pairs.select("p", "nodea", "f1a", "nodeb", "f1b", want.alias("want")).distinct(), "difference-pairs")
+
+    def found(x: str) -> DataFrame:
+        return posted.select("p", F.col("node").alias(f"node{x}"), F.col("f1").alias(f"f1{x}"), F.col("d").alias(f"d{x}"))
+
+    both = pairs.join(found("a"), ["p", "nodea", "f1a"]).join(found("b"), ["p", "nodeb", "f1b"])
+    links = both.filter(F.col("want") <= F.size(F.array_intersect("da", "db")) * per)
+    return links.select(F.col("nodea").alias("a"), F.col("nodeb").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -231,25 +355,24 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     signed = materialize(texts.mapInArrow(_signer(width), "doc_id long, n_shingles long, f1 long, f2 long, heads array<int>, sig array<short>"), "signatures")
     key = ["n_shingles", "f1", "f2"]
     linkable = signed.filter("n_shingles > 0 and doc_id is not null")
-    classes = linkable.groupBy(*key).agg(F.min("doc_id").alias("node"))
+    classes = materialize(linkable.groupBy(*key).agg(F.min("doc_id").alias("node"), F.count("*").alias("n")), "classes")
     posted = _postings(linkable, classes, key, percent)
-    lists = posted.select("node", F.explode("keys").alias("k"))
+    lists = posted.select("node", "f1", "common", F.explode("keys").alias("k"))
 
-    label, edges, tried = None, None, None
-    for r, leaders in enumerate(LEADERS):
-        pairs = _star_pairs(lists, label, r, leaders)
+    label, tried = None, None
+    for leaders in LEADERS:
+        pairs = _star_pairs(lists, label, leaders)
         found = materialize(_alike(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), posted, percent), "star-pairs")
-        more = materialize(_confirmed(found, texts, width, percent), "star-edges")
+        more = _confirmed(found, texts, width, percent)
         tried = found if tried is None else tried.unionByName(found)
-        edges = more if edges is None else edges.unionByName(more)
-        label = components(edges)
-    rest = materialize(_rest_pairs(posted, lists, label, percent).join(tried, ["a", "b"], "left_anti"), "rest-pairs")
-    more = materialize(_confirmed(rest, texts, width, percent), "rest-edges")
-    if not more.isEmpty():
-        label = components(edges.unionByName(more))
-    final = classes.join(label.select("node", "component"), "node", "left").select(
-        F.col("n_shingles").alias("k0"), F.col("f1").alias("k1"), F.col("f2").alias("k2"), F.coalesce("component", "node").alias("component_id")
-    )
-    same = (F.col("n_shingles") == F.col("k0")) & (F.col("f1") == F.col("k1")) & (F.col("f2") == F.col("k2")) & F.col("doc_id").isNotNull()
-    out = signed.drop("sig", "heads").join(final, same, "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+        label = components(more) if label is None else _merged(label, more)
+    apart = _differences(lists, posted.select("node", "f1", "heads"), label, texts, width, percent)
+    if not apart.isEmpty():
+        label = _merged(label, _sure_edges(apart))
+        label = _merged(label, _shared_edges(apart, label, percent))
+    final = materialize(classes.join(label.select("node", "component"), "node", "left").select(*key, "n", F.coalesce("component", "node").alias("component_id")), "class-components")
+    slim = signed.drop("sig", "heads")
+    none = F.lit(None).cast("long")
+    alone = slim.filter("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(none).alias("component_id"))
+    out = join_by_keys(slim.filter("n_shingles > 0 and doc_id is not null"), final, key).select("doc_id", "n_shingles", "component_id").unionByName(alone)
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
