@@ -5,15 +5,19 @@ counted).  Suffixes are ranked by their first 1, 2, 4, ... lines: a rank of
 2**(k+1) lines is the order of the pair (rank at a place, rank 2**k lines on).
 Ranks come from a range sort of the different pairs, so they rise with the
 suffixes' order; a suffix whose prefix occurs once leaves the process, which
-keeps every step after the first to the repeated part of the corpus.  The places
-that share a rank are an interval of the suffix array whose common prefix has at
-least that many lines.
-
-All later copies of a run of ``min_lines`` lines or more are covered by the
-intervals of exactly that depth (a longer run is the union of its windows), so
-those intervals decide what is deleted: every line of a run whose start is not
-the first place of its interval.  Places are ordered by document id, then line.
-A line of ``min_words`` words or more is a run by itself.
+keeps every step after the first to the repeated part of the corpus, and
+doubling ends when no suffix is left.
+
+The suffix array is held by depth: places of one rank at depth L are the
+interval of suffixes whose longest common prefix has at least L lines (two
+overlapping ranks give depths between powers of two).  In each interval of depth
+``min_lines`` the earliest place (by document id, then line) is the original.
+The others are later copies, unless they start inside the original, so a line
+that repeats itself keeps its first ``min_lines`` lines.  Later copies that
+follow one another beside the same original are one run.  Its length is the
+longest common prefix with the original, found from the ranks of all depths by
+falling powers of two; that makes it a maximal repeated run, and its lines are
+deleted.  A line of ``min_words`` words or more is a run by itself.
 
 Defined cases: null and empty texts have no lines and stay; a null id sorts
 first; rows that repeat an id and text are one document (neither deletes the
@@ -30,8 +34,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridbfs.functions.ranking import ordered_keys
-from gridbfs.llm.common import BLANK, WORD, doc_text
-from gridbfs.sources.scratch import materialize
+from gridbfs.llm.common import BLANK, WORD, doc_text, join_by_keys
+from gridbfs.sources.scratch import materialize, release
 
 MIN_LINES = 3
 MIN_WORDS = 8
@@ -58,41 +62,82 @@ def _place() -> Column:
 
 
 def _ranked(places: DataFrame, *key: str) -> DataFrame:
-    """``places`` whose key occurs more than once, with its rank r in the order of the key."""
-    repeated = places.groupBy(*key).agg(F.count("*").alias("n")).filter("n > 1").select(*key)
-    return places.join(ordered_keys(repeated, *key, name="r"), list(key))
+    """``places`` (a written table) whose key occurs more than once, with its rank r in the order of the key."""
+    repeated = places.groupBy(*key).agg(F.count("*").alias("n")).filter("n > 1")
+    return join_by_keys(places, ordered_keys(repeated, *key, name="r"), list(key)).drop("n")
 
 
-def _paired(ranked: DataFrame, shift: int) -> DataFrame:
-    """(d, t, i, r1, r2): ranks at a place and ``shift`` lines on."""
+def _paired(ranked: DataFrame, then: DataFrame, shift: int) -> DataFrame:
+    """(d, t, i, r1, r2): rank at a place and, by ``then``, the rank ``shift`` lines on."""
     here = ranked.select("d", "t", "i", F.col("r").alias("r1"))
-    there = ranked.select("d", "t", (F.col("i") - shift).alias("i"), F.col("r").alias("r2"))
+    there = then.select("d", "t", (F.col("i") - shift).alias("i"), F.col("r").alias("r2"))
     return here.join(there, ["d", "t", "i"])
 
 
-def runs_of(first: DataFrame, n_lines: int) -> DataFrame:
-    """(d, t, i, r): places whose next ``n_lines`` lines occur elsewhere too, ranked; ``first`` is the ranking of single lines."""
-    ranked, length = first.select("d", "t", "i", "r"), 1
-    while 2 * length <= n_lines:
-        ranked = materialize(_ranked(_paired(ranked, length), "r1", "r2").select("d", "t", "i", "r"), "line-ranks")
-        length *= 2
-    if length < n_lines:
-        ranked = _ranked(_paired(ranked, n_lines - length), "r1", "r2").select("d", "t", "i", "r")
-    return ranked
-
-
-def _later(ranked: DataFrame) -> DataFrame:
-    firsts = ranked.groupBy("r").agg(F.min(_place()).alias("f"))
-    return ranked.join(firsts, "r").filter(_place() != F.col("f"))
+def suffix_ranks(first: DataFrame) -> list[DataFrame]:
+    """Tables (d, t, i, r) by depth 1, 2, 4, ... lines, each of the places whose prefix of that depth repeats; the last is not empty."""
+    levels = [first.select("d", "t", "i", "r")]
+    while True:
+        pairs = materialize(_paired(levels[-1], levels[-1], 1 << (len(levels) - 1)), "line-pairs")
+        ranked = materialize(_ranked(pairs, "r1", "r2").select("d", "t", "i", "r"), "line-ranks")
+        release(pairs)
+        if ranked.isEmpty():
+            return levels
+        levels.append(ranked)
+
+
+def interval_ranks(levels: list[DataFrame], depth: int) -> DataFrame:
+    """(d, t, i, r): places in an interval of common prefix ``depth`` and more."""
+    k = depth.bit_length() - 1
+    if k >= len(levels):
+        return levels[0].filter("false")
+    if depth == 1 << k:
+        return levels[k]
+    return materialize(_ranked(materialize(_paired(levels[k], levels[k], depth - (1 << k)), "line-pairs"), "r1", "r2").select("d", "t", "i", "r"), "line-ranks")
+
+
+def _later(ranked: DataFrame, depth: int) -> DataFrame:
+    """(d, t, i, f): places after the original f of their interval that do not start inside it; ``ranked`` is a written table."""
+    firsts = materialize(ranked.groupBy("r").agg(F.min(_place()).alias("f"), F.count("*").alias("n")), "originals")
+    apart = (F.col("d") != F.col("f.d")) | (F.col("t") != F.col("f.t")) | (F.col("i") - F.col("f.i") >= depth)
+    return join_by_keys(ranked, firsts, ["r"]).filter(apart).select("d", "t", "i", "f")
+
+
+def _common_prefix(starts: DataFrame, levels: list[DataFrame], depth: int) -> DataFrame:
+    """(d, t, i, f, lines): ``starts`` with the longest common prefix of each with its original f, at least ``depth``."""
+    found = materialize(starts.withColumn("lines", F.lit(depth)), "runs")
+    for k in reversed(range(len(levels))):
+        ranks = levels[k]
+        ahead = found.groupBy("f", "lines").agg(F.count("*").alias("n"))  # an original serves many copies
+        theirs = ranks.select(F.col("d").alias("fd"), F.col("t").alias("ft"), F.col("i").alias("fi"), F.col("r").alias("fr"))
+        at = (F.col("f.d") == F.col("fd")) & (F.col("f.t") == F.col("ft")) & (F.col("f.i") + F.col("lines") == F.col("fi"))
+        ahead = materialize(ahead.join(theirs, at, "left").select("f", "lines", "n", "fr"), "ahead")
+        mine = ranks.select("d", "t", F.col("i").alias("mi"), F.col("r").alias("mr"))
+        both = join_by_keys(found, ahead, ["f", "lines"]).drop("n").withColumn("mi", F.col("i") + F.col("lines"))
+        longer = (F.col("mr") == F.col("fr")).eqNullSafe(F.lit(True))
+        nxt = both.join(mine, ["d", "t", "mi"], "left").select("d", "t", "i", "f", (F.col("lines") + F.when(longer, 1 << k).otherwise(0)).alias("lines"))
+        nxt = materialize(nxt, "runs")
+        release(found, ahead)
+        found = nxt
+    return found
+
+
+def repeated_runs(first: DataFrame, min_lines: int) -> DataFrame:
+    """(d, t, i, f, lines): maximal runs of at least ``min_lines`` lines that repeat their original at f; ``first`` ranks single lines."""
+    levels = suffix_ranks(first)
+    later = materialize(_later(interval_ranks(levels, min_lines), min_lines), "later-copies")
+    before = later.select("d", "t", (F.col("i") + 1).alias("i"), F.struct(F.col("f.d"), F.col("f.t"), (F.col("f.i") + 1).alias("i")).alias("f"))
+    starts = later.join(before, ["d", "t", "i", "f"], "left_anti")  # what no run reaches from the line above
+    return _common_prefix(starts, levels, min_lines)
 
 
 def deletions(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(d, t, gone): raw indexes of the lines to delete, for documents that lose any."""
     lines = materialize(line_table(docs, id_col, text_col), "lines")
     first = materialize(_ranked(lines.drop("j"), "h", "g").select("d", "t", "i", "w", "r").dropDuplicates(["d", "t", "i"]), "line-ranks")
-    single = _later(first.filter(F.col("w") >= min_words)).select("d", "t", "i")
-    starts = _later(runs_of(first, min_lines)).select("d", "t", F.explode(F.sequence("i", F.col("i") + (min_lines - 1))).alias("i"))
-    gone = single.unionByName(starts).distinct()
+    single = _later(first.filter(F.col("w") >= min_words), 1).select("d", "t", "i")
+    runs = repeated_runs(first, min_lines).select("d", "t", F.explode(F.sequence("i", F.col("i") + F.col("lines") - 1)).alias("i"))
+    gone = single.unionByName(runs).distinct()
     return lines.join(gone, ["d", "t", "i"], "left_semi").groupBy("d", "t").agg(F.collect_set("j").alias("gone"))
 
 
