@@ -4,8 +4,9 @@ Only built-in column functions run here.  Spans are code-point ranges.
 
 Each kind's expression is scanned once with ``split`` (the stretches between
 matches) and, only in documents that have a match, once with
-``regexp_extract_all`` (the matches); places follow from their lengths.
-Expressions use possessive repeats and a look-behind (or the end of the last
+``regexp_extract_all`` (the matches); places follow from running sums of their
+lengths, which double their reach in each pass, and context is cut from blocks
+of the text, so a text with n matches costs about n log n.  Expressions use possessive repeats and a look-behind (or the end of the last
 match) so that no input, however long, makes them backtrack or recurse, while
 the leftmost non-overlapping matches stay those of the plain expressions.
 
@@ -109,21 +110,35 @@ def _valid(kind: str, token: Column) -> Column:
     return F.lit(True)
 
 
+def _running(values: Column, combine) -> Column:
+    """Running totals of an array under an associative ``combine``: each pass doubles how far back an element reaches."""
+    last = F.floor(F.log2(F.greatest(F.size(values) - 1, F.lit(1)))).cast("int")
+
+    def reach(acc: Column, k: Column) -> Column:
+        back = F.call_function("shiftleft", F.lit(1), k)
+        return F.transform(acc, lambda x, i: combine(x, F.coalesce(F.get(acc, i - back), F.lit(0))))
+
+    return F.when(F.size(values) > 1, F.aggregate(F.sequence(F.lit(0), last), values, reach)).otherwise(values)
+
+
 def _located(parts: Column, found: Column) -> Column:
     """array<struct<s, e, token>> from the stretches between matches and the matches."""
-    start = F.struct(
-        F.lit(0).alias("at"),
-        F.array().cast("array<struct<s:int,e:int,token:string>>").alias("out"),
-    )
+    ends = _running(F.transform(found, lambda x, i: F.length(F.get(parts, i)) + F.length(x)), lambda x, y: x + y)
+    return F.zip_with(ends, found, lambda e, token: F.struct((e - F.length(token)).alias("s"), e.alias("e"), token.alias("token")))
+
 
-    def step(acc: Column, i: Column) -> Column:
-        gap, token = F.get(parts, i), F.get(found, i)
-        s = acc["at"] + F.length(gap)
-        e = s + F.length(token)
-        item = F.struct(s.alias("s"), e.alias("e"), token.alias("token"))
-        return F.struct(e.alias("at"), F.concat(acc["out"], F.array(item)).alias("out"))
+BLOCK = 1024
 
-    return F.aggregate(F.sequence(F.lit(0), F.size(found) - 1), start, step)["out"]
+
+def _blocks(text: Column) -> Column:
+    """The text in blocks of ``BLOCK`` code points, so that a place is found without walking the text."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{BLOCK}}}"), F.lit(0))
+
+
+def _cut(blocks: Column, begin: Column, end: Column) -> Column:
+    first = F.floor(begin / BLOCK).cast("int")
+    own = F.array_join(F.slice(blocks, first + 1, F.floor(end / BLOCK).cast("int") - first + 1), "")
+    return F.substr(own, begin - first * BLOCK + 1, end - begin)
 
 
 SPAN_TYPE = "array<struct<s:int,o:int,kind:string,e:int,score:int>>"
@@ -134,9 +149,8 @@ def _confirmed(o: int, k: Kind) -> Column:
     parts, found = F.col(f"__p_{k.name}"), F.col(f"__f_{k.name}")
 
     def scored(x: Column) -> Column:
-        begin = F.greatest(x["s"] - CONTEXT_CHARS, F.lit(0))
-        before = F.lower(F.substr("text", begin + 1, x["s"] - begin))
-        after = F.lower(F.substr("text", x["e"] + 1, F.lit(CONTEXT_CHARS)))
+        before = F.lower(_cut(F.col("__blocks"), F.greatest(x["s"] - CONTEXT_CHARS, F.lit(0)), x["s"]))
+        after = F.lower(_cut(F.col("__blocks"), x["e"], x["e"] + CONTEXT_CHARS))
         up = F.when(before.rlike(k.words_for) | after.rlike(k.words_for), CONTEXT_UP).otherwise(0)
         # a word against labels what follows it, unless a word for stands between
         down = F.when(before.rlike(f"(?s)(?:{k.words_against})(?!.*(?:{k.words_for}))"), CONTEXT_DOWN).otherwise(0)
@@ -159,6 +173,10 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     for k in KINDS:
         found = F.regexp_extract_all("text", F.lit(k.pattern), F.lit(0))
         df = df.withColumn(f"__f_{k.name}", F.when(F.size(f"__p_{k.name}") > 1, found).otherwise(F.array().cast("array<string>")))
+    some = F.size(f"__f_{KINDS[0].name}") > 0
+    for k in KINDS[1:]:
+        some = some | (F.size(f"__f_{k.name}") > 0)
+    df = df.withColumn("__blocks", F.when(some, _blocks(F.col("text"))).otherwise(F.array().cast("array<string>")))
     lists = [_confirmed(o, k) for o, k in enumerate(KINDS)]
     return sealed(df, "doc_id", F.sort_array(F.concat(*lists)).alias("spans"))
 
@@ -172,14 +190,12 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     """(doc_id, text) with every confirmed span replaced by its kind in brackets; overlaps merge into the first."""
     spans = find_pii(docs, id_col, text_col).select(F.col("doc_id").alias("__i"), "spans")
     both = doc_text(docs, id_col, text_col).join(spans, F.col("doc_id").eqNullSafe(F.col("__i")), "left")
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    done = F.aggregate(
-        "spans", start,
-        lambda acc, x: F.when(x["s"] < acc["at"], F.struct(F.greatest(acc["at"], x["e"]).alias("at"), acc["out"].alias("out"))).otherwise(
-            F.struct(
-                x["e"].alias("at"),
-                F.concat(acc["out"], F.substr(F.col("text"), acc["at"] + 1, x["s"] - acc["at"]), F.lit("["), x["kind"], F.lit("]")).alias("out"),
-            )
-        ),
-    )
-    return both.select("doc_id", F.concat(done["out"], F.substr(F.col("text"), done["at"] + 1, F.length("text"))).alias("text"))
+    both = both.withColumn("__upto", _running(F.transform("spans", lambda x: x["e"]), F.greatest))  # end of all spans so far
+    both = both.withColumn("__blocks", F.when(F.size("spans") > 0, _blocks(F.col("text"))).otherwise(F.array().cast("array<string>")))
+
+    def piece(x: Column, i: Column) -> Column:
+        at = F.when(i > 0, F.get("__upto", i - 1)).otherwise(0)
+        return F.when(x["s"] >= at, F.concat(_cut(F.col("__blocks"), at, x["s"]), F.lit("["), x["kind"], F.lit("]"))).otherwise("")
+
+    done = F.concat(F.array_join(F.transform("spans", piece), ""), _cut(F.col("__blocks"), F.element_at("__upto", -1), F.length("text")))
+    return both.select("doc_id", F.when(F.size("spans") > 0, done).otherwise(F.col("text")).alias("text"))
