@@ -9,8 +9,9 @@ the gap better, if there are such.  A bin's plan is repeated as long as its
 lengths last.  Pieces then find their place by rank: the n-th piece of a length
 goes to the n-th place that the plan has for that length.
 
-Ranks come from small cells of each length, so neither a common length nor a
-group of copies lands in one task.
+Ranks come from cells of about ``CELL_ROWS`` pieces of a length, so neither a
+common length nor a group of copies lands in one task.  A long text is tokenised
+in blocks.
 
 Defined cases: a null or empty text is its end token alone; a null id is packed
 like any other; rows that repeat are packed one by one; an empty table gives an
@@ -38,7 +39,7 @@ END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
 MEMO_WORDS = 600_000  # about 150 MB a worker; a full memo starts anew
 GROUP_BYTES = 1 << 20
-CELLS = 64
+CELL_ROWS = 5_000
 
 
 # ------------------------------------------------------------------ tokens
@@ -131,6 +132,22 @@ class WordTokens(dict):
 
 
 _WORKER: dict[str, WordTokens] = {}
+_BLANK = re.compile(rb"[ \t\n\r\x0b\x0c]")
+
+
+def segments(text: bytes, size: int) -> Iterator[bytes]:
+    """Parts of about ``size`` bytes that end at an ASCII blank; a longer word stays whole."""
+    at = 0
+    while at < len(text):
+        end = min(len(text), at + size)
+        if end < len(text):
+            last = max(text.rfind(c, at, end) for c in (b" ", b"\t", b"\n", b"\r", b"\x0b", b"\x0c"))
+            if last < at:
+                nxt = _BLANK.search(text, end)
+                last = nxt.start() if nxt else len(text) - 1
+            end = last + 1
+        yield text[at:end]
+        at = end
 
 
 def _pieces(path: str, capacity: int):
@@ -146,10 +163,14 @@ def _pieces(path: str, capacity: int):
             first = 0
             while first < len(texts):
                 last, size = first, 0
-                while last < len(texts) and size < GROUP_BYTES:
+                while last < len(texts) and (last == first or size + len(texts[last]) <= GROUP_BYTES):
                     size += len(texts[last])
                     last += 1
-                ids, at = tokens.encode_all(texts[first:last])
+                if size > GROUP_BYTES and last - first == 1:
+                    ids = np.concatenate([tokens.encode_all([x])[0] for x in segments(texts[first], GROUP_BYTES)])
+                    at = [0, len(ids)]
+                else:
+                    ids, at = tokens.encode_all(texts[first:last])
                 for k in range(last - first):
                     own = np.append(ids[at[k] : at[k + 1]], np.uint32(END_ID)).astype("<u4", copy=False)
                     for piece, start in enumerate(range(0, len(own), capacity)):
@@ -248,13 +269,15 @@ def _placer(rows: list[tuple]):
 
 
 def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
-    """``pieces`` with (sequence_id, offset); pieces must be a table that is read, not computed, twice."""
+    """``pieces`` with (sequence_id, offset); pieces must be a written table, with a different number ``row`` in each row."""
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     rows, _ = plan_bins(histogram, capacity)
-    celled = pieces.withColumn("cell", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(CELLS)).cast("int"))
+    # one row for each length, at most ``capacity``
+    cells = pieces.sparkSession.createDataFrame([(k, n // CELL_ROWS + 1) for k, n in histogram.items()], "length int, cells long")
+    celled = pieces.join(F.broadcast(cells), "length").withColumn("cell", F.pmod(F.xxhash64("row"), F.col("cells"))).drop("cells")
     before = Window.partitionBy("length").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
     ahead = celled.groupBy("length", "cell").agg(F.count("*").alias("n")).select("length", "cell", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("ahead"))
-    inside = Window.partitionBy("length", "cell").orderBy("doc_id", "piece", "ids_crc32")
+    inside = Window.partitionBy("length", "cell").orderBy("row")
     ranked = celled.withColumn("nth", F.row_number().over(inside) - 1).join(ahead, ["length", "cell"])
     ranked = ranked.select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("nth") + F.col("ahead")).alias("rank"))
     return ranked.mapInArrow(
@@ -264,4 +287,5 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
 def pack_documents(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Every piece of every document with its sequence and place."""
-    return pack(materialize(token_pieces(docs, path, capacity, id_col, text_col), "pieces"), capacity)
+    pieces = token_pieces(docs, path, capacity, id_col, text_col).withColumn("row", F.monotonically_increasing_id())
+    return pack(materialize(pieces, "pieces"), capacity)
