@@ -6,9 +6,9 @@ a chunk's pooled responses into a logit, and the mean over a document's chunks,
 squashed, is its probability.
 
 The network learns on the driver from at most ``Config.train_docs`` labelled
-rows of each class, of which at most ``Config.train_chunks`` chunks each are
-sent there, so the sample has a fixed bound of bytes.  Scoring reads all texts
-whole.
+rows of each class, whole texts.  An epoch visits every text in
+``Config.epoch_chunks`` of its chunks, drawn from all of them, so that long texts
+weigh no more than others.  Scoring reads all texts whole.
 
 Defined cases: a null or empty text is scored as padding alone; rows that repeat
 get equal scores; a null id is kept as a row (not held out); without labels of
@@ -40,7 +40,7 @@ class Config:
     chunk_blocks: int = 8
     hop_blocks: int = 6  # chunks overlap by chunk_blocks - hop_blocks
     train_docs: int = 1500
-    train_chunks: int = 6
+    epoch_chunks: int = 6
     epochs: int = 14
     seed: int = 3
     score_bytes: int = 1 << 18
@@ -71,17 +71,39 @@ def _windows(b: np.ndarray, cfg: Config) -> np.ndarray:
     return np.lib.stride_tricks.sliding_window_view(b, cfg.width, axis=-1)[..., :: cfg.stride, :]
 
 
-def train(chunks: np.ndarray, labels: np.ndarray, cfg: Config) -> Model:
-    """Adam on chunks (uint8, one row each) with their document's label."""
+def chunk_counts(sizes: np.ndarray, cfg: Config) -> np.ndarray:
+    """Overlapping chunks of texts of so many bytes."""
+    blocks = (sizes + cfg.width + cfg.block - 1) // cfg.block
+    return np.maximum(1, -(-(blocks - cfg.chunk_blocks) // cfg.hop_blocks) + 1)
+
+
+def epoch(texts: list[bytes], counts: np.ndarray, rng: np.random.Generator, cfg: Config) -> tuple[np.ndarray, np.ndarray]:
+    """(chunks, text of each): up to ``epoch_chunks`` of every text's chunks, drawn without repeats."""
+    own, chunks = [], []
+    for k, (text, n) in enumerate(zip(texts, counts.tolist(), strict=True)):
+        for nth in range(n) if n <= cfg.epoch_chunks else rng.choice(n, cfg.epoch_chunks, replace=False):
+            at = int(nth) * cfg.hop_blocks * cfg.block
+            chunks.append(text[at : at + cfg.chunk].ljust(cfg.chunk, b"\0"))
+            own.append(k)
+    return np.frombuffer(b"".join(chunks), np.uint8).reshape(-1, cfg.chunk), np.array(own, np.int64)
+
+
+def train(texts: list[bytes], classes: np.ndarray, cfg: Config) -> Model:
+    """Adam on chunks of texts with their text's class."""
     model = new_model(cfg)
-    if len(set(labels.tolist())) < 2:
+    if len(set(classes.tolist())) < 2:
         return model
     rng = np.random.default_rng(cfg.seed)
-    weight = np.where(labels == 1, 0.5 / max(labels.mean(), 1e-9), 0.5 / max(1 - labels.mean(), 1e-9)).astype(np.float32)
+    counts = chunk_counts(np.array([len(t) for t in texts], np.int64), cfg)
+    seen = np.minimum(counts, cfg.epoch_chunks)
+    share = (seen * classes).sum() / seen.sum()
     first = {k: np.zeros_like(v) for k, v in model.items()}
     second = {k: np.zeros_like(v) for k, v in model.items()}
     step = 0
     for _ in range(cfg.epochs):
+        chunks, of = epoch(texts, counts, rng, cfg)
+        labels = classes[of]
+        weight = np.where(labels == 1, 0.5 / max(share, 1e-9), 0.5 / max(1 - share, 1e-9)).astype(np.float32)
         order = rng.permutation(len(chunks))
         for s in range(0, len(order), 64):
             own = order[s : s + 64]
@@ -137,7 +159,7 @@ def score_texts(data: np.ndarray, offsets: np.ndarray, model: Model, cfg: Config
         )
         pooled[s : s + n] = (view @ model["conv"]).reshape(n, -1, cfg.filters).max(1)
     pooled = np.maximum(pooled + model["conv_b"], 0)
-    chunks = np.maximum(1, -(-(blocks - cfg.chunk_blocks) // cfg.hop_blocks) + 1)
+    chunks = chunk_counts(sizes, cfg)
     doc = np.repeat(np.arange(len(sizes)), chunks)
     nth = np.arange(len(doc)) - np.repeat(np.cumsum(chunks) - chunks, chunks)
     first = (ends - blocks)[doc] + nth * cfg.hop_blocks
@@ -155,8 +177,8 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % 5 == 0, F.lit(False))
 
 
-def training_chunks(docs: DataFrame, labels: DataFrame, cfg: Config) -> tuple[np.ndarray, np.ndarray]:
-    """Bounded sample: the first rows of each class by hash, some chunks of each text at even distances."""
+def training_texts(docs: DataFrame, labels: DataFrame, cfg: Config) -> tuple[list[bytes], np.ndarray]:
+    """Bounded sample: the first rows of each class by hash, each a whole text."""
     usable = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").alias("y")).filter(
         F.col("doc_id").isNotNull() & F.col("y").isNotNull() & ~held_out(F.col("doc_id"))
     )
@@ -164,32 +186,16 @@ def training_chunks(docs: DataFrame, labels: DataFrame, cfg: Config) -> tuple[np
     for y in (0, 1):
         own = usable.filter(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(cfg.train_docs)
         ids = own if ids is None else ids.unionByName(own)
-
-    def cut(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out, ys = [], []
-            for text, y in zip(batch.column(0).cast(pa.binary()), batch.column(1).to_pylist(), strict=True):
-                b = text.as_py()
-                n = min(cfg.train_chunks, max(1, len(b) // cfg.chunk))
-                room = max(0, len(b) - cfg.chunk)
-                for k in range(n):
-                    at = room * k // max(1, n - 1)
-                    out.append(b[at : at + cfg.chunk].ljust(cfg.chunk, b"\0"))
-                    ys.append(y)
-            yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary()), pa.array(ys, pa.int32())], names=["chunk", "y"])
-
     # the sample of ids has at most 2 * train_docs rows
-    joined = doc_text(docs).join(F.broadcast(ids), "doc_id").select("text", F.col("y").cast("int").alias("y"))
-    rows = sorted(joined.mapInArrow(cut, "chunk binary, y int").collect())
-    if not rows:
-        return np.zeros((0, cfg.chunk), np.uint8), np.zeros(0)
-    return np.frombuffer(b"".join(bytes(r["chunk"]) for r in rows), np.uint8).reshape(-1, cfg.chunk), np.array([r["y"] for r in rows])
+    joined = doc_text(docs).join(F.broadcast(ids), "doc_id").select(F.encode("text", "UTF-8").alias("text"), F.col("y").cast("int").alias("y"))
+    rows = sorted((bytes(r["text"]), r["y"]) for r in joined.toLocalIterator())
+    return [t for t, _ in rows], np.array([y for _, y in rows])
 
 
 def classify(docs: DataFrame, labels: DataFrame, cfg: Config | None = None, threshold: float = 0.3) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row."""
     cfg = cfg or Config()
-    model = train(*training_chunks(docs, labels, cfg), cfg)
+    model = train(*training_texts(docs, labels, cfg), cfg)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
