@@ -188,6 +188,17 @@ def shapes(text: str) -> list[tuple[int, int, int]]:
     return out + [(m.start(), 2, m.end()) for m in HEX.finditer(text)]
 
 
+def covered(spans: list[tuple[int, int, int]]) -> list[list[int]]:
+    """[start, end] of the union of spans, by start."""
+    out: list[list[int]] = []
+    for s, _, e in sorted(spans):
+        if out and s <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], e)
+        else:
+            out.append([s, e])
+    return out
+
+
 def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         spans, tried = [], []
@@ -196,9 +207,12 @@ def _scan(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             base = shapes(text)
             found = [(s, o, e, -1, 0) for s, o, e in base]
             counts = [0] * (len(LENGTH_CLASSES) + 1)
+            taken, at = covered(base), 0
             for m in CANDIDATE.finditer(text):
                 s, e = m.span()
-                if any(s < y and x < e for x, _, y in base):
+                while at < len(taken) and taken[at][1] <= s:
+                    at += 1
+                if at < len(taken) and taken[at][0] < e:
                     continue  # already reported by its shape
                 counts[length_class(e - s)] += 1
                 if evidence := battery(m.group()):
