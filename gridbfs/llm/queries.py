@@ -57,7 +57,7 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed = mixing.mix_sources(load_table(spark, sf_dir, "documents"))
+    mixed = mixing.mix_sources(load_table(spark, sf_dir, "documents"), mixing.TARGETS)
     return mixed.select("doc_id", "domain", "lang", "source", "tokens", "times")
 
 

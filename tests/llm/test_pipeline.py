@@ -9,7 +9,7 @@ import xxhash
 
 import corpus_pipeline
 from gridbfs.llm import mixing
-from test_text_ops import WORD, brute_components, brute_lines, measured, whole_tokenizer
+from test_text_ops import WORD, brute_budgets, brute_components, brute_lines, measured, whole_tokenizer
 
 SF = "/root/testdata/sf0.001"
 
@@ -28,22 +28,30 @@ def strict(text):
     )
 
 
+def brute_domain(source):
+    return ("web", "books", "forums", "reference")[int(source[3:]) // 5 % 4]
+
+
 def brute_mix(docs):
     """{doc_id: times} for (doc_id, text, lang, source) rows with different ids."""
     leaves = collections.defaultdict(list)
     for i, text, lang, source in docs:
-        key = xxhash.xxh64_intdigest(text.encode(), 42)
-        h = xxhash.xxh64_intdigest(struct.pack("<i", 42), 42)
-        h = xxhash.xxh64_intdigest(struct.pack("<q", i), h)
-        h = xxhash.xxh64_intdigest(struct.pack("<q", signed(key)), h)
-        leaves["text", lang, source].append((h, i, len(WORD.findall(text))))
-    plan = mixing.budgets({leaf: sum(x[2] for x in own) for leaf, own in leaves.items()}, mixing.Mix())
+        leaves[brute_domain(source), lang, source].append((i, text, len(WORD.findall(text))))
+    plan = brute_budgets({leaf: sum(x[2] for x in own) for leaf, own in leaves.items()}, mixing.TARGETS)
     times = {}
     for leaf, own in leaves.items():
         total, at = sum(x[2] for x in own), 0
-        for _, i, n in sorted(own):
+        epochs, rest = divmod(plan[leaf], total)
+
+        def order(x, epochs=epochs):
+            h = xxhash.xxh64_intdigest(struct.pack("<i", 42), 42)
+            for part in (struct.pack("<i", epochs), struct.pack("<q", x[0]), struct.pack("<q", signed(xxhash.xxh64_intdigest(x[1].encode(), 42)))):
+                h = xxhash.xxh64_intdigest(part, h)
+            return h
+
+        for i, _, n in sorted(own, key=lambda x: (order(x), x[0])):
             at += n
-            times[i] = sum(at + e * total <= plan[leaf] for e in range(2))
+            times[i] = epochs + (rest > 0 and at <= rest)
     return times
 
 
@@ -86,9 +94,10 @@ def test_stages_keep_the_columns(spark):
         [(1, None, "en", "s", 0), (2, "", None, None, 0), (3, "w1 w2 w3 w4 w5 w6 w7 w8 w9 w10 w11", "en", "s", 3), (None, "x " * 30, "en", "s", 1)],
         "doc_id long, text string, lang string, source string, n_chars long",
     )
-    for _, stage in corpus_pipeline.STAGES[:-1]:
-        out = stage(spark, odd, SF)
-        assert out.columns == odd.columns
+    clash = odd.selectExpr("*", "1 as row", "2 as copies", "3 as comp", "4 as p_doc_id", "5 as nth")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        given = odd if name == "line dedup" else clash  # lines returns the columns of documents
+        assert stage(spark, given, SF).columns == given.columns
     assert corpus_pipeline.STAGES[-1][1](spark, odd, SF).count() == 4
     empty = odd.filter("false")
     for _, stage in corpus_pipeline.STAGES:

@@ -1,5 +1,6 @@
 import hashlib
 import re
+import time
 
 import pytest
 
@@ -102,6 +103,20 @@ def test_pii_query(spark):
     check(queries.op1_pii(spark, SF).collect(), texts, base_pii, ["email", "ip", "card", "phone"])
 
 
+def test_pii_many_matches_in_one_text(spark):
+    n = 100_000
+    text = " ".join(f"é{k}@ex.org" for k in range(n))
+    docs = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    began = time.time()
+    got = pii.find_pii(docs).first()["spans"]
+    assert time.time() - began < 60
+    at, want = 0, []
+    for k in range(n):
+        want.append((at + 1, at + 8 + len(str(k))))
+        at += 9 + len(str(k))
+    assert [(x["s"], x["e"]) for x in got] == want
+
+
 def test_pii_redact(spark):
     df = spark.createDataFrame([(1, "to a@b.co now"), (2, None)], "doc_id long, text string")
     assert {r["doc_id"]: r["text"] for r in pii.redact(df).collect()} == {1: "to [email] now", 2: ""}

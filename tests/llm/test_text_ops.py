@@ -5,6 +5,7 @@ import zlib
 
 import numpy as np
 import pytest
+import xxhash
 
 from gridbfs.llm import content_sort, line_dedup, minhash, mixing, packing, quality_cnn, quality_rules, queries, sharding
 
@@ -162,6 +163,22 @@ def test_minhash_chain_of_near_copies(spark):
     assert got == brute_components(rows, 3, 85)
 
 
+def test_minhash_group_around_the_threshold(spark):
+    rng = np.random.default_rng(4)
+    base = [f"w{i}" for i in range(150)]
+    rows = []
+    for k in range(260):  # pairs on both sides of 0.85; words come from few, so that edits coincide
+        words = list(base)
+        for at in rng.choice(150, int(rng.integers(1, 8)), replace=False):
+            words[at] = f"z{rng.integers(4)}"
+        rows.append((k, " ".join(words)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in minhash.near_duplicates(docs, 3, 85).collect()}
+    want = brute_components(rows, 3, 85)
+    assert len({c for _, c in want.values()}) > 10
+    assert got == want
+
+
 # --------------------------------------------------------------- shards
 
 
@@ -177,14 +194,34 @@ def smallest_capacity(sizes, n):
     return low
 
 
-def test_cuts_are_minimax():
+def test_fill_is_minimax():
     rng = np.random.default_rng(1)
     for n in (1, 2, 5, 24):
         for size in (1, 3, 24, 200):
             sizes = rng.integers(1, 50, size).tolist()
-            firsts = [0, *sharding.cuts(sizes, n), len(sizes)]
-            assert max(sum(sizes[a:b]) for a, b in zip(firsts, firsts[1:], strict=False)) == smallest_capacity(sizes, n)
-    assert sharding.cuts([], 3) == [0, 0]
+            capacity, reached = sharding.smallest_capacity([sharding.Range(k, 64, x, True) for k, x in enumerate(sizes)], n)
+            assert capacity == max(np.diff([0, *reached])) == smallest_capacity(sizes, n) and reached[-1] == sum(sizes)
+    assert sharding.smallest_capacity([], 3) == (0, [0, 0, 0])
+
+
+def group_sizes(texts):
+    sizes = collections.Counter()
+    for t in texts:
+        sizes[xxhash.xxh64_intdigest((t or "").encode(), 42)] += len((t or "").encode()) + 8
+    return [x for _, x in sorted(sizes.items())]
+
+
+@pytest.mark.parametrize(("first_bits", "finer_bits", "near"), [(16, 6, 8), (2, 2, 0)])
+def test_sharding_equals_brute_capacity(spark, docs, monkeypatch, first_bits, finer_bits, near):
+    for name, value in (("FIRST_BITS", first_bits), ("FINER_BITS", finer_bits), ("NEAR", near)):
+        monkeypatch.setattr(sharding, name, value)
+    rows = [*docs.values(), *["the same text " * 40] * 300]
+    table = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    for n in (7, 24):
+        load = collections.Counter()
+        for r in sharding.shard_by_bytes(table, n).collect():
+            load[r["shard"]] += r["size"]
+        assert max(load.values()) == smallest_capacity(group_sizes(rows), n)
 
 
 def test_sharding(spark, docs, odd, empty):
@@ -198,7 +235,7 @@ def test_sharding(spark, docs, odd, empty):
         slots[r["shard"]].append(r["slot"])
         load[r["shard"]] += r["size"]
     assert all(sorted(s) == list(range(len(s))) for s in slots.values())
-    assert max(load.values()) < 1.6 * sum(load.values()) / 24
+    assert max(load.values()) == smallest_capacity(group_sizes(docs.values()), 24)
     assert sharding.shard_by_bytes(odd, 5).count() == len(ODD)
     assert sharding.shard_by_bytes(empty).count() == 0
 
@@ -206,13 +243,66 @@ def test_sharding(spark, docs, odd, empty):
 # --------------------------------------------------------------- mixing
 
 
-def test_fill_moves_shortages_to_siblings():
-    got = mixing.fill(100, {("a",): (1, 10), ("b",): (1, 1000), ("c",): (2, 1000)})
-    assert got[("a",)] == 10 and abs(got[("b",)] - 30) < 1e-9 and abs(got[("c",)] - 60) < 1e-9
+def brute_budgets(leaves, mix, budget=None):
+    """{leaf: budget} of {leaf: tokens}: usable limits bottom-up, then shares top-down, sibling by sibling."""
+
+    def weights(kids, tokens):
+        named = {k: mix.weights[k] for k in kids if k in mix.weights}
+        left = max(0.0, 1 - sum(named.values()))
+        own = {k: float(tokens[k]) ** mix.temperature for k in kids if k not in named}
+        return named | {k: left * x / sum(own.values()) if sum(own.values()) else 0.0 for k, x in own.items()}
+
+    tokens, kids = collections.Counter(), collections.defaultdict(set)
+    for leaf, n in leaves.items():
+        for d in range(4):
+            tokens[leaf[:d]] += n
+            if d:
+                kids[leaf[: d - 1]].add(leaf[:d])
+    weight = {k: w for own in kids.values() for k, w in weights(own, tokens).items()}
+
+    def limit(path):
+        if path and weight[path] <= 0:
+            return 0
+        return tokens[path] * mix.max_epochs if len(path) == 3 else sum(limit(k) for k in kids[path])
+
+    def split(path, have):
+        if len(path) == 3:
+            return {path: int(have + 1e-6)}
+        todo, given = {k for k in kids[path] if weight[k] > 0 and limit(k) > 0}, dict.fromkeys(kids[path], 0.0)
+        while todo:
+            total = sum(weight[k] for k in todo)
+            full = {k for k in todo if have * weight[k] / total >= limit(k)}
+            if not full:
+                given |= {k: have * weight[k] / total for k in todo}
+                break
+            given |= {k: limit(k) for k in full}
+            have -= sum(limit(k) for k in full)
+            todo -= full
+        return {leaf: x for k, v in given.items() for leaf, x in split(k, v).items()}
+
+    return split((), min(mix.share * tokens[()] if budget is None else budget, limit(())))
+
+
+def spark_budgets(spark, leaves, mix, budget=None):
+    table = spark.createDataFrame([(*k, n, 1) for k, n in leaves.items()], "domain string, lang string, source string, tokens long, n long")
+    return {(r["domain"], r["lang"], r["source"]): r["budget"] for r in mixing.budgets(table, mix, budget).collect()}
+
+
+def test_budgets(spark):
     leaves = {("d", "en", "s1"): 100, ("d", "en", "s2"): 100, ("d", "fr", "s3"): 1000}
     mix = mixing.Mix(weights={("d", "en"): 1, ("d", "fr"): 1, ("d", "en", "s1"): 9, ("d", "en", "s2"): 1}, max_epochs=1, share=0.25)
     # en may have 150 of 300; s1 can use 100 of its 135, the rest stays with its sibling
-    assert mixing.budgets(leaves, mix) == {("d", "en", "s1"): 100, ("d", "en", "s2"): 50, ("d", "fr", "s3"): 150}
+    assert spark_budgets(spark, leaves, mix) == {("d", "en", "s1"): 100, ("d", "en", "s2"): 50, ("d", "fr", "s3"): 150}
+    # a zero weight takes its leaf out of what the parent can use, so the sibling language gets the rest
+    leaves = {("t", "en", "a"): 1000, ("t", "en", "b"): 10, ("t", "de", "c"): 1000}
+    mix = mixing.Mix(weights={("t", "en", "a"): 0.0})
+    got = spark_budgets(spark, leaves, mix)
+    assert got == brute_budgets(leaves, mix) == {("t", "en", "a"): 0, ("t", "en", "b"): 20, ("t", "de", "c"): 1789}
+    rng = np.random.default_rng(5)
+    many = {(f"d{rng.integers(3)}", f"l{rng.integers(4)}", f"s{k}"): int(rng.integers(0, 5000)) for k in range(300)}
+    mix = mixing.Mix(weights={("d0",): 0.7, ("d1",): 0.1, ("d0", "l1"): 0.9, ("d2", "l2"): 0.0, ("d1", "l1", "s7"): 0.5})
+    want, got = brute_budgets(many, mix), spark_budgets(spark, many, mix)
+    assert all(abs(want[k] - got[k]) <= 1 for k in many) and sum(got.values()) > 0.89 * sum(many.values()) - 300
 
 
 def test_mixing_takes_prefixes(spark, odd, empty):
@@ -223,45 +313,65 @@ def test_mixing_takes_prefixes(spark, odd, empty):
         have[leaf] += r["tokens"]
         used[leaf] += r["tokens"] * r["times"]
         assert 0 <= r["times"] <= 2
-    plan = mixing.budgets(have, mixing.Mix())
+    assert {k[0] for k in have} == {"web", "books", "forums", "reference"}
+    plan = brute_budgets(have, mixing.TARGETS)
     longest = {leaf: max(r["tokens"] for r in rows if (r["domain"], r["lang"], r["source"]) == leaf) for leaf in have}
     for leaf, budget in plan.items():
-        assert budget - 2 * longest[leaf] <= used[leaf] <= budget
+        assert budget - 2 * longest[leaf] <= used[leaf] <= budget + 1
     mixed = mixing.mix_sources(odd)
     assert mixed.count() == len(ODD)
     assert mixing.take(odd, mixed).columns == odd.columns
     assert mixing.mix_sources(empty).count() == 0
 
 
+def test_mixing_shares_copies_among_equal_rows(spark):
+    rows = [(1, "a b c", "en", "s1", k) for k in range(7)] + [(k, "d e f", "en", "s1", 0) for k in range(10, 13)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, row int").repartition(3)
+    mix = mixing.Mix(share=0.75)
+    chosen = mixing.mix_sources(docs, mix)
+    got = mixing.take(docs, chosen)
+    assert got.columns == docs.columns
+    assert got.count() == chosen.agg({"times": "sum"}).first()[0] == 7  # 22 of 30 tokens
+    per_row = collections.Counter(r["row"] for r in got.filter("doc_id = 1").collect())
+    assert max(per_row.values()) <= 1
+
+
 # --------------------------------------------------------------- lines
 
 
 def brute_lines(rows, m, min_words):
+    """{(doc_id, text): raw lines to delete}: maximal runs against the original of their first ``m`` lines, by extension line by line."""
     seqs = {}
     for i, t in rows:
         raw = (t or "").split("\n")
         seqs[i, t or ""] = [(j, x.strip(" ")) for j, x in enumerate(raw) if WORD.search(x)]
     gone = collections.defaultdict(set)
     seen = set()
+    originals = {}
     for key in sorted(seqs, key=lambda k: (k[0] is not None, k[0] or 0)):
         seq = seqs[key]
         for p in range(len(seq)):
             if len(WORD.findall(seq[p][1])) >= min_words:
-                if (seq[p][1],) in seen:
+                if seq[p][1] in seen:
                     gone[key].add(seq[p][0])
-                seen.add((seq[p][1],))
-            if p + m <= len(seq):
-                run = tuple(x for _, x in seq[p : p + m]) + ("run",)
-                if run in seen:
-                    gone[key].update(j for j, _ in seq[p : p + m])
-                seen.add(run)
+                seen.add(seq[p][1])
+        for p in range(len(seq) - m + 1):
+            own, at = originals.setdefault(tuple(x for _, x in seq[p : p + m]), (key, p))
+            if own == key and p - at < m:
+                continue
+            other, n = seqs[own], 0
+            while p + n < len(seq) and at + n < len(other) and seq[p + n][1] == other[at + n][1]:
+                n += 1
+            gone[key].update(j for j, _ in seq[p : p + n])
     return gone
 
 
-@pytest.mark.parametrize(("m", "words"), [(3, 8), (1, 99), (5, 1000)])
-def test_line_dedup(spark, docs, m, words):
+@pytest.mark.parametrize(("m", "words"), [(3, 8), (5, 1000)])
+def test_line_dedup(spark, m, words):
+    small = "/root/testdata/sf0.001/documents.parquet"
+    docs = {r["doc_id"]: r["text"] for r in spark.read.parquet(small).collect()}
     want = brute_lines(docs.items(), m, words)
-    for r in line_dedup.dedup_lines(spark.read.parquet(f"{SF}/documents.parquet"), m, words).collect():
+    for r in line_dedup.dedup_lines(spark.read.parquet(small), m, words).collect():
         text = docs[r["doc_id"]] or ""
         gone = want.get((r["doc_id"], text), set())
         assert r["n_deleted"] == len(gone)
@@ -274,10 +384,29 @@ def test_line_dedup_odd(spark, odd, empty):
     by = collections.defaultdict(list)
     for r in rows:
         by[r["doc_id"]].append(r)
-    assert [r["n_deleted"] for r in by[8]] == [0, 0] and by[11][0]["n_deleted"] == 29
+    assert [r["n_deleted"] for r in by[8]] == [0, 0] and by[11][0]["n_deleted"] == 27  # equal lines keep one run of three
     assert line_dedup.dedup_lines(empty).count() == 0
 
 
+def test_line_runs_and_overlaps(spark):
+    run = [f"line {k}" for k in range(12)]
+    texts = {
+        1: ["x1", *run, "x2"], 2: ["y1", *run[2:9], "y2", *run[:2]], 3: ["p", "q"] * 4, 4: ["a"] * 4, 5: ["a"] * 9, 6: [*run[5:], "p", "q", "p", "q", "p"],
+        7: ["x1", *run, "x2"],
+    }
+    docs = spark.createDataFrame([(i, "\n".join(x)) for i, x in texts.items()], "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_deleted"], r["deleted_runs"]) for r in line_dedup.dedup_lines(docs, 3, 99).collect()}
+    want = brute_lines([(i, "\n".join(x)) for i, x in texts.items()], 3, 99)
+    assert {i: n for i, (n, _) in got.items()} == {i: len(want.get((i, "\n".join(x)), ())) for i, x in texts.items()}
+    assert got[2] == (7, "1:7") and got[3] == (4, "4:4") and got[4] == (0, "") and got[7] == (14, "0:14") and got[6] == (12, "0:12")
+    assert got[5] == (9, "0:9")  # its original is document 4
+    lines = line_dedup.materialize(line_dedup.line_table(docs.filter("doc_id in (1, 2, 3, 6, 7)")), "lines")
+    first = line_dedup.materialize(line_dedup._ranked(lines, "h", "g").select("d", "t", "i", "r"), "ranks")
+    runs = {(r["d"], r["i"], r["f"]["d"], r["f"]["i"], r["lines"]) for r in line_dedup.repeated_runs(first, 3).collect()}
+    assert {(2, 1, 1, 3, 7), (7, 0, 1, 0, 14), (6, 0, 1, 6, 7), (3, 4, 3, 0, 4), (6, 7, 3, 0, 5)} <= runs
+    assert len(line_dedup.suffix_ranks(first)) == 4  # 14 lines: depths 1, 2, 4, 8
+
+
 # --------------------------------------------------------------- packing
 
 
@@ -318,6 +447,21 @@ def test_packing(spark, docs, odd, empty):
     assert packing.pack_documents(empty).count() == 0
 
 
+def test_segments_of_long_texts():
+    rng = np.random.default_rng(3)
+    text = b" ".join(bytes(rng.integers(97, 123, int(n)).astype(np.uint8)) for n in rng.integers(1, 40, 500)) + b"\n" + b"x" * 900 + b"\ty"
+    parts = list(packing.segments(text, 100))
+    assert b"".join(parts) == text and [w for p in parts for w in p.split()] == text.split() and len(parts) > 50
+
+
+def test_packing_splits_a_common_length(spark, monkeypatch):
+    monkeypatch.setattr(packing, "CELL_ROWS", 7)
+    monkeypatch.setattr(packing, "GROUP_BYTES", 50)
+    docs = {k: f"word{k % 3} and some more text of one length, longer than a block" for k in range(300)}
+    rows = packing.pack_documents(spark.createDataFrame(list(docs.items()), "doc_id long, text string")).collect()
+    check_packing(rows, docs)
+
+
 def test_plan_uses_every_piece_once():
     rng = np.random.default_rng(2)
     for capacity in (10, 100, 4096):
@@ -359,6 +503,19 @@ def test_classifier_odd(spark, odd, empty):
     assert quality_cnn.classify(empty, labels).count() == 0
 
 
+def test_training_draws_from_whole_texts():
+    cfg = quality_cnn.Config()
+    texts = [bytes(range(33, 127)) * 300, b"", b"short"]
+    counts = quality_cnn.chunk_counts(np.array([len(t) for t in texts]), cfg)
+    seen = set()
+    rng = np.random.default_rng(0)
+    for _ in range(200):
+        chunks, of = quality_cnn.epoch(texts, counts, rng, cfg)
+        assert chunks.shape == (len(of), cfg.chunk) and collections.Counter(of.tolist()) == {0: cfg.epoch_chunks, 1: 1, 2: 1}
+        seen |= {bytes(c) for c, k in zip(chunks, of, strict=True) if k == 0}
+    assert texts[0][-20:] in b"".join(seen) and len(seen) > 40
+
+
 def test_classifier_covers_whole_text():
     cfg = quality_cnn.Config()
     model = quality_cnn.new_model(cfg)
