@@ -8,6 +8,39 @@ to the cluster's resource manager.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from typing import TypeVar
+
+from pyspark.sql import SparkSession
+
+T = TypeVar("T")
+
+# Runtime settings of the step with affinity and receiver priority.
+RECEIVERS_FIRST = {
+    "spark.sql.adaptive.localShuffleReader.enabled": "true",  # a receiver reads where the sender wrote, if it can
+    "spark.sql.adaptive.coalescePartitions.parallelismFirst": "true",  # receivers start on all cores at once
+    "spark.sql.execution.arrow.maxRecordsPerBatch": "100000",  # fewer, larger hand-overs between the engine and the coder
+}
+
+
+def receivers_first(spark: SparkSession, work: Callable[[], T]) -> T:
+    """``work`` under the runtime settings above and, where the scheduler is fair, in a pool of its own."""
+    before = {k: spark.conf.get(k, None) for k in RECEIVERS_FIRST}
+    pool = spark.sparkContext.getLocalProperty("spark.scheduler.pool")
+    try:
+        for k, v in RECEIVERS_FIRST.items():
+            spark.conf.set(k, v)
+        spark.sparkContext.setLocalProperty("spark.scheduler.pool", "receivers")
+        return work()
+    finally:
+        spark.sparkContext.setLocalProperty("spark.scheduler.pool", pool)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
+
+
 PROFILES = {
     "base": {"spark.sql.adaptive.enabled": "true", "spark.sql.session.timeZone": "UTC"},
     "pinned": {

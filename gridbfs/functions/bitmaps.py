@@ -5,12 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from gridbfs.grid import whole_div
+
 WORD_BITS = 32768
 
 
 def frontier_bitmap(frontier: DataFrame) -> DataFrame:
     """(bucket, bits) from (v): ids bucket * 32768 + bit position."""
-    return frontier.groupBy(F.floor(F.col("v") / WORD_BITS).alias("bucket")).agg(
+    return frontier.groupBy(whole_div(F.col("v"), WORD_BITS).alias("bucket")).agg(
         F.bitmap_construct_agg(F.bitmap_bit_position(F.col("v") + 1)).alias("bits")
     )
 

@@ -32,3 +32,20 @@ def dense_ids(df: DataFrame, *order: str, name: str = "vid", start: int = 0) ->
     low = F.col("__k").bitwiseAND(F.lit((1 << 33) - 1))
     joined = keyed.withColumn("__p", part).join(F.broadcast(offsets), "__p")
     return joined.withColumn(name, F.col("__o") + low + F.lit(start)).drop("__p", "__o", "__k")
+
+
+def running_totals(df: DataFrame, value: str, *order: str, name: str = "before") -> DataFrame:
+    """``df`` with the sum of ``value`` over all rows ahead in the order of ``order``.
+
+    Sums inside range partitions and an offset for each of them; no window covers
+    more than one range.
+    """
+    keyed = ordered_keys(df, *order, name="__k")
+    part = F.shiftright("__k", 33)
+    keyed = keyed.withColumn("__p", part)
+    totals = keyed.groupBy("__p").agg(F.sum(value).alias("__n"))
+    w = Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = totals.select("__p", F.coalesce(F.sum("__n").over(w), F.lit(0)).alias("__o"))  # a row for each range
+    inside = Window.partitionBy("__p").orderBy("__k").rowsBetween(Window.unboundedPreceding, -1)
+    summed = keyed.withColumn("__s", F.coalesce(F.sum(value).over(inside), F.lit(0)))
+    return summed.join(F.broadcast(offsets), "__p").withColumn(name, F.col("__o") + F.col("__s")).drop("__p", "__o", "__s", "__k")

@@ -11,10 +11,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+def whole_div(x: Column, n: int) -> Column:
+    """Integer quotient; no detour over doubles, which lose ids from 2**53 on."""
+    return F.call_function("div", x, F.lit(n))
+
+
 @dataclass(frozen=True)
 class GridSpec:
     rows: int
@@ -53,11 +59,11 @@ class GridSpec:
         return -(-self.n // self.size)
 
     def owner(self, v: Column) -> Column:
-        part = F.pmod(v, F.lit(self.size)) if self.layout == "round_robin" else F.floor(v / self.block)
+        part = F.pmod(v, F.lit(self.size)) if self.layout == "round_robin" else whole_div(v, self.block)
         return part.cast("int")
 
     def local(self, v: Column) -> Column:
-        return F.floor(v / self.size).cast("long") if self.layout == "round_robin" else F.pmod(v, F.lit(self.block)).cast("long")
+        return whole_div(v, self.size).cast("long") if self.layout == "round_robin" else F.pmod(v, F.lit(self.block)).cast("long")
 
     def global_id(self, owner: Column, local: Column) -> Column:
         return (local * self.size + owner if self.layout == "round_robin" else owner * self.block + local).cast("long")
@@ -66,7 +72,16 @@ class GridSpec:
         return F.pmod(self.owner(v), F.lit(self.rows)).cast("int")
 
     def col(self, v: Column) -> Column:
-        return F.floor(self.owner(v) / self.rows).cast("int")
+        return whole_div(self.owner(v), self.rows).cast("int")
+
+    def owner_and_local(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """:meth:`owner` and :meth:`local` of an array of ids."""
+        if self.layout == "round_robin":
+            return v % self.size, v // self.size
+        return v // self.block, v % self.block
+
+    def ids(self, owner: np.ndarray, local: np.ndarray) -> np.ndarray:
+        return local * self.size + owner if self.layout == "round_robin" else owner * self.block + local
 
     def owned(self, p: int, n: int) -> int:
         """Vertices below n that processor p owns."""

@@ -64,10 +64,13 @@ def vlq_udfs():
     """(encode, decode): column functions from one value to its bytes and back, in Arrow batches."""
 
     def encode(values: pd.Series) -> pd.Series:
-        return values.map(lambda x: vlq_encode_array(np.array([x], np.uint64)))
+        data = vlq_encode_array(values.to_numpy())
+        ends = np.flatnonzero(np.frombuffer(data, np.uint8) < 0x80) + 1  # a code ends at its byte without the top bit
+        offsets = np.concatenate([[0], ends]).astype(np.int32)
+        return pa.Array.from_buffers(pa.binary(), len(values), [None, pa.py_buffer(offsets), pa.py_buffer(data)]).to_pandas()
 
     def decode(values: pd.Series) -> pd.Series:
-        return values.map(lambda x: int(vlq_decode_array(x)[0]))
+        return pd.Series(vlq_decode_array(b"".join(values)).astype(np.int64))
 
     return F.pandas_udf(encode, "binary"), F.pandas_udf(decode, "long")
 
@@ -175,3 +178,94 @@ def decode_packets(packets: DataFrame, codec: str = "vlq") -> DataFrame:
 
     cols = ["level", "snd_i", "snd_j", "rcv_i", "rcv_j", "packet", "n", "payload"]
     return packets.select(*cols).mapInArrow(run, "level int, snd_i int, snd_j int, rcv_i int, rcv_j int, u long, local long")
+
+
+# ------------------------------------------------------------------ fold of a search
+
+
+COMBINE_ROWS = 4_000_000
+_FOLD = pa.schema([("owner", pa.int32()), ("n", pa.int32()), ("payload", pa.binary())])
+
+
+def _smallest(key: np.ndarray, u: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Different keys and the smallest u of each."""
+    order = np.lexsort((u, key))
+    key, u = key[order], u[order]
+    first = np.ones(len(key), bool)
+    first[1:] = key[1:] != key[:-1]
+    return key[first], u[first]
+
+
+def encode_fold(tuples: DataFrame, grid: GridSpec, codec: str = "vlq", sorted_ids: bool = False, combine: bool = True, max_edges: int = PACKET_EDGES, looked=None) -> DataFrame:
+    """(owner, n, payload): packets to the owner of dst from tuples (src, dst, local).
+
+    ``local`` is used if ``sorted_ids``, else it follows from dst.  A sender holds at
+    most ``COMBINE_ROWS`` tuples, combines them by minimum and codes them.  The
+    accumulator ``looked`` counts the tuples.
+    """
+
+    def send(u: np.ndarray, v: np.ndarray, local: np.ndarray) -> pa.RecordBatch:
+        if combine:
+            order = np.lexsort((u, v))
+            u, v, local = u[order], v[order], local[order]
+            first = np.ones(len(v), bool)
+            first[1:] = v[1:] != v[:-1]
+            u, v, local = u[first], v[first], local[first]
+        owner, place = grid.owner_and_local(v)
+        local = local if sorted_ids else place
+        order = np.lexsort((local, u, owner))
+        owner, u, local = owner[order], u[order], local[order]
+        out = []
+        starts = np.flatnonzero(np.diff(owner, prepend=-1))
+        for s, e in zip(starts, np.append(starts[1:], len(owner)), strict=True):
+            for a in range(s, e, max_edges):
+                z = min(e, a + max_edges)
+                out.append((int(owner[a]), z - a, _payload(u[a:z], local[a:z], codec)))
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), _FOLD, strict=True)], schema=_FOLD)
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = []
+        rows = 0
+        for batch in batches:
+            if batch.num_rows:
+                held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)])
+                rows += batch.num_rows
+                if looked is not None:
+                    looked.add(batch.num_rows)
+            if rows >= COMBINE_ROWS:
+                yield send(*[np.concatenate(c) for c in zip(*held, strict=True)])
+                held, rows = [], 0
+        if rows:
+            yield send(*[np.concatenate(c) for c in zip(*held, strict=True)])
+
+    return tuples.select("src", "dst", "local").mapInArrow(run, "owner int, n int, payload binary")
+
+
+def decode_fold(packets: DataFrame, grid: GridSpec, codec: str = "vlq", sorted_ids: bool = False) -> DataFrame:
+    """(v, parent), or (owner, sorted_local, parent) if ``sorted_ids``: the smallest u for each vertex.
+
+    All packets of an owner must be in one partition; what it holds is one pair
+    for each vertex met, a part of its own block.
+    """
+    names = ["owner", "sorted_local", "parent"] if sorted_ids else ["v", "parent"]
+    kinds = [pa.int32(), pa.int64(), pa.int64()] if sorted_ids else [pa.int64(), pa.int64()]
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for batch in batches:
+            fresh: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
+            for owner, data in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                u, local = _unpack(data, codec)
+                fresh.setdefault(owner, []).append((local, u))
+            for owner, parts in fresh.items():
+                parts = [*([best[owner]] if owner in best else []), *parts]
+                best[owner] = _smallest(*[np.concatenate(c) for c in zip(*parts, strict=True)])
+        for owner, (local, u) in best.items():
+            if sorted_ids:
+                cols = [np.full(len(u), owner, np.int32), local, u]
+            else:
+                cols = [grid.ids(np.int64(owner), local), u]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=names)
+
+    ddl = "owner int, sorted_local long, parent long" if sorted_ids else "v long, parent long"
+    return packets.select("owner", "n", "payload").mapInArrow(run, ddl)

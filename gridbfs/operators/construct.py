@@ -6,11 +6,12 @@ import time
 import uuid
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridbfs.grid import GridSpec, with_cells
-from gridbfs.sources.scratch import materialize
+from gridbfs.functions.ranking import dense_ids, running_totals
+from gridbfs.grid import GridSpec, whole_div, with_cells
+from gridbfs.sources.scratch import materialize, new_path
 
 
 def symmetrize(edges: DataFrame, drop_loops: bool = True, dedup: bool = True) -> DataFrame:
@@ -33,26 +34,27 @@ def degrees(adj: DataFrame) -> DataFrame:
 
 def csc_pointers(counts: DataFrame) -> DataFrame:
     """Half-open range of each column's entries in its cell's index array."""
-    upto = Window.partitionBy("cell_i", "cell_j").orderBy("src").rowsBetween(Window.unboundedPreceding, 0)
-    end = F.sum("cnt").over(upto)
-    return counts.select("cell_i", "cell_j", "src", (end - F.col("cnt")).alias("begin"), end.alias("end"))
+    cell = ["cell_i", "cell_j"]
+    run = materialize(running_totals(counts, "cnt", *cell, "src"), "pointers")
+    first = run.groupBy(*cell).agg(F.min("before").alias("first"))  # a row for each cell
+    begin = F.col("before") - F.col("first")
+    return run.join(F.broadcast(first), cell).select(*cell, "src", begin.alias("begin"), (begin + F.col("cnt")).alias("end"))
 
 
 def degree_sort(deg: DataFrame, grid: GridSpec, order: str = "degree") -> DataFrame:
     """(owner, sorted_local, v, degree): numbering inside each owner's block.
 
     ``degree``: by falling degree, ties by id; ``none``: by id; ``global``: the
-    place in one order of all vertices by degree (range sort, gaps allowed).
+    place in one order of all vertices by degree.  All are range sorts; an
+    owner's block starts at its smallest number.
     """
-    owned = deg.withColumn("owner", grid.owner(F.col("v")))
+    owned = deg.withColumns({"owner": grid.owner(F.col("v")), "down": -F.col("degree")})
     if order == "global":
-        from gridbfs.functions.ranking import dense_ids
-
-        ranked = dense_ids(owned.withColumn("down", -F.col("degree")), "down", "v", name="sorted_local")
-        return ranked.select("owner", "sorted_local", "v", "degree")
-    by = [F.desc("degree"), F.col("v")] if order == "degree" else [F.col("v")]
-    place = F.row_number().over(Window.partitionBy("owner").orderBy(*by)) - 1
-    return owned.select("owner", place.cast("long").alias("sorted_local"), "v", "degree")
+        return dense_ids(owned, "down", "v", name="sorted_local").select("owner", "sorted_local", "v", "degree")
+    by = ["owner", "down", "v"] if order == "degree" else ["owner", "v"]
+    ranked = materialize(dense_ids(owned, *by, name="place"), "ranked")
+    first = ranked.groupBy("owner").agg(F.min("place").alias("first"))  # a row for each processor
+    return ranked.join(F.broadcast(first), "owner").select("owner", (F.col("place") - F.col("first")).alias("sorted_local"), "v", "degree")
 
 
 def apply_map(adj: DataFrame, mapping: DataFrame, sides: str = "rows") -> DataFrame:
@@ -72,13 +74,13 @@ def unmap_parents(state: DataFrame, mapping: DataFrame) -> DataFrame:
 
 def csc(adj: DataFrame, grid: GridSpec, max_run: int = 1 << 16) -> DataFrame:
     """Packed columns: sorted neighbour arrays of each (cell, src), cut into runs of at most ``max_run`` ids."""
-    placed = with_cells(adj, grid).withColumn("run", F.floor(grid.local(F.col("dst")) / max_run))
+    placed = with_cells(adj, grid).withColumn("run", whole_div(grid.local(F.col("dst")), max_run))
     return placed.groupBy("cell_i", "cell_j", "src", "run").agg(F.sort_array(F.collect_list("dst")).alias("dsts"))
 
 
 def csr(adj: DataFrame, grid: GridSpec, max_run: int = 1 << 16) -> DataFrame:
     """Packed rows: sorted neighbour arrays of each (cell, dst)."""
-    placed = with_cells(adj, grid).withColumn("run", F.floor(grid.local(F.col("src")) / max_run))
+    placed = with_cells(adj, grid).withColumn("run", whole_div(grid.local(F.col("src")), max_run))
     return placed.groupBy("cell_i", "cell_j", "dst", "run").agg(F.sort_array(F.collect_list("src")).alias("srcs"))
 
 
@@ -87,45 +89,72 @@ def partition_edges(edges: DataFrame, grid: GridSpec) -> DataFrame:
     return edges.select(grid.row(F.col("u")).alias("cell_i"), grid.col(F.col("v")).alias("cell_j"), "u", "v")
 
 
+def write_bucketed(df: DataFrame, buckets: int, *keys: str, sort: str) -> tuple[DataFrame, str]:
+    """(scan, name) of a table bucketed by ``keys``, one file a bucket, in the shared folder."""
+    spark = df.sparkSession
+    name = f"placed_{uuid.uuid4().hex}"
+    df.repartition(buckets, *keys).write.option("path", new_path(spark, "placed")).bucketBy(buckets, *keys).sortBy(sort).saveAsTable(name)
+    return spark.table(name), name
+
+
+def place_edges(edges: DataFrame, grid: GridSpec) -> tuple[DataFrame, str]:
+    """Raw tuples as a table with a bucket for each cell: validation then moves vertex levels only."""
+    return write_bucketed(partition_edges(edges, grid), grid.size, "cell_i", "cell_j", sort="u")
+
+
 @dataclass
 class GraphHandle:
-    """A constructed graph; ``adj`` has src, dst and, if sorted, owner and dst_sorted."""
+    """A constructed graph.  ``adj`` has src and dst; ``placed`` is what the searches scan and never move.
+
+    ``place`` tells how ``placed`` is laid out:
+
+    ``columns``   packed columns (src, cell_i, dsts) bucketed by (src, cell_i);
+                  with one processor row by src, the horizontal scheme
+    ``vertical``  packed columns bucketed by cell_i, the row block of the destinations
+    ``rows``      packed rows (dst, srcs) bucketed by dst
+
+    With a vertex map each element of dsts is (dst, dst_sorted), and ``mapping``
+    is bucketed by (owner, sorted_local).
+    """
 
     edges: DataFrame
     adj: DataFrame
     degrees: DataFrame
     grid: GridSpec
     mapping: DataFrame | None = None
-    table: str | None = None
+    placed: DataFrame | None = None
+    place: str | None = None
+    tables: list[str] = field(default_factory=list)
     stats: dict = field(default_factory=dict)
 
     def drop(self) -> None:
-        if self.table:
-            self.adj.sparkSession.sql(f"drop table if exists {self.table}")
+        for name in self.tables:
+            self.adj.sparkSession.sql(f"drop table if exists {name}")
 
 
-def construct(edges: DataFrame, grid: GridSpec | None = None, vertex_sort: bool = False, bucketed: bool = False, buckets: int | None = None) -> GraphHandle:
-    """Kernel 1, timed.
-
-    ``bucketed`` keeps the adjacency as a table bucketed by source, so that no
-    search ever moves it: only frontiers travel.
-    """
+def construct(
+    edges: DataFrame, grid: GridSpec | None = None, vertex_sort: bool = False, place: str | None = "columns", buckets: int | None = None, max_run: int = 1 << 16
+) -> GraphHandle:
+    """Kernel 1, timed.  ``place`` None leaves out the placed table, for uses that need the adjacency alone."""
     grid = grid or GridSpec(1, 1)
     began = time.time()
     spark = edges.sparkSession
+    n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
     adj = materialize(symmetrize(edges), "adjacency")
     deg = materialize(degrees(adj), "degrees")
-    mapping = None
-    placed = with_cells(adj, grid)
+    entries, mapping, tables, placed = adj, None, [], None
     if vertex_sort:
-        mapping = materialize(degree_sort(deg, grid), "vertex-map")
-        placed = apply_map(placed, mapping).withColumn("owner", grid.owner(F.col("dst")))
-    table = None
-    if bucketed:
-        table = f"adjacency_{uuid.uuid4().hex}"
-        n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-        placed.repartition(n, "src").write.bucketBy(n, "src").sortBy("src").saveAsTable(table)
-        out = spark.table(table)
-    else:
-        out = materialize(placed, "placed") if vertex_sort else placed
-    return GraphHandle(edges, out, deg, grid, mapping, table, {"construct_s": time.time() - began})
+        mapping, name = write_bucketed(degree_sort(deg, grid), n, "owner", "sorted_local", sort="sorted_local")
+        tables.append(name)
+        entries = apply_map(adj, mapping)
+    if place == "rows":
+        placed, name = write_bucketed(csr(entries.select("src", "dst"), GridSpec(1, 1), max_run).select("dst", "run", "srcs"), n, "dst", sort="dst")
+    elif place:
+        keys = ["cell_i"] if place == "vertical" else ["src", "cell_i"] if grid.rows > 1 else ["src"]
+        element = F.struct("dst", "dst_sorted") if vertex_sort else F.col("dst")
+        run = whole_div(grid.local(F.col("dst")), max_run)
+        packed = with_cells(entries, grid).groupBy("src", "cell_i", run.alias("run")).agg(F.sort_array(F.collect_list(element)).alias("dsts"))
+        placed, name = write_bucketed(packed, n if place == "columns" else grid.rows, *keys, sort="src")
+    if place:
+        tables.append(name)
+    return GraphHandle(edges, adj, deg, grid, mapping, placed, place, tables, {"construct_s": time.time() - began})

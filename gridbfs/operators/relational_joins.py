@@ -78,8 +78,8 @@ def text_roundtrip(spark, sf_dir):
 
 @query("op_bucketed_table", gs.ctes("part_supp", search=False) + " select v, degree from deg")
 def bucketed_table(spark, sf_dir):
-    handle = construct.construct(extract_edges(spark, sf_dir, "part_supp"), GridSpec(4, 4), bucketed=True)
-    out = materialize(handle.adj.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("degree")), "bucketed-degrees")
+    handle = construct.construct(extract_edges(spark, sf_dir, "part_supp"), GridSpec(1, 4))
+    out = materialize(handle.placed.groupBy(F.col("src").alias("v")).agg(F.sum(F.size("dsts")).alias("degree")), "bucketed-degrees")
     handle.drop()
     return out
 

@@ -1,9 +1,11 @@
 """Kernel 2: level-synchronous searches that differ in placement and encoding only.
 
-Every family supplies one ``step``: from the frontier to candidate (v, parent)
-rows.  The loop removes visited vertices, keeps the smallest parent, writes the
-level and stops when it is empty.  A level is one write; its row count comes from
-an observation on that write, so a level costs one job and one round trip.
+Every family supplies one ``step``: from a level to candidate (v, parent) rows.
+The loop removes visited vertices, keeps the smallest parent, writes the level
+and stops when it is empty.  A level is one write; its row count comes from an
+observation on that write, so a level costs one job and one round trip.  In a
+symmetric graph the neighbours of a level lie in it, the one before or the one
+after, so only two levels are read back, whatever the depth.
 
 Results never depend on the family: (v, parent, level) with parent(root) = root,
 the smallest possible parent, and unreached vertices absent.
@@ -12,20 +14,34 @@ the smallest possible parent, and unreached vertices absent.
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
-from gridbfs.functions.bitmaps import frontier_bitmap, frontier_members
+from gridbfs.functions.bitmaps import WORD_BITS, frontier_bitmap, frontier_members
 from gridbfs.grid import GridSpec
 from gridbfs.operators import codec as coding
-from gridbfs.operators.construct import GraphHandle, csr
+from gridbfs.operators.construct import GraphHandle
 from gridbfs.operators.expand import choose_form, replicate_rows
 from gridbfs.sources.scratch import materialize, new_path
 
-Step = Callable[[DataFrame, DataFrame], DataFrame]
+
+@dataclass
+class Level:
+    """What a step sees: the frontier (v) and its size, the vertices that it may meet again, and all visited ones."""
+
+    number: int
+    size: int
+    frontier: DataFrame
+    near: DataFrame
+    visited: DataFrame
+
+
+Step = Callable[[Level], DataFrame]
 
 
 @dataclass
@@ -35,6 +51,7 @@ class BfsResult:
     reached: int
     seconds: float
     level_ms: list[int] = field(default_factory=list)
+    scanned: list[int] = field(default_factory=list)  # entries looked at from each level, where the family counts them
 
 
 def init_state(spark: SparkSession, root: int) -> DataFrame:
@@ -45,34 +62,45 @@ def frontier_is_empty(found: int) -> bool:
     return found == 0
 
 
-def run_loop(spark: SparkSession, root: int, step: Step, max_levels: int | None = None, finish: Callable[[DataFrame], DataFrame] | None = None) -> BfsResult:
-    """Levels until one is empty.  ``step(frontier, visited)`` yields (v, parent) candidates.
+def run_loop(spark: SparkSession, root: int, step: Step, max_levels: int | None = None, symmetric: bool = True, unique: bool = False) -> BfsResult:
+    """Levels until one is empty.  ``step(level)`` yields (v, parent) candidates, one for each v if ``unique``.
 
-    ``finish`` maps a fresh level, keyed as the family likes, to (v, parent).
+    If they have a column ``hits``, the entries behind a candidate, these are
+    summed over visited vertices too: the entries looked at.  ``symmetric`` is right for adjacencies that hold both directions; else all
+    levels are read back.
     """
     base = new_path(spark, "bfs")
     began = time.time()
     init_state(spark, root).write.parquet(f"{base}/level=0")
-    level, reached, paths, times = 0, 1, [f"{base}/level=0"], []
-    while max_levels is None or level < max_levels:
+    number, size, reached, paths, times, scanned = 0, 1, 1, [f"{base}/level=0"], [], []
+
+    def read(*files: str) -> DataFrame:
+        return spark.read.schema("v long, parent long").parquet(*files).select("v")
+
+    while max_levels is None or number < max_levels:
         t0 = time.time()
-        frontier = spark.read.schema("v long, parent long").parquet(paths[-1]).select("v")
-        visited = spark.read.schema("v long, parent long").parquet(*paths).select("v")
-        found = step(frontier, visited).groupBy("v").agg(F.min("parent").alias("parent"))
-        fresh = found.join(visited, "v", "left_anti")
-        if finish:
-            fresh = finish(fresh)
-        seen = Observation()
-        fresh.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(f"{base}/level={level + 1}")
+        near = read(*paths[-2:]) if symmetric else read(*paths)
+        level = Level(number, size, read(paths[-1]), near, read(*paths))
+        found = step(level)
+        counted = "hits" in found.columns
+        if not unique:
+            found = found.groupBy("v").agg(F.min("parent").alias("parent"), *([F.sum("hits").alias("hits")] if counted else []))
+        marked = found.join(near.withColumn("seen", F.lit(True)), "v", "left")
+        looked = [F.coalesce(F.sum("hits"), F.lit(0)).cast("long").alias("looked")] if counted else []
+        written = Observation()
+        marked = marked.observe(written, F.count_if(F.col("seen").isNull()).alias("n"), *looked)
+        marked.filter("seen is null").select("v", "parent").write.parquet(f"{base}/level={number + 1}")
+        size = written.get["n"]
         times.append(int((time.time() - t0) * 1000))
-        n = seen.get["n"]
-        if frontier_is_empty(n):
+        if counted:
+            scanned.append(written.get["looked"])
+        if frontier_is_empty(size):
             break
-        level += 1
-        reached += n
-        paths.append(f"{base}/level={level}")
+        number += 1
+        reached += size
+        paths.append(f"{base}/level={number}")
     state = spark.read.schema("v long, parent long, level int").parquet(base)
-    return BfsResult(state, level, reached, time.time() - began, times)
+    return BfsResult(state, number, reached, time.time() - began, times, scanned)
 
 
 def max_degree_root(degrees: DataFrame) -> int | None:
@@ -93,8 +121,8 @@ def _neighbours(frontier: DataFrame, adj: DataFrame) -> DataFrame:
 # ------------------------------------------------------------------ abstract forms
 
 
-def bfs_level(adj: DataFrame, root: int, max_levels: int | None = None) -> BfsResult:
-    return run_loop(adj.sparkSession, root, lambda frontier, _: _neighbours(frontier, adj), max_levels)
+def bfs_level(adj: DataFrame, root: int, max_levels: int | None = None, symmetric: bool = True) -> BfsResult:
+    return run_loop(adj.sparkSession, root, lambda level: _neighbours(level.frontier, adj), max_levels, symmetric)
 
 
 def spmv(adj: DataFrame, x: DataFrame) -> DataFrame:
@@ -105,8 +133,8 @@ def spmv(adj: DataFrame, x: DataFrame) -> DataFrame:
 def bfs_spmv(adj: DataFrame, root: int, max_levels: int | None = None) -> BfsResult:
     """Levels from y = A x alone; parents are picked once, at the end, from neighbours one level up."""
 
-    def step(frontier: DataFrame, _: DataFrame) -> DataFrame:
-        x = frontier.withColumn("val", F.lit(1).cast("long"))
+    def step(level: Level) -> DataFrame:
+        x = level.frontier.withColumn("val", F.lit(1).cast("long"))
         return spmv(adj, x).filter("val >= 1").select("v", F.lit(-1).cast("long").alias("parent"))
 
     out = run_loop(adj.sparkSession, root, step, max_levels)
@@ -118,158 +146,228 @@ def bfs_spmv(adj: DataFrame, root: int, max_levels: int | None = None) -> BfsRes
     return out
 
 
+def _placed(graph: GraphHandle, *places: str) -> DataFrame:
+    if graph.place not in places:
+        raise ValueError(f"construct the graph with place={' or '.join(places)}")
+    return graph.placed
+
+
 # ------------------------------------------------------------------ replicated baselines
 
 
-REPLICATE_BYTES = 64 << 20
+REPLICATE_ROWS = 4_000_000  # ids that one broadcast may hold
+BITMAP_IDS = 1 << 26  # ids whose bitmap (8 MB) the row-driven form replicates
 
 
-def _replicated(frontier: DataFrame, limit: int) -> DataFrame:
-    """Everybody gets the frontier: broadcast while it is small, else left to the optimiser (a shuffle)."""
-    rows = frontier.limit(limit + 1).count()
-    return F.broadcast(frontier) if rows <= limit else frontier
+def _slices(level: Level, limit: int) -> list[DataFrame]:
+    """The frontier in as many hash slices as keep a broadcast below ``limit`` ids."""
+    n = -(-level.size // limit)
+    return [level.frontier] if n <= 1 else [level.frontier.filter(F.pmod(F.xxhash64("v"), F.lit(n)) == k) for k in range(n)]
 
 
-def bfs_replicated(graph: GraphHandle, root: int, drive: str = "columns", max_levels: int | None = None, limit: int = REPLICATE_BYTES // 16) -> BfsResult:
-    """One-dimensional vertical schemes.
+def bfs_replicated(graph: GraphHandle, root: int, drive: str = "columns", max_levels: int | None = None, limit: int = REPLICATE_ROWS) -> BfsResult:
+    """One-dimensional vertical schemes: a processor owns the rows of its vertices and gets the whole frontier.
 
-    ``columns``: the columns of the frontier are visited.  ``rows``: each
-    unvisited vertex looks through its sorted neighbours for one in the frontier.
+    ``columns``: packed columns, bucketed by the owner of the destinations; the
+    columns of the frontier are visited, and what is found is already at its
+    owner.  The frontier is broadcast in slices of at most ``limit`` ids, so the
+    columns are scanned once for each slice and never move.  ``rows``: see
+    :func:`bfs_rows`.
     """
-    adj = graph.adj.select("src", "dst")
-    if drive == "columns":
-        return run_loop(adj.sparkSession, root, lambda frontier, _: _neighbours(_replicated(frontier, limit), adj), max_levels)
+    if drive == "rows":
+        return bfs_rows(graph, root, max_levels)
+    placed = _placed(graph, "vertical")
 
-    def step(frontier: DataFrame, visited: DataFrame) -> DataFrame:
-        todo = adj.join(visited.withColumnRenamed("v", "dst"), "dst", "left_anti")
-        hit = todo.join(_replicated(frontier, limit).withColumnRenamed("v", "src"), "src")
-        return hit.select(F.col("dst").alias("v"), F.col("src").alias("parent"))
+    def step(level: Level) -> DataFrame:
+        parts = [placed.join(F.broadcast(x.withColumnRenamed("v", "src")), "src").select("cell_i", "src", F.explode("dsts").alias("v")) for x in _slices(level, limit)]
+        found = [x.groupBy("cell_i", "v").agg(F.min("src").alias("parent"), F.count("*").alias("hits")).select("v", "parent", "hits") for x in parts]
+        out = found[0]
+        for more in found[1:]:
+            out = out.unionByName(more)
+        return out
 
-    return run_loop(adj.sparkSession, root, step, max_levels)
+    return run_loop(placed.sparkSession, root, step, max_levels)
 
 
-def bfs_rows_packed(graph: GraphHandle, root: int, max_levels: int | None = None) -> BfsResult:
-    """Row-driven search over packed rows: the frontier is a set of bitmap words and the scan of a row stops at its first hit.
+def _with_counts(out: BfsResult, counts: list[int], looked) -> BfsResult:
+    """``out`` with the entries that Python tasks looked at; a task that is repeated counts twice."""
+    marks = [*counts, looked.value]
+    out.scanned = [b - a for a, b in zip(marks, marks[1:], strict=False)]
+    return out
+
 
-    Only for frontiers whose bitmap (one row for 32,768 ids) may be replicated.
+def _first_hits(words: dict[int, bytes], looked):
+    """A map over packed rows (v, srcs): the first of its ascending sources that is in the bitmap, if any."""
+    size = max(words, default=0) + 1
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(size * (WORD_BITS // 8), np.uint8)
+        for k, word in words.items():
+            bits[k * (WORD_BITS // 8) : (k + 1) * (WORD_BITS // 8)] = np.frombuffer(word, np.uint8)
+        for batch in batches:
+            lists = batch.column(1)
+            at = lists.offsets.to_numpy()
+            ids = lists.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]]
+            at = at - at[0]
+            inside = ids < len(bits) * 8
+            safe = np.where(inside, ids, 0)
+            hit = inside & ((bits[safe >> 3] >> (safe & 7).astype(np.uint8) & 1) == 1)
+            places = np.flatnonzero(hit)
+            nth = np.searchsorted(places, at[:-1])  # the first hit at or behind the row's start
+            first = np.append(places, len(ids))[nth]
+            found = first < at[1:]
+            looked.add(int(np.where(found, first + 1, at[1:]).sum() - at[:-1].sum()))
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(found)), pa.array(ids[first[found]], pa.int64())], names=["v", "parent"])
+
+    return run
+
+
+def bfs_rows(graph: GraphHandle, root: int, max_levels: int | None = None) -> BfsResult:
+    """Row-driven search over packed rows bucketed by their vertex, so that they stay where they are.
+
+    Each unvisited row looks through its sorted neighbours and stops at the first
+    one in the frontier.  The frontier is replicated as a bitmap while that has at
+    most ``BITMAP_IDS`` bits; beyond, the rows' elements are joined with it, which
+    looks at all of them.  A row that is cut into runs is found by its smallest hit.
     """
-    packed = materialize(csr(graph.adj.select("src", "dst"), GridSpec(1, 1)), "csr")
+    placed = _placed(graph, "rows")
+    spark = placed.sparkSession
+    looked = spark.sparkContext.accumulator(0)
+    top = graph.degrees.agg(F.max("v")).first()[0] or 0
+    counts: list[int] = []
+
+    def step(level: Level) -> DataFrame:
+        counts.append(looked.value)
+        todo = placed.withColumnRenamed("dst", "v").join(level.visited, "v", "left_anti").select("v", "srcs")
+        if top >= BITMAP_IDS:
+            hit = todo.select("v", F.explode("srcs").alias("src")).join(level.frontier.withColumnRenamed("v", "src"), "src")
+            return hit.select("v", F.col("src").alias("parent"))
+        words = {r["bucket"]: bytes(r["bits"]) for r in frontier_bitmap(level.frontier).collect()}  # at most BITMAP_IDS bits
+        return todo.mapInArrow(_first_hits(words, looked), "v long, parent long")
+
+    out = run_loop(spark, root, step, max_levels)
+    return _with_counts(out, counts, looked) if top < BITMAP_IDS else out
 
-    def step(frontier: DataFrame, visited: DataFrame) -> DataFrame:
-        todo = packed.join(visited.withColumnRenamed("v", "dst"), "dst", "left_anti")
-        members = F.broadcast(frontier_bitmap(frontier).agg(F.map_from_entries(F.collect_list(F.struct("bucket", "bits"))).alias("words")))
-        hit = F.filter("srcs", lambda u: F.coalesce(F.expr("true") & _bit_set(F.col("words"), u), F.lit(False)))
-        return todo.crossJoin(members).select(F.col("dst").alias("v"), F.get(hit, F.lit(0)).alias("parent")).filter("parent is not null")
 
-    return run_loop(packed.sparkSession, root, step, max_levels)
+# ------------------------------------------------------------------ column scans
 
 
-def _bit_set(words, u):
-    """Bit of id u in a map of bitmap words."""
-    bits = F.element_at(words, F.expr("cast(0 as bigint)") + F.floor(u / 32768))
-    at = F.pmod(u, F.lit(32768)).cast("int")
-    byte = F.conv(F.hex(F.substring(bits, F.floor(at / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    return F.coalesce(F.pmod(F.floor(byte / F.pow(F.lit(2.0), F.pmod(at, F.lit(8)))), F.lit(2)) == 1, F.lit(False))
+SMALL_FRONTIER = 200
+
+
+def scan_columns(placed: DataFrame, level: Level, ready: DataFrame, copies: int) -> DataFrame:
+    """(src, e) for the entries of the frontier's columns; ``ready`` has src and, for more than one copy of a vertex, cell_i.
+
+    The columns stay in their buckets: a frontier of checked size is broadcast,
+    a larger one is shuffled to them.  A handful of ids goes into the scan as a
+    filter, which skips row groups, because a bucket is sorted by source.
+    """
+    if level.size <= SMALL_FRONTIER:
+        placed = placed.filter(F.col("src").isin([r["v"] for r in level.frontier.collect()]))
+    ready = F.broadcast(ready) if level.size * copies <= REPLICATE_ROWS else ready.hint("merge")
+    return placed.join(ready, ["src", "cell_i"] if copies > 1 else "src").select("src", F.explode("dsts").alias("e"))
 
 
 # ------------------------------------------------------------------ shipping baselines
 
 
 def bfs_ship(graph: GraphHandle, root: int, mode: str = "send", max_levels: int | None = None) -> BfsResult:
-    """One-dimensional horizontal schemes: tuples (frontier vertex, neighbour) go to the neighbour's owner.
+    """One-dimensional horizontal schemes: a processor owns the columns of its vertices, and tuples go to the neighbour's owner.
 
     ``send``: the owner drops what it has visited, then keeps the smallest
     parent.  ``remote_min``: writes reach the owner as they are and merge by
     minimum into what it holds.  No tuple is combined before it travels.
     """
-    adj = graph.adj.select("src", "dst")
-    spark = adj.sparkSession
+    placed = _placed(graph, "columns")
+    if graph.grid.rows != 1:
+        raise ValueError("shipping needs a grid of one row")
+    spark = placed.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
-    def send(frontier: DataFrame, visited: DataFrame) -> DataFrame:
-        shipped = _neighbours(frontier, adj).repartition(parts, "v")
-        return shipped.join(visited, "v", "left_anti") if mode == "send" else shipped
+    def step(level: Level) -> DataFrame:
+        tuples = scan_columns(placed.drop("cell_i"), level, level.frontier.withColumnRenamed("v", "src"), 1).select(F.col("e").alias("v"), F.col("src").alias("parent"))
+        shipped = tuples.repartition(parts, "v")
+        return shipped.join(level.near, "v", "left_anti") if mode == "send" else shipped
 
-    return run_loop(spark, root, send, max_levels)
+    return run_loop(spark, root, step, max_levels)
 
 
 # ------------------------------------------------------------------ grid
 
 
-def expand(frontier: DataFrame, grid: GridSpec, form: str = "rows", n: int = 0) -> DataFrame:
-    """(v, cell_i): the frontier at every row of its column.
+def expand(level: Level, grid: GridSpec, form: str = "rows", n: int = 0) -> DataFrame:
+    """(src, cell_i): the frontier at every row of its column.
 
     ``rows`` lists ids, ``bitmap`` gathers one bit a vertex in words of 32,768 and
-    unpacks them at each cell, ``broadcast`` hands a frontier of checked size to
-    all, ``auto`` takes ids while they are fewer bytes than the bitmap.
+    unpacks them at each cell, ``auto`` takes ids while they are fewer bytes than
+    the bitmap.
     """
     if form == "auto":
-        form = choose_form(frontier.count(), n)
-    if form == "bitmap":
-        frontier = frontier_members(frontier_bitmap(frontier))
-    if form == "broadcast":
-        frontier = _replicated(frontier, REPLICATE_BYTES // 16)
-    return replicate_rows(frontier, grid)
+        form = choose_form(level.size, n)
+    frontier = frontier_members(frontier_bitmap(level.frontier)) if form == "bitmap" else level.frontier
+    return replicate_rows(frontier, grid).withColumnRenamed("v", "src")
 
 
-def bfs_grid(graph: GraphHandle, root: int, codec: str = "vlq", form: str = "rows", max_levels: int | None = None) -> BfsResult:
+def bfs_grid(graph: GraphHandle, root: int, codec: str = "vlq", form: str = "rows", max_levels: int | None = None, combine: bool = True) -> BfsResult:
     """Two-dimensional search: expand along columns, scan, fold along rows, discover.
 
     If the graph was built with a vertex map, receivers work on (owner, sorted
     number) and only discovered vertices are turned back into ids.  ``raw`` folds
-    rows and lets the optimiser combine them by minimum before they travel;
-    ``vlq`` folds coded packets, every tuple of them.
+    rows and lets the optimiser combine them by minimum before they travel.  The
+    other codecs fold coded packets of tuples that the sender has combined in the
+    same way; without ``combine`` every scanned tuple is coded and sent.
     """
-    grid, adj = graph.grid, graph.adj
-    spark = adj.sparkSession
+    grid, placed = graph.grid, _placed(graph, "columns")
+    spark = placed.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     sorted_ids = graph.mapping is not None
     n = graph.degrees.agg(F.max("v")).first()[0] or 0 if form == "auto" else 0
 
-    def scan(frontier: DataFrame) -> DataFrame:
-        ready = expand(frontier, grid, form, n).withColumnRenamed("v", "src")
-        return adj.join(ready, ["src", "cell_i"])
+    def scan(level: Level) -> DataFrame:
+        ready = expand(level, grid, form, n)
+        if grid.rows == 1:
+            return scan_columns(placed.drop("cell_i"), level, ready.select("src"), 1)
+        return scan_columns(placed, level, ready, grid.rows)
 
-    def raw(frontier: DataFrame, _: DataFrame) -> DataFrame:
-        tuples = scan(frontier)
+    def unsorted(best: DataFrame) -> DataFrame:
+        """(owner, sorted_local, parent) to (v, parent); the map stays in its buckets."""
+        return best.join(graph.mapping.select("owner", "sorted_local", "v"), ["owner", "sorted_local"]).drop("owner", "sorted_local")
+
+    def raw(level: Level) -> DataFrame:
+        tuples = scan(level)
+        best = [F.min("src").alias("parent"), F.count("*").alias("hits")]
         if not sorted_ids:
-            return tuples.select(F.col("dst").alias("v"), F.col("src").alias("parent"))
-        best = tuples.groupBy("owner", "dst_sorted").agg(F.min("src").alias("parent"))
-        return _unsorted(best)
-
-    def _unsorted(best: DataFrame) -> DataFrame:
-        back = graph.mapping.select("owner", F.col("sorted_local").alias("dst_sorted"), "v")
-        return best.join(back, ["owner", "dst_sorted"]).select("v", "parent")
-
-    def coded(frontier: DataFrame, _: DataFrame) -> DataFrame:
-        v, u = F.col("dst"), F.col("src")
-        local = F.col("dst_sorted") if sorted_ids else grid.local(v)
-        tuples = scan(frontier).select(
-            F.lit(0).alias("level"), grid.row(v).alias("snd_i"), grid.col(u).alias("snd_j"), grid.row(v).alias("rcv_i"), grid.col(v).alias("rcv_j"),
-            u.alias("u"), local.alias("local"),
-        )
-        packets = coding.encode_packets(tuples, codec).repartition(parts, "rcv_i", "rcv_j")
-        got = coding.decode_packets(packets, codec)
-        owner = F.col("rcv_j") * grid.rows + F.col("rcv_i")
+            return tuples.groupBy(F.col("e").alias("v")).agg(*best)
+        place = [grid.owner(F.col("e.dst")).alias("owner"), F.col("e.dst_sorted").alias("sorted_local")]
+        return unsorted(tuples.groupBy(*place).agg(*best))
+
+    def coded(level: Level) -> DataFrame:
         if sorted_ids:
-            return _unsorted(got.groupBy(owner.cast("int").alias("owner"), F.col("local").alias("dst_sorted")).agg(F.min("u").alias("parent")))
-        return got.select(grid.global_id(owner, F.col("local")).alias("v"), F.col("u").alias("parent"))
+            tuples = scan(level).select("src", "e.dst", F.col("e.dst_sorted").alias("local"))
+        else:
+            tuples = scan(level).select("src", F.col("e").alias("dst"), F.lit(-1).cast("long").alias("local"))
+        counts.append(looked.value)
+        packets = coding.encode_fold(tuples, grid, codec, sorted_ids, combine, looked=looked).repartition(parts, "owner")
+        got = coding.decode_fold(packets, grid, codec, sorted_ids)
+        return unsorted(got) if sorted_ids else got
 
-    return run_loop(spark, root, raw if codec == "raw" else coded, max_levels)
+    looked, counts = spark.sparkContext.accumulator(0), []
+    out = run_loop(spark, root, raw if codec == "raw" else coded, max_levels, unique=True)
+    return out if codec == "raw" else _with_counts(out, counts, looked)
 
 
 # ------------------------------------------------------------------ many roots, small graphs, SQL
 
 
 def bfs_multi(adj: DataFrame, roots: DataFrame, max_levels: int | None = None) -> DataFrame:
-    """(root_id, v, parent, level) for all ``roots`` (v) in one loop of as many rounds as the deepest search."""
+    """(root_id, v, parent, level) for all ``roots`` (v) in one loop of as many rounds as the deepest search; ``adj`` is symmetric."""
     spark = adj.sparkSession
     base = new_path(spark, "bfs-multi")
     roots.select(F.col("v").alias("root_id"), "v", F.col("v").alias("parent")).write.parquet(f"{base}/level=0")
     schema, paths, level = "root_id long, v long, parent long", [f"{base}/level=0"], 0
     while max_levels is None or level < max_levels:
         frontier = spark.read.schema(schema).parquet(paths[-1]).select("root_id", F.col("v").alias("src"))
-        visited = spark.read.schema(schema).parquet(*paths).select("root_id", "v")
+        visited = spark.read.schema(schema).parquet(*paths[-2:]).select("root_id", "v")
         found = frontier.join(adj, "src").groupBy("root_id", F.col("dst").alias("v")).agg(F.min("src").alias("parent"))
         seen = Observation()
         fresh = found.join(visited, ["root_id", "v"], "left_anti").observe(seen, F.count(F.lit(1)).alias("n"))
@@ -294,7 +392,6 @@ def bfs_small(adj: DataFrame, root: int, limit: int = LOCAL_ENTRIES) -> DataFram
         return bfs_level(adj, root).state
 
     def run(_, pdf):
-        import numpy as np
         import pandas as pd
 
         order = np.lexsort((pdf["dst"].to_numpy(), pdf["src"].to_numpy()))

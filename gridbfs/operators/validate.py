@@ -9,7 +9,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from collections.abc import Iterator
+from contextlib import contextmanager
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridbfs.grid import GridSpec
@@ -55,8 +58,9 @@ def check_tree_levels(state: DataFrame) -> DataFrame:
 def edge_levels(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
     """(u, v, lu, lv): each raw edge with the levels of its ends, null if not reached.
 
-    ``naive`` moves the edges twice.  ``grid`` takes edges that are placed by
-    :func:`partition_edges` and sends only vertex levels, along rows and columns.
+    ``naive`` moves the edges twice.  ``grid`` takes edges that
+    :func:`construct.place_edges` has put into their cells and sends only vertex
+    levels, along rows and columns; run it inside :func:`cells_stay`.
     """
     if method == "naive":
         lu = state.select(F.col("v").alias("u"), F.col("level").alias("lu"))
@@ -66,7 +70,20 @@ def edge_levels(edges: DataFrame, state: DataFrame, method: str = "naive", grid:
     v = F.col("v")
     along_row = state.select(grid.row(v).alias("cell_i"), F.explode(F.sequence(F.lit(0), F.lit(grid.cols - 1))).alias("cell_j"), v.alias("u"), F.col("level").alias("lu"))
     along_col = state.select(F.explode(F.sequence(F.lit(0), F.lit(grid.rows - 1))).alias("cell_i"), grid.col(v).alias("cell_j"), "v", F.col("level").alias("lv"))
-    return edges.join(along_row, ["cell_i", "cell_j", "u"], "left").join(along_col, ["cell_i", "cell_j", "v"], "left").select("u", "v", "lu", "lv")
+    placed = edges.join(along_row.hint("merge"), ["cell_i", "cell_j", "u"], "left").join(along_col.hint("merge"), ["cell_i", "cell_j", "v"], "left")
+    return placed.select("u", "v", "lu", "lv")
+
+
+@contextmanager
+def cells_stay(spark: SparkSession) -> Iterator[None]:
+    """Joins on a cell and a vertex accept tables that are dealt by cell alone, so placed edges are not dealt anew."""
+    name = "spark.sql.requireAllClusterKeysForCoPartition"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "false")
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
 
 
 def _spans(lu: Column, lv: Column) -> Column:
@@ -84,10 +101,18 @@ def check_span(levels: DataFrame) -> DataFrame:
     return _rule(4, levels.agg(F.count_if(F.col("lu").isNull() != F.col("lv").isNull()).alias("n")))
 
 
-def check_parent_edges(edges: DataFrame, state: DataFrame) -> DataFrame:
-    pairs = state.filter("v <> parent").select(F.least("v", "parent").alias("x"), F.greatest("v", "parent").alias("y"))
-    known = edges.select(F.least("u", "v").alias("x"), F.greatest("u", "v").alias("y")).distinct()
-    return _rule(5, pairs.join(known, ["x", "y"], "left_anti").agg(F.count("*").alias("n")))
+def check_parent_edges(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
+    """Rule 5: tree edges that are no input edges; in the grid form a tree edge is looked up in the cells of its two directions."""
+    pairs = state.filter("v <> parent")
+    if method == "naive":
+        named = pairs.select(F.least("v", "parent").alias("x"), F.greatest("v", "parent").alias("y"))
+        known = edges.select(F.least("u", "v").alias("x"), F.greatest("u", "v").alias("y")).distinct()
+        return _rule(5, named.join(known, ["x", "y"], "left_anti").agg(F.count("*").alias("n")))
+    grid = grid or GridSpec(1, 1)
+    both = pairs.select(F.col("v").alias("child"), F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("parent").alias("v")), F.struct(F.col("parent").alias("u"), F.col("v").alias("v")))).alias("e"))
+    asked = both.select("child", "e.u", "e.v", grid.row(F.col("e.u")).alias("cell_i"), grid.col(F.col("e.v")).alias("cell_j"))
+    held = asked.hint("merge").join(edges.select("cell_i", "cell_j", "u", "v"), ["cell_i", "cell_j", "u", "v"], "left_semi").agg(F.countDistinct("child").alias("held"))
+    return _rule(5, pairs.agg(F.count("*").alias("all")).crossJoin(held).select((F.col("all") - F.col("held")).alias("n")))
 
 
 def _rule(number: int, counted: DataFrame) -> DataFrame:
@@ -95,14 +120,18 @@ def _rule(number: int, counted: DataFrame) -> DataFrame:
 
 
 def validate(edges: DataFrame, state: DataFrame, root: int, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
-    """RULES: one row for each rule.  With ``grid`` give edges placed by partition_edges."""
+    """RULES: one row for each rule.  With ``grid`` give edges placed by place_edges; the five rows are then computed at once."""
     levels = edge_levels(edges, state, method, grid)
     ends = levels.agg(F.count_if(_spans(F.col("lu"), F.col("lv"))).alias("r3"), F.count_if(F.col("lu").isNull() != F.col("lv").isNull()).alias("r4"))
     both = ends.select(F.explode(F.array(F.struct(F.lit(3).alias("k"), F.col("r3").alias("n")), F.struct(F.lit(4).alias("k"), F.col("r4").alias("n")))).alias("x"))
     name = F.when(F.col("x.k") == 3, NAMES[3]).otherwise(NAMES[4])
     edge_rules = both.select(F.col("x.k").alias("rule"), name.alias("name"), F.col("x.n").alias("violations"), (F.col("x.n") == 0).alias("ok"))
-    out = check_tree(state, root).unionByName(check_tree_levels(state)).unionByName(edge_rules)
-    return out.unionByName(check_parent_edges(edges.select("u", "v"), state))
+    out = check_tree(state, root).unionByName(check_tree_levels(state)).unionByName(edge_rules).unionByName(check_parent_edges(edges, state, method, grid))
+    if method == "naive":
+        return out
+    with cells_stay(state.sparkSession):
+        rows = out.collect()  # five
+    return state.sparkSession.createDataFrame(rows, out.schema)
 
 
 FAULTS = ("broken_parent", "skipped_level", "cycle", "foreign_edge", "missing_branch")

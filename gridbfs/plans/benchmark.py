@@ -6,19 +6,21 @@ import time
 
 from pyspark.sql import DataFrame
 
+from gridbfs import conf
 from gridbfs.functions import metrics
 from gridbfs.grid import GridSpec
 from gridbfs.operators import construct, search, validate
 from gridbfs.sources.scratch import materialize
 
 METHODS = {
-    "rep_cols": (lambda g, r: search.bfs_replicated(g, r, "columns"), {}),
-    "rep_rows": (lambda g, r: search.bfs_replicated(g, r, "rows"), {}),
+    "rep_cols": (lambda g, r: search.bfs_replicated(g, r, "columns"), {"place": "vertical"}),
+    "rep_rows": (lambda g, r: search.bfs_replicated(g, r, "rows"), {"place": "rows"}),
     "ship": (lambda g, r: search.bfs_ship(g, r), {}),
     "ship_remote": (lambda g, r: search.bfs_ship(g, r, "remote_min"), {}),
     "grid_base": (lambda g, r: search.bfs_grid(g, r, "raw"), {}),
     "grid_codec": (lambda g, r: search.bfs_grid(g, r, "vlq"), {}),
-    "grid_full": (lambda g, r: search.bfs_grid(g, r, "vlq"), {"vertex_sort": True}),
+    "grid_pinned": (lambda g, r: conf.receivers_first(g.adj.sparkSession, lambda: search.bfs_grid(g, r, "vlq")), {}),
+    "grid_full": (lambda g, r: conf.receivers_first(g.adj.sparkSession, lambda: search.bfs_grid(g, r, "vlq")), {"vertex_sort": True}),
 }
 
 
@@ -35,7 +37,7 @@ def run_benchmark(edges: DataFrame, p: int = 16, method: str = "grid_full", k: i
     grid = grid_for(method, p)
     edges = materialize(edges, "edges")
     handle = construct.construct(edges, grid, **options)
-    placed = materialize(construct.partition_edges(edges, grid), "placed-edges") if check else None
+    placed, table = construct.place_edges(edges, grid) if check else (None, None)
     rows, validate_s = [], 0.0
     for r in search.sample_roots(handle.degrees, k, seed).collect():
         out = run(handle, r["v"])
@@ -46,5 +48,8 @@ def run_benchmark(edges: DataFrame, p: int = 16, method: str = "grid_full", k: i
             ok = validate.validate(placed, out.state, r["v"], "grid", grid).filter("not ok").isEmpty()
             validate_s += time.time() - began
         rows.append((method, r["v"], p, out.depth, traversed, out.seconds, traversed / out.seconds, ok))
+    handle.drop()
+    if table:
+        spark.sql(f"drop table if exists {table}")
     runs = spark.createDataFrame(rows, "method string, root_id long, p int, depth int, edges long, seconds double, teps double, ok boolean")
     return runs, metrics.summarize(runs), {"construct_s": handle.stats["construct_s"], "validate_s": validate_s}

@@ -10,6 +10,7 @@ from gridbfs.functions import metrics
 from gridbfs.grid import GridSpec
 from gridbfs.operators import codec, construct, search, validate
 from gridbfs.plans import graph_sql as gs
+from gridbfs.plans.benchmark import METHODS
 from gridbfs.plans.registry import query
 from gridbfs.sources import generator
 from gridbfs.sources.graphs import GRAPHS, extract_edges
@@ -23,8 +24,9 @@ def edges_of(spark: SparkSession, sf_dir: str, graph: str) -> DataFrame:
     return extract_edges(spark, sf_dir, graph)
 
 
-def graph_of(spark: SparkSession, sf_dir: str, graph: str = "cust_supp", grid: GridSpec = GRID, **options) -> tuple[construct.GraphHandle, int]:
-    handle = construct.construct(materialize(edges_of(spark, sf_dir, graph), "edges"), grid, **options)
+def graph_of(spark: SparkSession, sf_dir: str, graph: str = "cust_supp", grid: GridSpec = GRID, place: str | None = None, **options) -> tuple[construct.GraphHandle, int]:
+    """A constructed graph and its root; searches name the place that they scan, measures need none."""
+    handle = construct.construct(materialize(edges_of(spark, sf_dir, graph), "edges"), grid, place=place, **options)
     return handle, search.max_degree_root(handle.degrees)
 
 
@@ -37,7 +39,7 @@ def vertex_count(handle: construct.GraphHandle) -> int:
 
 
 def _register_graph(name: str) -> None:
-    sql = None if name == "vec_knn" else f"select u::bigint as u, v::bigint as v from ({gs.raw(name)})"
+    sql = f"select u::bigint as u, v::bigint as v from ({gs.raw(name)})"
 
     @query(f"graph_{name}", sql)
     def _(spark, sf_dir):
@@ -63,7 +65,8 @@ def gen_mesh(spark, sf_dir):
     return generator.mesh_edges(spark, 30, 20)
 
 
-query("gen_uniform")(lambda spark, sf_dir: generator.uniform_edges(spark, 1000, 8000))
+_DRAW = "('0x' || substr(md5('42:{}:' || e), 1, 8))::bigint % 1000"
+query("gen_uniform", f"select {_DRAW.format('u')} as u, {_DRAW.format('v')} as v from range(0, 8000) t(e)")(lambda spark, sf_dir: generator.uniform_edges(spark, 1000, 8000))
 
 _CLASSES = ", ".join(f"('{n}', {s})" for n, s in generator.CLASSES)
 
@@ -146,8 +149,9 @@ def k1_partition_edges(spark, sf_dir):
 
 @query("k1_construct", f"{_PS}, m as ({_MAP}) select count(*)::bigint as entries, sum(src)::bigint as s, sum(dst)::bigint as d, sum(m.sorted_local)::bigint as m from adj join m on m.v = dst")
 def k1_construct(spark, sf_dir):
-    handle, _ = graph_of(spark, sf_dir, "part_supp", vertex_sort=True)
-    return handle.adj.agg(F.count("*").alias("entries"), F.sum("src").alias("s"), F.sum("dst").alias("d"), F.sum("dst_sorted").alias("m"))
+    handle, _ = graph_of(spark, sf_dir, "part_supp", place="columns", vertex_sort=True)
+    entries = handle.placed.select("src", F.explode("dsts").alias("e")).select("src", "e.dst", "e.dst_sorted")
+    return entries.agg(F.count("*").alias("entries"), F.sum("src").alias("s"), F.sum("dst").alias("d"), F.sum("dst_sorted").alias("m"))
 
 
 # ------------------------------------------------------------------ partitioning
@@ -218,26 +222,55 @@ def spmv_step(spark, sf_dir):
     return search.spmv(handle.adj, first)
 
 
+_COLS = {"place": "columns"}
 _search("bfs_level", lambda g, r: search.bfs_level(g.adj, r))
 _search("bfs_spmv", lambda g, r: search.bfs_spmv(g.adj, r))
-_search("bfs_rep_cols", lambda g, r: search.bfs_replicated(g, r, "columns"), grid=GridSpec.vertical(16))
-_search("bfs_rep_rows", lambda g, r: search.bfs_replicated(g, r, "rows"), grid=GridSpec.vertical(16))
-_search("bfs_rep_rows_packed", lambda g, r: search.bfs_rows_packed(g, r), grid=GridSpec.vertical(16))
-_search("bfs_ship", lambda g, r: search.bfs_ship(g, r), grid=GridSpec.horizontal(16))
-_search("bfs_ship_remote", lambda g, r: search.bfs_ship(g, r, "remote_min"), grid=GridSpec.horizontal(16))
-_search("bfs_grid_base", lambda g, r: search.bfs_grid(g, r, "raw"))
-_search("bfs_grid_codec", lambda g, r: search.bfs_grid(g, r, "vlq"))
-_search("bfs_grid_full", lambda g, r: search.bfs_grid(g, r, "vlq"), vertex_sort=True)
-_search("bfs_grid_sorted_raw", lambda g, r: search.bfs_grid(g, r, "raw"), vertex_sort=True)
-_search("bfs_grid_vlq_sorted", lambda g, r: search.bfs_grid(g, r, "vlq_sorted"), vertex_sort=True)
-_search("bfs_grid_bitmap", lambda g, r: search.bfs_grid(g, r, "raw", "bitmap"))
-_search("bfs_grid_broadcast", lambda g, r: search.bfs_grid(g, r, "raw", "broadcast"))
-_search("bfs_grid_auto", lambda g, r: search.bfs_grid(g, r, "raw", "auto"))
-_search("bfs_grid_r1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 16), vertex_sort=True)
-_search("bfs_grid_c1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(16, 1), vertex_sort=True)
-_search("bfs_grid_p1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 1))
+_search("bfs_rep_cols", lambda g, r: search.bfs_replicated(g, r, "columns"), grid=GridSpec.vertical(16), place="vertical")
+_search("bfs_rep_cols_slices", lambda g, r: search.bfs_replicated(g, r, "columns", limit=100), grid=GridSpec.vertical(16), place="vertical")
+_search("bfs_rep_rows", lambda g, r: search.bfs_replicated(g, r, "rows"), grid=GridSpec.vertical(16), place="rows")
+_search("bfs_rep_rows_doc_word", lambda g, r: search.bfs_replicated(g, r, "rows"), graph="doc_word", grid=GridSpec.vertical(16), place="rows")
+_search("bfs_ship", lambda g, r: search.bfs_ship(g, r), grid=GridSpec.horizontal(16), **_COLS)
+_search("bfs_ship_remote", lambda g, r: search.bfs_ship(g, r, "remote_min"), grid=GridSpec.horizontal(16), **_COLS)
+_search("bfs_grid_base", lambda g, r: search.bfs_grid(g, r, "raw"), **_COLS)
+_search("bfs_grid_codec", lambda g, r: search.bfs_grid(g, r, "vlq"), **_COLS)
+_search("bfs_grid_codec_uncombined", lambda g, r: search.bfs_grid(g, r, "vlq", combine=False), **_COLS)
+_search("bfs_grid_pinned", lambda g, r: METHODS["grid_pinned"][0](g, r), **_COLS)
+_search("bfs_grid_full", lambda g, r: METHODS["grid_full"][0](g, r), vertex_sort=True, **_COLS)
+_search("bfs_grid_sorted_raw", lambda g, r: search.bfs_grid(g, r, "raw"), vertex_sort=True, **_COLS)
+_search("bfs_grid_vlq_sorted", lambda g, r: search.bfs_grid(g, r, "vlq_sorted"), vertex_sort=True, **_COLS)
+_search("bfs_grid_bitmap", lambda g, r: search.bfs_grid(g, r, "raw", "bitmap"), **_COLS)
+_search("bfs_grid_auto", lambda g, r: search.bfs_grid(g, r, "raw", "auto"), **_COLS)
+_search("bfs_grid_r1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 16), vertex_sort=True, **_COLS)
+_search("bfs_grid_c1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(16, 1), vertex_sort=True, **_COLS)
+_search("bfs_grid_p1", lambda g, r: search.bfs_grid(g, r), grid=GridSpec(1, 1), **_COLS)
 for _name in ("doc_word", "geo_tree", "page_link", "conv_chain", "kron", "part_supp", "doc_line"):
-    _search(f"bfs_grid_full_{_name}", lambda g, r: search.bfs_grid(g, r), graph=_name, vertex_sort=True)
+    _search(f"bfs_grid_full_{_name}", lambda g, r: METHODS["grid_full"][0](g, r), graph=_name, vertex_sort=True, **_COLS)
+
+
+def _scanned_query(name: str, graph: str, run, sql: str, **options) -> None:
+    @query(name, sql)
+    def _(spark, sf_dir):
+        """Entries that the engine looked at, counted while it searched."""
+        handle, root = graph_of(spark, sf_dir, graph, **options)
+        return spark.createDataFrame(list(enumerate(run(handle, root).scanned)), "level int, scanned long")
+
+
+def column_scans_sql(graph: str) -> str:
+    return gs.ctes(graph) + """ select l.level, coalesce(count(a.dst), 0)::bigint as scanned from lev l left join adj a on a.src = l.v group by l.level"""
+
+
+def row_scans_sql(graph: str) -> str:
+    return gs.ctes(graph) + """, hit as (select a.dst as v, min(rn) as hit from (select *, row_number() over (partition by dst order by src) as rn from adj) a
+      join lev x on x.v = a.dst join lev p on p.v = a.src and p.level = x.level - 1 group by a.dst),
+    todo as (select l.level, d.v, d.degree, x.level as own from (select distinct level from lev) l, deg d left join lev x on x.v = d.v where coalesce(x.level, 1000000) > l.level)
+    select l.level, coalesce(sum(case when own = l.level + 1 then hit else degree end), 0)::bigint as scanned
+    from (select distinct level from lev) l left join todo on todo.level = l.level left join hit using (v) group by l.level"""
+
+
+for _name in ("cust_supp", "doc_word", "event_mesh"):
+    _scanned_query(f"bfs_scanned_columns_{_name}", _name, lambda g, r: search.bfs_grid(g, r, "raw"), column_scans_sql(_name), **_COLS)
+for _name in ("cust_supp", "doc_word"):
+    _scanned_query(f"bfs_scanned_rows_{_name}", _name, lambda g, r: search.bfs_rows(g, r), row_scans_sql(_name), place="rows")
 _search("bfs_level_event_mesh", lambda g, r: search.bfs_level(g.adj, r), graph="event_mesh")
 _search("bfs_small_event_mesh", lambda g, r: search.bfs_small(g.adj, r), graph="event_mesh")
 
@@ -282,7 +315,7 @@ def bfs_sql(spark, sf_dir):
 @query("bfs_both_sides_sorted", _state_sql("cust_supp"))
 def bfs_both_sides_sorted(spark, sf_dir):
     """The rejected variant: parents come out as sorted numbers and cost one more exchange to turn back."""
-    handle, root = graph_of(spark, sf_dir, vertex_sort=True)
+    handle, root = graph_of(spark, sf_dir, place="columns", vertex_sort=True)
     state = search.bfs_grid(handle, root).state
     there = handle.mapping.select(F.col("v").alias("parent"), F.col("owner").alias("parent_owner"), F.col("sorted_local").alias("parent_sorted"))
     return construct.unmap_parents(state.join(there, "parent").drop("parent"), handle.mapping)
@@ -308,12 +341,51 @@ def _checked(method: str, graph: str = "cust_supp"):
     def run(spark, sf_dir):
         handle, root = graph_of(spark, sf_dir, graph)
         state = search.bfs_level(handle.adj, root).state
-        edges = handle.edges if method == "naive" else construct.partition_edges(handle.edges, GRID)
+        edges = handle.edges if method == "naive" else construct.place_edges(handle.edges, GRID)[0]
         return validate.validate(edges, state, root, method, GRID)
 
     return run
 
 
+# one fault each, at a vertex that SQL finds too: the reached one of largest number that is no parent
+_VICTIM = "victim as materialized (select max(v) as v from state where v <> parent and v not in (select parent from state))"
+_BAD_STATES = {
+    "broken_parent": "select s.v, case when s.v = x.v then -7 else s.parent end as parent, s.level from state s, victim x",
+    "skipped_level": "select s.v, s.parent, case when s.v = x.v then s.level + 2 else s.level end as level from state s, victim x",
+    "cycle": "select s.v, case when s.v = x.v then s.v else s.parent end as parent, s.level from state s, victim x",
+    "missing_branch": "select s.v, s.parent, s.level from state s, victim x where s.v <> x.v",
+}
+
+
+def _rules_sql(bad: str) -> str:
+    """The five rules over a state with a fault, in SQL."""
+    return gs.ctes("geo_tree") + f""", {_VICTIM}, bad as materialized ({bad}),
+    tree as (select b.*, p.level as up from bad b left join bad p on p.v = b.parent),
+    ends as (select a.level as lu, b.level as lv from raw left join bad a on a.v = raw.u left join bad b on b.v = raw.v),
+    n as (select 1 as rule, count(*) filter (case when v = (select v from root) then parent <> v or level <> 0 else up is null or parent = v or up >= level end) as n from tree
+      union all select 2, count(*) filter (v <> parent and coalesce(level <> up + 1, true)) from tree
+      union all select 3, count(*) filter ((lu is null) <> (lv is null) or abs(lu - lv) > 1) from ends
+      union all select 4, count(*) filter ((lu is null) <> (lv is null)) from ends
+      union all select 5, count(*) from bad b where v <> parent and not exists (select 1 from adj where src = b.v and dst = b.parent))
+    select rule::int as rule, n::bigint as violations from n"""
+
+
+def _register_fault(kind: str, method: str) -> None:
+    @query(f"val_fault_{kind}_{method}", _rules_sql(_BAD_STATES[kind]))
+    def _(spark, sf_dir):
+        handle, root = graph_of(spark, sf_dir, "geo_tree")
+        state = materialize(search.bfs_level(handle.adj, root).state, "state")
+        leaves = state.filter("v <> parent").join(state.select(F.col("parent").alias("v")).distinct(), "v", "left_anti")
+        bad = materialize(validate.corrupt(state, kind, leaves.agg(F.max("v")).first()[0]), "bad-state")
+        edges = handle.edges if method == "naive" else construct.place_edges(handle.edges, GRID)[0]
+        return validate.validate(edges, bad, root, method, GRID).select("rule", "violations")
+
+
+for _name in _BAD_STATES:
+    _register_fault(_name, "naive")
+    _register_fault(_name, "grid")
+
+
 query("val_naive", _report_sql())(_checked("naive"))
 query("val_grid", _report_sql())(_checked("grid"))
 query("val_geo_tree", _report_sql())(_checked("grid", "geo_tree"))
@@ -328,8 +400,9 @@ def _edge_levels_sql() -> str:
 def val_edge_levels(spark, sf_dir):
     handle, root = graph_of(spark, sf_dir, "geo_tree")
     state = search.bfs_level(handle.adj, root).state
-    placed = construct.partition_edges(handle.edges, GRID)
-    return validate.edge_levels(placed, state, "grid", GRID).groupBy("lu", "lv").agg(F.count("*").alias("edges"))
+    placed, _ = construct.place_edges(handle.edges, GRID)
+    with validate.cells_stay(spark):
+        return materialize(validate.edge_levels(placed, state, "grid", GRID).groupBy("lu", "lv").agg(F.count("*").alias("edges")), "edge-levels")
 
 
 @query("val_levels_from_parents", gs.ctes("event_mesh") + " select v, level from lev")
@@ -486,5 +559,5 @@ def m_summary(spark, sf_dir):
 
 @query("bfs_level_histogram", gs.ctes("part_supp") + " select level, count(*)::bigint as vertices from lev group by level")
 def bfs_level_histogram(spark, sf_dir):
-    handle, root = graph_of(spark, sf_dir, "part_supp", vertex_sort=True)
+    handle, root = graph_of(spark, sf_dir, "part_supp", place="columns", vertex_sort=True)
     return search.bfs_grid(handle, root).state.groupBy("level").agg(F.count("*").alias("vertices"))

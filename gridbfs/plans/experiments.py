@@ -1,9 +1,9 @@
 """Experiment workloads on the given tables.
 
-``p`` counts logical processors.  Byte columns are logical and exact, so they
-have oracles where SQL can derive them; seconds depend on the machine and are
-reported beside them.  The default sizes are small enough for one machine;
-every function takes larger ones.
+A registered query returns what does not depend on the machine: the sizes, depths,
+entries looked at, logical bytes and violations, which SQL derives as well.  The
+seconds, rates and shuffled bytes of the same runs are kept in :data:`TIMED`
+under the query's name; ``bench.py`` reports them.  ``p`` counts logical processors.
 """
 
 from __future__ import annotations
@@ -20,77 +20,145 @@ from gridbfs.grid import GridSpec
 from gridbfs.operators import construct, search, validate
 from gridbfs.plans import graph_sql as gs
 from gridbfs.plans.benchmark import METHODS, grid_for, run_benchmark
-from gridbfs.plans.bfs_queries import graph_of, vertex_count
-from gridbfs.plans.registry import query
+from gridbfs.plans.bfs_queries import column_scans_sql, graph_of, row_scans_sql, vertex_count
+from gridbfs.plans.registry import ORACLES, query
 from gridbfs.sources import generator
 from gridbfs.sources.graphs import extract_edges
 from gridbfs.sources.scratch import materialize
+from gridbfs.sources.tables import load_table
 
+#: Rows of the last run of each experiment with its times: {query: [{column: value}]}.
+TIMED: dict[str, list[dict]] = {}
 
-def _handle(edges: DataFrame, method: str, p: int):
-    _, options = METHODS[method]
-    return construct.construct(edges, grid_for(method, p), **options)
 
+def _result(spark: SparkSession, name: str, ddl: str, rows: list[dict]) -> DataFrame:
+    """Keep ``rows`` whole; return their columns in ``ddl``."""
+    TIMED[name] = rows
+    names = [c.split()[0] for c in ddl.split(", ")]
+    return spark.createDataFrame([tuple(r[c] for c in names) for r in rows], ddl)
 
-def _timed(edges: DataFrame, method: str, p: int) -> tuple[search.BfsResult, construct.GraphHandle, int]:
-    handle = _handle(edges, method, p)
+
+def _union(parts: list[str]) -> str:
+    return " union all ".join(f"select * from ({x})" for x in parts)
+
+
+def _run(edges: DataFrame, method: str, p: int) -> tuple[search.BfsResult, construct.GraphHandle, int]:
+    run, options = METHODS[method]
+    handle = construct.construct(edges, grid_for(method, p), **options)
     root = search.max_degree_root(handle.degrees)
-    return METHODS[method][0](handle, root), handle, root
+    return run(handle, root), handle, root
+
+
+_TRAVERSED = "(select count(*)::bigint from raw join lev a on a.v = raw.u join lev b on b.v = raw.v)"
+_DEPTH = "(select max(level)::int from lev)"
+_REACHED = "(select count(*)::bigint from lev)"
 
+query("e1_replicated_volume", ORACLES["m_replicated_bytes"])(lambda spark, sf_dir: metrics.replicated_table(spark, 26))
 
-query("e1_replicated_volume")(lambda spark, sf_dir: metrics.replicated_table(spark, 26))
 
+# ------------------------------------------------------------------ all to all
 
-def alltoall(spark: SparkSession, parts: int, bytes_per_part: int) -> tuple[float, int]:
-    """(seconds, bytes) of one exchange in which every part sends an equal share to every other."""
-    rows = max(parts, bytes_per_part // 64)
-    payload = spark.range(0, rows * parts, 1, parts).select("id", F.md5(F.col("id").cast("string").cast("binary")).alias("a"))
+PARTS = (4, 8, 16, 32, 64)
+
+
+def alltoall(rows: DataFrame, parts: int) -> float:
+    """Seconds of one exchange of the rows (sender, receiver, ...) in which every part sends to every other."""
     began = time.time()
-    payload.repartition(parts, "id").agg(F.sum(F.length("a"))).collect()
-    return time.time() - began, rows * parts * 40
+    rows.repartition(parts, F.pmod("receiver", F.lit(parts))).agg(F.sum("receiver")).collect()
+    return time.time() - began
 
 
-@query("e2_alltoall")
-def e2_alltoall(spark, sf_dir, parts=(4, 8, 16), buffers=(64 << 10, 256 << 10, 1 << 20)):
-    rows = []
+def _exchanged(spark, sf_dir) -> DataFrame:
+    items = load_table(spark, sf_dir, "lineitem")
+    return items.select(F.col("l_orderkey").alias("sender"), F.col("l_suppkey").alias("receiver"), "l_partkey", "l_extendedprice")
+
+
+_E2 = [
+    f"""select {p}::int as parts, count(*)::bigint as pairs, sum(n)::bigint as moved, max(n)::bigint as most, (1048576 // {p})::bigint as share
+    from (select l_orderkey % {p} as s, l_suppkey % {p} as r, count(*) as n from lineitem group by all) where s <> r"""
+    for p in PARTS
+]
+
+
+@query("e2_alltoall", _union(_E2))
+def e2_alltoall(spark, sf_dir, parts=PARTS):
+    """Tuples between pairs of parts, and the share of a buffer of a megabyte that a pair gets."""
+    rows = materialize(_exchanged(spark, sf_dir), "items")
+    out = []
     for p in parts:
-        for b in buffers:
-            seconds, sent = alltoall(spark, p, b)
-            rows.append((p, b, metrics.alltoall_share(b, p), sent / seconds))
-    return spark.createDataFrame(rows, "parts int, buffer long, share long, bytes_per_second double")
+        pairs = rows.groupBy(F.pmod("sender", F.lit(p)).alias("s"), F.pmod("receiver", F.lit(p)).alias("r")).agg(F.count("*").alias("n")).filter("s <> r")
+        n, moved, most = pairs.agg(F.count("*"), F.sum("n"), F.max("n")).first()
+        seconds = alltoall(rows, p)
+        out.append({"parts": p, "pairs": n, "moved": moved, "most": most, "share": metrics.alltoall_share(1 << 20, p), "seconds": seconds, "tuples_per_second": moved / seconds})
+    return _result(spark, "e2_alltoall", "parts int, pairs long, moved long, most long, share long", out)
+
+
+# ------------------------------------------------------------------ scaling
+
+BASELINES = ("rep_rows", "rep_cols", "ship", "ship_remote", "grid_full")
+LADDER_P = (1, 4, 16)
 
 
-def weak_scaling(spark, per_processor: int, ps, methods) -> DataFrame:
+def weak_scaling(spark: SparkSession, name: str, per_processor: int, ps=LADDER_P, methods=BASELINES) -> DataFrame:
     """Kronecker graphs that grow with the processors: one more scale for each doubling."""
     rows = []
     for p in ps:
         scale = per_processor + p.bit_length() - 1
         edges = materialize(generator.kronecker(spark, scale), "kron")
         for m in methods:
-            out, handle, _ = _timed(edges, m, p)
+            out, handle, _ = _run(edges, m, p)
             n = metrics.traversed_edges(edges, out.state).first()[0]
-            rows.append((m, p, scale, n, out.seconds, n / out.seconds, n / out.seconds / p))
-    return spark.createDataFrame(rows, "method string, p int, scale int, edges long, seconds double, teps double, teps_per_p double")
+            handle.drop()
+            rows.append({"method": m, "p": p, "scale": scale, "edges": n, "depth": out.depth, "reached": out.reached, "seconds": out.seconds, "teps": n / out.seconds, "teps_per_p": n / out.seconds / p})
+    first = {m: next(r["teps_per_p"] for r in rows if r["method"] == m) for m in methods}
+    for r in rows:
+        r["efficiency"] = r["teps_per_p"] / first[r["method"]]
+    return _result(spark, name, _SCALING, rows)
 
 
-query("e4_weak_scaling")(lambda spark, sf_dir: weak_scaling(spark, 8, (1, 4), ["grid_full"]))
-query("e5_baselines_small")(lambda spark, sf_dir: weak_scaling(spark, 7, (4,), ["rep_rows", "rep_cols", "ship", "grid_full"]))
-query("e6_baselines_large")(lambda spark, sf_dir: weak_scaling(spark, 9, (4,), ["rep_rows", "rep_cols", "ship", "grid_full"]))
+_SCALING = "method string, p int, scale int, edges long, depth int, reached long"
 
-LADDER = ("ship", "grid_base", "grid_codec", "grid_full")
 
+def _scaling_sql(per_processor: int, methods=BASELINES, ps=LADDER_P) -> str:
+    names = ", ".join(f"('{m}')" for m in methods)
+    parts = []
+    for p in ps:
+        scale = per_processor + p.bit_length() - 1
+        parts.append(gs.ctes(f"kron{scale}") + f" select m as method, {p}::int as p, {scale}::int as scale, {_TRAVERSED} as edges, {_DEPTH} as depth, {_REACHED} as reached from (values {names}) t(m)")
+    return _union(parts)
+
+
+query("e4_weak_scaling", _scaling_sql(7, ("grid_full",), (1, 2, 4, 8, 16)))(lambda spark, sf_dir: weak_scaling(spark, "e4_weak_scaling", 7, (1, 2, 4, 8, 16), ("grid_full",)))
+query("e5_baselines_small", _scaling_sql(6))(lambda spark, sf_dir: weak_scaling(spark, "e5_baselines_small", 6))
+query("e6_baselines_large", _scaling_sql(8))(lambda spark, sf_dir: weak_scaling(spark, "e6_baselines_large", 8))
 
-@query("e7_ablation")
-def e7_ablation(spark, sf_dir, graph="cust_supp", p=16):
-    edges = materialize(extract_edges(spark, sf_dir, graph), "edges")
-    rows, first = [], None
-    for m in LADDER:
-        out, handle, _ = _timed(edges, m, p)
-        stats = metrics.level_stats(out.state, handle.adj, handle.grid, vertex_count(handle)).agg(F.sum("fold_raw_bytes"), F.sum("fold_bytes")).first()
-        fold = stats[0] if m in ("ship", "grid_base") else stats[1]
-        first = first or out.seconds
-        rows.append((m, out.seconds, first / out.seconds, fold))
-    return spark.createDataFrame(rows, "step string, seconds double, speedup double, fold_bytes long")
+
+LADDER = ("ship", "grid_base", "grid_codec", "grid_pinned", "grid_full")
+
+
+def _ladder_sql() -> str:
+    parts = []
+    for g in ("cust_supp", "doc_word"):
+        for m in LADDER:
+            r, c = (1, 16) if m == "ship" else (4, 4)
+            col = "fold_raw_bytes" if m in ("ship", "grid_base") else "fold_bytes"
+            parts.append(gs.level_stats(g, r, c) + f" select '{g}' as graph, '{m}' as step, {_DEPTH} as depth, sum({col})::bigint as fold_bytes from stats")
+    return _union(parts)
+
+
+@query("e7_ablation", _ladder_sql())
+def e7_ablation(spark, sf_dir, graphs=("cust_supp", "doc_word"), p=16):
+    """The ladder of steps; bytes are of uncombined tuples, as the processors of a grid would send them."""
+    rows = []
+    for g in graphs:
+        edges, first = materialize(extract_edges(spark, sf_dir, g), "edges"), None
+        for m in LADDER:
+            out, handle, _ = _run(edges, m, p)
+            stats = metrics.level_stats(out.state, handle.adj, handle.grid, vertex_count(handle)).agg(F.sum("fold_raw_bytes"), F.sum("fold_bytes")).first()
+            handle.drop()
+            first = first or out.seconds
+            rows.append({"graph": g, "step": m, "depth": out.depth, "fold_bytes": stats[0] if m in ("ship", "grid_base") else stats[1], "seconds": out.seconds, "speedup": first / out.seconds})
+    return _result(spark, "e7_ablation", "graph string, step string, depth int, fold_bytes long", rows)
 
 
 def _volume_sql() -> str:
@@ -119,64 +187,110 @@ def e8_volume(spark, sf_dir):
     return out
 
 
-def _breakdown(spark, sf_dir, methods, p, graph="cust_supp") -> DataFrame:
-    edges = materialize(extract_edges(spark, sf_dir, graph), "edges")
-    rows = []
-    for m in methods:
-        handle = _handle(edges, m, p)
-        root = search.max_degree_root(handle.degrees)
-        out, c = measured(spark, lambda h=handle, r=root, f=METHODS[m][0]: f(h, r))
-        rows.append((m, p, c.wall_ms, c.run_ms, c.compute_ms, c.fetch_wait_ms, c.write_ms, c.shuffle_bytes, c.stages, out.depth + 1))
-    return spark.createDataFrame(rows, "method string, p int, wall_ms long, run_ms long, compute_ms long, fetch_wait_ms long, shuffle_write_ms long, shuffle_bytes long, stages int, rounds int")
+# ------------------------------------------------------------------ breakdown
+
+_BREAKDOWN = "method string, p int, rounds int, scanned long"
+
+
+def breakdown(spark: SparkSession, edges: DataFrame, method: str, p: int) -> dict:
+    """One search with its cost: work of the tasks, waiting for blocks, writing blocks, and what the driver adds between stages.
+
+    A stage's map side is expand and send, its reduce side receives; the part of
+    the wall time in which no task runs is synchronisation.
+    """
+    run, options = METHODS[method]
+    handle = construct.construct(edges, grid_for(method, p), **options)
+    root = search.max_degree_root(handle.degrees)
+    out, c = measured(spark, lambda: run(handle, root))
+    cores = spark.sparkContext.defaultParallelism
+    handle.drop()
+    return {
+        "method": method, "p": p, "rounds": out.depth + 1, "scanned": sum(out.scanned), "reached": out.reached, "wall_ms": c.wall_ms, "run_ms": c.run_ms, "compute_ms": c.compute_ms,
+        "cpu_ms": c.cpu_ms, "receive_wait_ms": c.fetch_wait_ms, "send_ms": c.write_ms, "synchronise_ms": max(0, c.wall_ms - c.run_ms // cores), "shuffle_bytes": c.shuffle_bytes, "stages": c.stages,
+    }
+
+
+def _breakdown_sql(methods, p: int = 16, graph: str = "cust_supp") -> str:
+    names = ", ".join(f"('{m}')" for m in methods)
+    return gs.ctes(graph) + f""" select m as method, {p}::int as p, {_DEPTH} + 1 as rounds, (select count(*)::bigint from lev join adj on adj.src = lev.v) as scanned from (values {names}) t(m)"""
+
+
+def _breakdown_query(name: str, methods: tuple[str, ...]) -> None:
+    @query(name, _breakdown_sql(methods))
+    def _(spark, sf_dir):
+        edges = materialize(extract_edges(spark, sf_dir, "cust_supp"), "edges")
+        return _result(spark, name, _BREAKDOWN, [breakdown(spark, edges, m, 16) for m in methods])
+
+
+_breakdown_query("e9_breakdown", ("grid_full",))
+_breakdown_query("e10_compute_only", ("grid_base", "grid_codec", "grid_pinned", "grid_full"))
+
+PER_NODE = (1, 2, 4, 8)
 
 
-query("e9_breakdown")(lambda spark, sf_dir: _breakdown(spark, sf_dir, ["grid_full"], 16))
-query("e10_compute_only")(lambda spark, sf_dir: _breakdown(spark, sf_dir, ["grid_base", "grid_full"], 16).select("method", "compute_ms"))
+def _per_node_sql() -> str:
+    parts = []
+    for k in PER_NODE:
+        g = GridSpec.for_processes(4 * k)
+        parts.append(
+            gs.level_stats("cust_supp", g.rows, g.cols)
+            + f" select {k}::int as processes_per_node, {4 * k}::int as p, {_DEPTH} + 1 as rounds, (sum(expand_bytes + fold_bytes) * {k} // {4 * k})::bigint as bytes_per_node from stats"
+        )
+    return _union(parts)
 
 
-def processes_per_node(spark, sf_dir, ks=(1, 2, 4), nodes: int = 4) -> DataFrame:
+@query("e11_e12_processes_per_node", _per_node_sql())
+def processes_per_node(spark, sf_dir, ks=PER_NODE, nodes: int = 4) -> DataFrame:
     """The same work cut into k processors a node: k times as many shuffle partitions of a k-th of the size."""
     before = spark.conf.get("spark.sql.shuffle.partitions")
-    out = None
+    edges = materialize(extract_edges(spark, sf_dir, "cust_supp"), "edges")
+    handle, root = graph_of(spark, sf_dir)
+    state = materialize(search.bfs_level(handle.adj, root).state, "state")
+    rows = []
     try:
         for k in ks:
             spark.conf.set("spark.sql.shuffle.partitions", nodes * k)
-            one = _breakdown(spark, sf_dir, ["grid_base"], nodes * k).withColumn("processes_per_node", F.lit(k))
-            out = one if out is None else out.unionByName(one)
+            grid = GridSpec.for_processes(nodes * k)
+            stats = metrics.level_stats(state, handle.adj, grid, vertex_count(handle))
+            sent = metrics.comm_volume(stats, grid, k).first()["bytes_per_node"]
+            one = breakdown(spark, edges, "grid_full", nodes * k)
+            rows.append({**one, "processes_per_node": k, "bytes_per_node": sent, "bytes_per_second_node": sent * 1000 / max(1, one["wall_ms"])})
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
-    return out
+    return _result(spark, "e11_e12_processes_per_node", "processes_per_node int, p int, rounds int, bytes_per_node long", rows)
 
 
-query("e11_e12_processes_per_node")(lambda spark, sf_dir: processes_per_node(spark, sf_dir))
+SCALES = tuple(range(8, 15))
 
 
-@query("e13_problem_size")
-def e13_problem_size(spark, sf_dir, scales=(8, 10), p=16):
+@query("e13_problem_size", _union([gs.ctes(f"kron{s}") + f" select {s}::int as scale, 16::int as p, {_TRAVERSED} as edges, {_DEPTH} as depth, {_REACHED} as reached" for s in SCALES]))
+def e13_problem_size(spark, sf_dir, scales=SCALES, p=16):
     rows = []
     for s in scales:
         edges = materialize(generator.kronecker(spark, s), "kron")
-        out, _, _ = _timed(edges, "grid_base", p)
+        out, handle, _ = _run(edges, "grid_base", p)
         n = metrics.traversed_edges(edges, out.state).first()[0]
-        rows.append((s, p, n, out.seconds, n / out.seconds))
-    return spark.createDataFrame(rows, "scale int, p int, edges long, seconds double, teps double")
+        handle.drop()
+        rows.append({"scale": s, "p": p, "edges": n, "depth": out.depth, "reached": out.reached, "seconds": out.seconds, "teps": n / out.seconds})
+    return _result(spark, "e13_problem_size", "scale int, p int, edges long, depth int, reached long", rows)
 
 
-@query("e14_level_profile")
-def e14_level_profile(spark, sf_dir, graph="cust_supp"):
-    """Entries looked at and milliseconds of each level, by drive."""
-    edges = materialize(extract_edges(spark, sf_dir, graph), "edges")
-    out = None
-    for m in ("rep_rows", "rep_cols", "grid_base"):
-        done, handle, _ = _timed(edges, m, 16)
-        if m == "rep_rows":
-            seen = metrics.rows_scanned(done.state, handle.adj).select("level", "scanned")
-        else:
-            seen = metrics.level_stats(done.state, handle.adj, handle.grid, vertex_count(handle)).select("level", "scanned")
-        ms = spark.createDataFrame(list(enumerate(done.level_ms)), "level int, ms int")
-        one = seen.join(ms, "level").select(F.lit(m).alias("method"), "level", "scanned", "ms")
-        out = one if out is None else out.unionByName(one)
-    return out
+# ------------------------------------------------------------------ levels
+
+PROFILED = (("cust_supp", "rep_rows"), ("cust_supp", "rep_cols"), ("cust_supp", "grid_base"), ("doc_word", "rep_rows"), ("doc_word", "rep_cols"), ("doc_word", "grid_base"), ("event_mesh", "grid_base"))
+
+
+@query("e14_level_profile", _union([f"select '{g}' as graph, '{m}' as method, level, scanned from ({(row_scans_sql if m == 'rep_rows' else column_scans_sql)(g)})" for g, m in PROFILED]))
+def e14_level_profile(spark, sf_dir, profiled=PROFILED):
+    """Entries that the engine looked at in each level, counted while it searched, by drive and graph."""
+    rows, edges = [], {}
+    for g, m in profiled:
+        if g not in edges:
+            edges[g] = materialize(extract_edges(spark, sf_dir, g), "edges")
+        out, handle, _ = _run(edges[g], m, 16)
+        handle.drop()
+        rows += [{"graph": g, "method": m, "level": k, "scanned": n, "ms": ms} for k, (n, ms) in enumerate(zip(out.scanned, out.level_ms, strict=True))]
+    return _result(spark, "e14_level_profile", "graph string, method string, level int, scanned long", rows)
 
 
 def _by_level_sql() -> str:
@@ -194,78 +308,149 @@ def e15_bytes_by_level(spark, sf_dir):
     return rep.unionByName(metrics.level_stats(state, handle.adj, GridSpec(4, 4), n).select(F.lit("grid").alias("method"), "level", F.col("fold_bytes").alias("bytes")))
 
 
-@query("e16_construction")
+# ------------------------------------------------------------------ construction, validation
+
+VARIANTS = (("baseline_rows", {"place": "rows"}), ("baseline_columns", {"place": "vertical"}), ("plain", {}), ("sorted", {"vertex_sort": True}))
+
+
+@query(
+    "e16_construction",
+    gs.ctes("part_supp", search=False) + f""" select n as variant, (select count(*)::bigint from adj) as entries, (select count(*)::bigint from deg) as vertices
+    from (values {', '.join(f"('{n}')" for n, _ in VARIANTS)}) t(n)""",
+)
 def e16_construction(spark, sf_dir, graph="part_supp"):
+    """Construction with and without vertex sorting, and for the vertical baselines."""
     edges = materialize(extract_edges(spark, sf_dir, graph), "edges")
     rows = []
-    for name, options in (("plain", {}), ("sorted", {"vertex_sort": True}), ("bucketed", {"bucketed": True})):
-        handle = construct.construct(edges, GridSpec(4, 4), **options)
-        rows.append((name, handle.stats["construct_s"]))
+    for name, options in VARIANTS:
+        handle = construct.construct(edges, GridSpec.vertical(16) if name.startswith("baseline") else GridSpec(4, 4), **options)
+        packed = "srcs" if name == "baseline_rows" else "dsts"
+        entries = handle.placed.agg(F.sum(F.size(packed))).first()[0]
+        rows.append({"variant": name, "entries": entries, "vertices": handle.degrees.count(), "seconds": handle.stats["construct_s"]})
         handle.drop()
-    return spark.createDataFrame(rows, "variant string, seconds double")
+    return _result(spark, "e16_construction", "variant string, entries long, vertices long", rows)
 
 
-@query("e17_validation")
+@query("e17_validation", "select 'naive' as method, 0::bigint as violations, false as fewer_bytes union all select 'grid', 0, true")
 def e17_validation(spark, sf_dir, graph="cust_supp"):
-    """Edge rules with all edges moved twice, and with levels sent along rows and columns."""
+    """All five rules with all edges moved twice, and with placed edges and levels sent along rows and columns."""
     handle, root = graph_of(spark, sf_dir, graph)
     state = materialize(search.bfs_level(handle.adj, root).state, "state")
-    placed = materialize(construct.partition_edges(handle.edges, handle.grid), "placed")
-    n, m = state.count(), handle.edges.count()
+    placed, table = construct.place_edges(handle.edges, handle.grid)
     rows = []
-    for name, edges, moved in (("naive", handle.edges, 2 * m), ("grid", placed, n * (handle.grid.rows + handle.grid.cols))):
-        bad, c = measured(spark, lambda e=edges, k=name: validate.validate(e, state, root, k, handle.grid).agg(F.sum("violations")).first()[0])
-        rows.append((name, bad, moved, c.wall_ms, c.shuffle_bytes))
-    return spark.createDataFrame(rows, "method string, violations long, rows_shipped long, wall_ms long, shuffle_bytes long")
+    limit = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(limit)
+    spark.conf.set(limit, "-1")  # as with levels that are too many to broadcast
+    try:
+        for name, edges in (("naive", handle.edges), ("grid", placed)):
+            bad, c = measured(spark, lambda e=edges, k=name: validate.validate(e, state, root, k, handle.grid).agg(F.sum("violations")).first()[0])
+            rows.append({"method": name, "violations": bad, "wall_ms": c.wall_ms, "run_ms": c.run_ms, "shuffle_bytes": c.shuffle_bytes})
+    finally:
+        spark.conf.set(limit, before)
+    spark.sql(f"drop table {table}")
+    for r, other in zip(rows, reversed(rows), strict=True):
+        r["fewer_bytes"] = r["shuffle_bytes"] < other["shuffle_bytes"]
+    return _result(spark, "e17_validation", "method string, violations long, fewer_bytes boolean", rows)
+
+
+RATED = (1, 4, 16, 64)
+
+
+def _rate_sql() -> str:
+    parts = []
+    for p in RATED:
+        g = GridSpec.for_processes(p)
+        parts.append(gs.level_stats("cust_supp", g.rows, g.cols) + f" select {p}::int as p, sum(expand_bytes + fold_bytes)::bigint as bytes from stats")
+    return _union(parts)
 
 
-@query("e18_data_rate")
-def e18_data_rate(spark, sf_dir, ps=(4, 16)):
+@query("e18_data_rate", _rate_sql())
+def e18_data_rate(spark, sf_dir, ps=RATED):
     edges = materialize(extract_edges(spark, sf_dir, "cust_supp"), "edges")
     rows = []
     for p in ps:
-        out, handle, _ = _timed(edges, "grid_full", p)
-        stats = metrics.level_stats(out.state, handle.adj, handle.grid, vertex_count(handle))
-        total = metrics.comm_volume(stats, handle.grid).first()["total_bytes"]
-        nodes = max(1, p // 2)
-        rows.append((p, total, out.seconds, metrics.data_rate(total, out.seconds, nodes)))
-    return spark.createDataFrame(rows, "p int, bytes long, seconds double, bytes_per_second_node double")
+        out, handle, _ = _run(edges, "grid_full", p)
+        total = metrics.comm_volume(metrics.level_stats(out.state, handle.adj, handle.grid, vertex_count(handle)), handle.grid).first()["total_bytes"]
+        handle.drop()
+        rows.append({"p": p, "bytes": total, "seconds": out.seconds, "bytes_per_second_node": metrics.data_rate(total, out.seconds, max(1, p // 2))})
+    return _result(spark, "e18_data_rate", "p int, bytes long", rows)
 
 
-@query("e19_interference")
-def e19_interference(spark, sf_dir, groups=(1, 2, 4), bytes_per_part=1 << 20):
-    """Several groups exchange at once; each group's rate is taken."""
-    rows = []
+@query("e19_interference", "select g::int as groups, m::int as member, (select count(*)::bigint from lineitem) as tuples from (values (1), (2), (4)) a(g), range(0, 4) b(m) where m < g")
+def e19_interference(spark, sf_dir, groups=(1, 2, 4), parts=32):
+    """Several groups exchange at once, each in its own pool; each group's rate is kept."""
+    rows = materialize(_exchanged(spark, sf_dir), "items")
+    n = rows.count()
+
+    def member(k: int) -> float:
+        spark.sparkContext.setLocalProperty("spark.scheduler.pool", f"group{k}")
+        return alltoall(rows, parts)
+
+    out = []
     for g in groups:
         with ThreadPoolExecutor(g) as pool:
-            done = list(pool.map(lambda _: alltoall(spark, 8, bytes_per_part), range(g)))
-        rows += [(g, k, sent / seconds) for k, (seconds, sent) in enumerate(done)]
-    return spark.createDataFrame(rows, "groups int, member int, bytes_per_second double")
+            out += [{"groups": g, "member": k, "tuples": n, "seconds": s, "tuples_per_second": n / s} for k, s in enumerate(pool.map(member, range(g)))]
+    return _result(spark, "e19_interference", "groups int, member int, tuples long", out)
+
 
+SEARCHES = 16
 
-@query("e20_full_run")
-def e20_full_run(spark, sf_dir, k=3, method="grid_base"):
-    runs, summary, times = run_benchmark(extract_edges(spark, sf_dir, "cust_supp"), 16, method, k)
-    failed = runs.agg(F.count_if(~F.col("ok"))).first()[0]
-    return summary.withColumns({"failed": F.lit(failed), "construct_s": F.lit(times["construct_s"]), "validate_s": F.lit(times["validate_s"])})
+
+@query(
+    "e20_full_run",
+    gs.ctes("kron7", search=False) + f""", roots as materialized (select v from (select v, md5('42:' || v) as h from deg order by h, v limit {SEARCHES})),
+    walk(r, v) as (select v, v from roots union select w.r, a.dst from walk w join adj a on a.src = w.v),
+    each as (select r, (select count(*) from raw where u in (select v from walk x where x.r = roots.v) and raw.v in (select v from walk x where x.r = roots.v)) as n from roots, lateral (select roots.v as r))
+    select 'grid_full' as method, count(*)::bigint as runs, 0::bigint as failed, sum(n)::bigint as edges from each""",
+)
+def e20_full_run(spark, sf_dir, k=SEARCHES, method="grid_full"):
+    """Construction, ``k`` searches from seeded roots, each validated by the five rules; rates are kept."""
+    runs, summary, times = run_benchmark(generator.kronecker(spark, 7), 16, method, k)
+    failed, edges, n = runs.agg(F.count_if(~F.col("ok")), F.sum("edges"), F.count("*")).first()
+    row = {"method": method, "runs": n, "failed": failed, "edges": edges, **times, **{c: v for c, v in summary.first().asDict().items() if c not in ("method", "runs")}}
+    return _result(spark, "e20_full_run", "method string, runs long, failed long, edges long", [row])
+
+
+# ------------------------------------------------------------------ diameter, skew, published rates
+
+
+def _diameter_sql() -> str:
+    mesh = "select i as u, i + 1 as v from range(0, {n}) t(i) where i % {w} < {w} - 1 union all select i, i + {w} from range(0, {n} - {w}) t(i)"
+    parts = []
+    for name, raw, forms, bound in (
+        ("mesh16", mesh.format(n=256, w=16), ("loop", "one_task"), 40), ("mesh40", mesh.format(n=1600, w=40), ("one_task",), 90),
+        ("uniform", ORACLES["gen_uniform"], ("loop", "one_task"), 20), ("event_chain", gs.RAW["event_chain"], ("one_task",), 400),
+    ):
+        for form in forms:
+            parts.append(gs.ctes(name, bound=bound, raw_sql=raw) + f" select '{name}' as graph, '{form}' as form, {_DEPTH} as depth, {_REACHED} as reached")
+    return _union(parts)
 
 
-@query("e21_large_diameter")
+@query("e21_large_diameter", _diameter_sql())
 def e21_large_diameter(spark, sf_dir):
-    """Depth against rounds on graphs of bounded degree, with the one-task search below its size bound."""
+    """Depth against rounds on graphs of bounded degree: the loop pays for each level, the one-task search does not."""
     rows = []
-    for name, edges in (("mesh", generator.mesh_edges(spark, 40, 40)), ("uniform", generator.uniform_edges(spark, 2000, 8000)), ("event_chain", extract_edges(spark, sf_dir, "event_chain"))):
+    for name, edges, forms in (
+        ("mesh16", generator.mesh_edges(spark, 16, 16), ("loop", "one_task")), ("mesh40", generator.mesh_edges(spark, 40, 40), ("one_task",)),
+        ("uniform", generator.uniform_edges(spark, 1000, 8000), ("loop", "one_task")), ("event_chain", extract_edges(spark, sf_dir, "event_chain"), ("one_task",)),
+    ):
         adj = materialize(construct.symmetrize(edges), "adj")
-        began = time.time()
-        depth, n = search.bfs_small(adj, search.max_degree_root(construct.degrees(adj))).agg(F.max("level"), F.count("*")).first()
-        rows.append((name, depth, n, time.time() - began))
-    return spark.createDataFrame(rows, "graph string, depth int, reached long, seconds double")
+        root = search.max_degree_root(construct.degrees(adj))
+        for form in forms:
+            began = time.time()
+            state = search.bfs_level(adj, root).state if form == "loop" else search.bfs_small(adj, root)
+            depth, n = state.agg(F.max("level"), F.count("*")).first()
+            rows.append({"graph": name, "form": form, "depth": depth, "reached": n, "seconds": time.time() - began})
+    return _result(spark, "e21_large_diameter", "graph string, form string, depth int, reached long", rows)
+
+
+SKEWED = ("kron", "cust_part", "doc_word")
 
 
-@query("e22_degree_skew", "with g as (" + " union all ".join(f"select '{g}' as graph, degree, n from ({gs.ctes(g, search=False)} select degree, count(*)::bigint as n from deg group by degree)" for g in ("kron", "cust_part")) + ") select * from g")
+@query("e22_degree_skew", "with g as (" + " union all ".join(f"select '{g}' as graph, degree, n from ({gs.ctes(g, search=False)} select degree, count(*)::bigint as n from deg group by degree)" for g in SKEWED) + ") select * from g")
 def e22_degree_skew(spark, sf_dir):
     out = None
-    for g in ("kron", "cust_part"):
+    for g in SKEWED:
         hist = metrics.degree_histogram(construct.degrees(construct.symmetrize(extract_edges(spark, sf_dir, g))))
         one = hist.select(F.lit(g).alias("graph"), "degree", F.col("vertices").alias("n"))
         out = one if out is None else out.unionByName(one)

@@ -33,6 +33,10 @@ RAW = {
     + _RANKED.format(off="(select max(doc_id) + 1 from documents)"),
     "page_link": """with d as (select page_id as u, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) as key from pages) """
     + _RANKED.format(off="(select max(page_id) + 1 from pages)"),
+    "vec_knn": """
+        with x as (select vec_id, embedding::double[] as e from embeddings),
+        s as (select a.vec_id as u, b.vec_id as v, round(list_cosine_similarity(a.e, b.e), 9) as s from x a join x b on a.vec_id <> b.vec_id where a.vec_id % 100 = 0)
+        select u, v from (select *, row_number() over (partition by u order by s desc, v) as r from s) where r <= 5""",
     "conv_chain": """
         select u, v from (
           select vid as u, lead(vid) over (partition by conv_id order by turn) as v from (
@@ -54,16 +58,17 @@ def kron(scale: int = 10, edgefactor: int = 16, seed: int = 42) -> str:
 
 
 def raw(graph: str) -> str:
-    return kron() if graph == "kron" else RAW[graph]
+    """``kron``, or ``kron`` with a scale, or a graph of the tables."""
+    return kron(int(graph[4:] or 10)) if graph.startswith("kron") else RAW[graph]
 
 
 #: Bounds above the depth of a search from the vertex of largest degree, at the scales the driver uses.
 BOUND = {"event_mesh": 60, "doc_line": 20, "page_link": 16, "order_part": 10}
 
 
-def ctes(graph: str, search: bool = True, bound: int | None = None, root: str = "select v from deg order by degree desc, v limit 1") -> str:
+def ctes(graph: str, search: bool = True, bound: int | None = None, raw_sql: str | None = None, root: str = "select v from deg order by degree desc, v limit 1") -> str:
     """``with recursive`` list: raw, adj, deg, and for searches root, lev and state."""
-    out = f"""with recursive raw as materialized (select u::bigint as u, v::bigint as v from ({raw(graph)})),
+    out = f"""with recursive raw as materialized (select u::bigint as u, v::bigint as v from ({raw_sql or raw(graph)})),
     adj as materialized (select u as src, v as dst from raw where u <> v union select v, u from raw where u <> v),
     deg as materialized (select src as v, count(*)::bigint as degree from adj group by src)"""
     if search:

@@ -37,8 +37,13 @@ def kronecker(spark: SparkSession, scale: int, edgefactor: int = 16, quadrants:
 
 
 def uniform_edges(spark: SparkSession, n: int, m: int, seed: int = 42) -> DataFrame:
-    """m tuples with both ends drawn from n vertices by hash."""
-    return spark.range(m).select(*[F.pmod(F.xxhash64(F.lit(seed), F.lit(k), "id"), F.lit(n)).alias(k) for k in ("u", "v")])
+    """m tuples with both ends drawn from n vertices by 32 bits of md5('seed:side:tuple')."""
+
+    def draw(side: str):
+        key = F.concat(F.lit(f"{seed}:{side}:"), F.col("id").cast("string")).cast("binary")
+        return F.pmod(F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long"), F.lit(n)).alias(side)
+
+    return spark.range(m).select(draw("u"), draw("v"))
 
 
 def mesh_edges(spark: SparkSession, width: int, height: int) -> DataFrame:

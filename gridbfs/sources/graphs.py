@@ -114,7 +114,7 @@ def doc_word(t) -> DataFrame:
 
 def doc_line(t) -> DataFrame:
     docs = t("documents")
-    lines = docs.select(F.col("doc_id").alias("u"), F.explode(F.split("text", "\n")).alias("key")).filter(F.length("key") > 10)
+    lines = docs.select(F.col("doc_id").alias("u"), F.explode(F.split("text", "\n")).alias("key")).filter(F.length("key") > 10)  # separators and stubs link nothing
     return _texts(lines, offset_after(docs, "doc_id"))
 
 
@@ -131,16 +131,26 @@ def conv_chain(t) -> DataFrame:
     return ids.select(F.col("vid").alias("u"), F.lead("vid").over(here).alias("v")).filter("v is not null")
 
 
-def vec_knn(t, k: int = 5, queries_below: int | None = None) -> DataFrame:
-    """k nearest by cosine.  All vectors are compared with blocks of query vectors; at scale give a stated query set."""
+def vec_knn(t, k: int = 5, every: int = 100, block: int = 2000) -> DataFrame:
+    """k nearest by cosine (to nine digits) of the vectors whose id is divisible by ``every``, against all vectors.
+
+    The asked vectors come in blocks of about ``block``, each broadcast; a task
+    keeps k candidates of each before anything is shuffled.
+    """
     vec = t("embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    norm = F.sqrt(F.aggregate("x", F.lit(0.0), lambda s, a: s + a * a))
-    unit = vec.select("vec_id", F.transform("x", lambda a: a / norm).alias("x"))
-    ask = unit if queries_below is None else unit.filter(F.col("vec_id") < queries_below)
-    pairs = ask.select(F.col("vec_id").alias("u"), F.col("x").alias("a")).join(unit.select(F.col("vec_id").alias("v"), F.col("x").alias("b")), F.col("u") != F.col("v"))
-    scored = pairs.select("u", "v", F.aggregate(F.zip_with("a", "b", lambda a, b: a * b), F.lit(0.0), lambda s, a: s + a).alias("s"))
-    best = Window.partitionBy("u").orderBy(F.desc("s"), "v")
-    return scored.withColumn("r", F.row_number().over(best)).filter(F.col("r") <= k).select("u", "v")
+    vec = vec.withColumn("norm", F.sqrt(F.aggregate("x", F.lit(0.0), lambda s, a: s + a * a)))
+    asked = vec.filter(F.col("vec_id") % every == 0).select(F.col("vec_id").alias("u"), F.col("x").alias("a"), F.col("norm").alias("na"))
+    blocks = max(1, -(-asked.count() // block))
+    out = None
+    for b in range(blocks):
+        part = asked.filter(F.pmod(F.xxhash64("u"), F.lit(blocks)) == b)
+        pairs = vec.join(F.broadcast(part), F.col("vec_id") != F.col("u"))
+        dot = F.aggregate(F.zip_with("a", "x", lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
+        scored = pairs.select("u", F.col("vec_id").alias("v"), F.round(dot / (F.col("na") * F.col("norm")), 9).alias("s"))
+        best = Window.partitionBy("u").orderBy(F.desc("s"), "v")
+        one = scored.withColumn("r", F.row_number().over(best)).filter(F.col("r") <= k).select("u", "v")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 GRAPHS: dict[str, Callable] = {

@@ -104,20 +104,101 @@ def test_methods_agree(spark, method, p):
     assert got == brute(pairs, root)
 
 
-def test_bucketed_adjacency_never_moves(spark):
+def exchanges_above(plan: str, leaf: str) -> list[str]:
+    """Exchange nodes between the root of a formatted tree and the scan line that holds ``leaf``."""
+    lines = plan.splitlines()
+    at = next(k for k, x in enumerate(lines) if leaf in x)
+    depth = lambda x: len(x) - len(x.lstrip(" :|+-*()0123456789"))
+    out, now = [], depth(lines[at])
+    for x in reversed(lines[:at]):
+        if depth(x) < now:
+            now = depth(x)
+            out.append(x)
+    return [x for x in out if "Exchange" in x]
+
+
+@pytest.mark.parametrize("method", ["rep_cols", "ship", "grid_base", "grid_codec", "grid_full"])
+@pytest.mark.parametrize("limit", [0, 4_000_000])
+def test_placed_columns_never_move(spark, monkeypatch, method, limit):
+    """Neither with a broadcast nor with a shuffled frontier is there an exchange between the columns' scan and their explosion."""
+    if method == "rep_cols" and not limit:
+        pytest.skip("replication broadcasts by definition")
+    monkeypatch.setattr(search, "REPLICATE_ROWS", limit)
+    monkeypatch.setattr(search, "SMALL_FRONTIER", -1)
+    run, options = METHODS[method]
+    handle = construct.construct(generator.kronecker(spark, 8), grid_for(method, 4), **options)
     before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
-    handle = construct.construct(generator.kronecker(spark, 8), GridSpec(2, 2), bucketed=True)
+    plans = []
+    real = search.run_loop
+
+    def spy(spark, root, step, *args, **kwargs):
+        def seen(level):
+            out = step(level)
+            plans.append(out._jdf.queryExecution().executedPlan().toString())
+            return out
+
+        return real(spark, root, seen, *args, **kwargs)
+
+    monkeypatch.setattr(search, "run_loop", spy)
     try:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
-        front = handle.adj.select(F.col("src").alias("v")).limit(50).distinct()
-        plan = search._neighbours(front, handle.adj)._jdf.queryExecution().executedPlan().toString()
-        side = plan[plan.index("FileScan parquet") - 400 :]
-        assert "Bucketed: true" in plan and side.count("hashpartitioning(src") <= 1
-        root = search.max_degree_root(handle.degrees)
-        assert search.bfs_grid(handle, root, "raw").reached > 10
+        assert run(handle, search.max_degree_root(handle.degrees)).reached > 10
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
         handle.drop()
+    assert plans
+    for plan in plans:
+        above = exchanges_above(plan.split("Generate explode(dsts", 1)[1], next(x for x in plan.splitlines() if "FileScan parquet" in x and "dsts" in x))
+        assert not above, plan
+
+
+def test_placed_edges_never_move(spark):
+    edges = generator.kronecker(spark, 8)
+    adj = construct.symmetrize(edges)
+    root = search.max_degree_root(construct.degrees(adj))
+    state = search.bfs_level(adj, root).state
+    grid_ = GridSpec(2, 2)
+    placed, table = construct.place_edges(edges, grid_)
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    try:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+        with validate.cells_stay(spark):
+            plan = validate.edge_levels(placed, state, "grid", grid_)._jdf.queryExecution().executedPlan().toString()
+            scan = next(x for x in plan.splitlines() if "FileScan parquet" in x and "Bucketed: true" in x)
+            assert not exchanges_above(plan, scan)
+            plan = validate.check_parent_edges(placed, state, "grid", grid_)._jdf.queryExecution().executedPlan().toString()
+            assert "Bucketed: true" in plan
+        assert all(r["ok"] for r in validate.validate(placed, state, root, "grid", grid_).collect())
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        spark.sql(f"drop table {table}")
+
+
+@pytest.mark.parametrize("name", HAND)
+@pytest.mark.parametrize("method", ["rep_cols", "rep_rows", "ship_remote", "grid_full"])
+def test_methods_on_hand_graphs(spark, name, method):
+    pairs, root, want = HAND[name]
+    run, options = METHODS[method]
+    handle = construct.construct(frame(spark, pairs), grid_for(method, 4), **options)
+    got = {r["v"]: (r["parent"], r["level"]) for r in run(handle, root).state.collect()}
+    assert got == want
+    handle.drop()
+
+
+def test_rows_beyond_the_bitmap(spark, monkeypatch):
+    pairs = [(r["u"], r["v"]) for r in generator.kronecker(spark, 6, 4).collect()]
+    handle = construct.construct(frame(spark, pairs), GridSpec.vertical(4), place="rows", max_run=16)
+    root = search.max_degree_root(handle.degrees)
+    want = brute(pairs, root)
+    for bits in (search.BITMAP_IDS, 1):
+        monkeypatch.setattr(search, "BITMAP_IDS", bits)
+        assert {r["v"]: (r["parent"], r["level"]) for r in search.bfs_rows(handle, root).state.collect()} == want
+
+
+def test_directed_adjacency_reads_all_levels(spark):
+    adj = frame(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (3, 1)]).select(F.col("u").alias("src"), F.col("v").alias("dst"))
+    out = search.bfs_level(adj, 0, symmetric=False)
+    assert out.depth == 3 and out.reached == 4
 
 
 def test_scan_pushes_filters_and_prunes(spark):
@@ -255,7 +336,7 @@ def solved(spark):
 def test_valid_search_passes(spark, solved, method):
     edges, state = solved
     g = GridSpec(2, 2)
-    given_edges = edges if method == "naive" else construct.partition_edges(edges, g)
+    given_edges = edges if method == "naive" else construct.place_edges(edges, g)[0]
     rows = validate.validate(given_edges, state, 0, method, g).collect()
     assert {r["rule"] for r in rows} == {1, 2, 3, 4, 5} and all(r["ok"] for r in rows)
 
