@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 from gridbfs.grid import GridSpec
 from gridbfs.sources.scratch import materialize, release
 
+REPLICATE_ROWS = 4_000_000  # levels that one broadcast may hold
+
 # Rule numbers and names.
 NAMES = {1: "tree", 2: "tree_levels", 3: "edge_levels", 4: "component", 5: "parent_edges"}
 
@@ -55,17 +57,25 @@ def check_tree_levels(state: DataFrame) -> DataFrame:
     return _rule(2, _with_parent_level(state).agg(F.count_if(bad).alias("n")))
 
 
-def edge_levels(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
+def levels_fit(state: DataFrame) -> bool:
+    """Whether the levels are few enough to be broadcast."""
+    return state.limit(REPLICATE_ROWS + 1).count() <= REPLICATE_ROWS
+
+
+def edge_levels(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None, fit: bool | None = None) -> DataFrame:
     """(u, v, lu, lv): each raw edge with the levels of its ends, null if not reached.
 
     ``naive`` moves the edges twice.  ``grid`` takes edges that
     :func:`construct.place_edges` has put into their cells and sends only vertex
-    levels, along rows and columns; run it inside :func:`cells_stay`.
+    levels: to all if they ``fit`` a broadcast, else along rows and columns; run
+    it inside :func:`cells_stay`.
     """
+    lu = state.select(F.col("v").alias("u"), F.col("level").alias("lu"))
+    lv = state.select("v", F.col("level").alias("lv"))
     if method == "naive":
-        lu = state.select(F.col("v").alias("u"), F.col("level").alias("lu"))
-        lv = state.select("v", F.col("level").alias("lv"))
         return edges.select("u", "v").join(lu, "u", "left").join(lv, "v", "left")
+    if levels_fit(state) if fit is None else fit:
+        return edges.select("u", "v").join(F.broadcast(lu), "u", "left").join(F.broadcast(lv), "v", "left")
     grid = grid or GridSpec(1, 1)
     v = F.col("v")
     along_row = state.select(grid.row(v).alias("cell_i"), F.explode(F.sequence(F.lit(0), F.lit(grid.cols - 1))).alias("cell_j"), v.alias("u"), F.col("level").alias("lu"))
@@ -101,7 +111,7 @@ def check_span(levels: DataFrame) -> DataFrame:
     return _rule(4, levels.agg(F.count_if(F.col("lu").isNull() != F.col("lv").isNull()).alias("n")))
 
 
-def check_parent_edges(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
+def check_parent_edges(edges: DataFrame, state: DataFrame, method: str = "naive", grid: GridSpec | None = None, fit: bool | None = None) -> DataFrame:
     """Rule 5: tree edges that are no input edges; in the grid form a tree edge is looked up in the cells of its two directions."""
     pairs = state.filter("v <> parent")
     if method == "naive":
@@ -111,6 +121,9 @@ def check_parent_edges(edges: DataFrame, state: DataFrame, method: str = "naive"
     grid = grid or GridSpec(1, 1)
     both = pairs.select(F.col("v").alias("child"), F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("parent").alias("v")), F.struct(F.col("parent").alias("u"), F.col("v").alias("v")))).alias("e"))
     asked = both.select("child", "e.u", "e.v", grid.row(F.col("e.u")).alias("cell_i"), grid.col(F.col("e.v")).alias("cell_j"))
+    if levels_fit(state) if fit is None else fit:
+        held = edges.select("u", "v").join(F.broadcast(asked.select("child", "u", "v")), ["u", "v"]).agg(F.countDistinct("child").alias("held"))
+        return _rule(5, pairs.agg(F.count("*").alias("all")).crossJoin(held).select((F.col("all") - F.col("held")).alias("n")))
     held = asked.hint("merge").join(edges.select("cell_i", "cell_j", "u", "v"), ["cell_i", "cell_j", "u", "v"], "left_semi").agg(F.countDistinct("child").alias("held"))
     return _rule(5, pairs.agg(F.count("*").alias("all")).crossJoin(held).select((F.col("all") - F.col("held")).alias("n")))
 
@@ -121,12 +134,13 @@ def _rule(number: int, counted: DataFrame) -> DataFrame:
 
 def validate(edges: DataFrame, state: DataFrame, root: int, method: str = "naive", grid: GridSpec | None = None) -> DataFrame:
     """RULES: one row for each rule.  With ``grid`` give edges placed by place_edges; the five rows are then computed at once."""
-    levels = edge_levels(edges, state, method, grid)
+    fit = method == "grid" and levels_fit(state)
+    levels = edge_levels(edges, state, method, grid, fit)
     ends = levels.agg(F.count_if(_spans(F.col("lu"), F.col("lv"))).alias("r3"), F.count_if(F.col("lu").isNull() != F.col("lv").isNull()).alias("r4"))
     both = ends.select(F.explode(F.array(F.struct(F.lit(3).alias("k"), F.col("r3").alias("n")), F.struct(F.lit(4).alias("k"), F.col("r4").alias("n")))).alias("x"))
     name = F.when(F.col("x.k") == 3, NAMES[3]).otherwise(NAMES[4])
     edge_rules = both.select(F.col("x.k").alias("rule"), name.alias("name"), F.col("x.n").alias("violations"), (F.col("x.n") == 0).alias("ok"))
-    out = check_tree(state, root).unionByName(check_tree_levels(state)).unionByName(edge_rules).unionByName(check_parent_edges(edges, state, method, grid))
+    out = check_tree(state, root).unionByName(check_tree_levels(state)).unionByName(edge_rules).unionByName(check_parent_edges(edges, state, method, grid, fit))
     if method == "naive":
         return out
     with cells_stay(state.sparkSession):

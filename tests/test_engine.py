@@ -152,7 +152,9 @@ def test_placed_columns_never_move(spark, monkeypatch, method, limit):
         assert not above, plan
 
 
-def test_placed_edges_never_move(spark):
+@pytest.mark.parametrize("limit", [0, 4_000_000])
+def test_placed_edges_never_move(spark, monkeypatch, limit):
+    monkeypatch.setattr(validate, "REPLICATE_ROWS", limit)
     edges = generator.kronecker(spark, 8)
     adj = construct.symmetrize(edges)
     root = search.max_degree_root(construct.degrees(adj))
@@ -164,10 +166,10 @@ def test_placed_edges_never_move(spark):
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
         with validate.cells_stay(spark):
             plan = validate.edge_levels(placed, state, "grid", grid_)._jdf.queryExecution().executedPlan().toString()
-            scan = next(x for x in plan.splitlines() if "FileScan parquet" in x and "Bucketed: true" in x)
-            assert not exchanges_above(plan, scan)
+            scan = next(x for x in plan.splitlines() if "FileScan parquet" in x and "placed_" in x)
+            assert not exchanges_above(plan, scan) and (limit or "Bucketed: true" in scan)
             plan = validate.check_parent_edges(placed, state, "grid", grid_)._jdf.queryExecution().executedPlan().toString()
-            assert "Bucketed: true" in plan
+            assert limit or "Bucketed: true" in plan
         assert all(r["ok"] for r in validate.validate(placed, state, root, "grid", grid_).collect())
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
