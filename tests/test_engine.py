@@ -197,6 +197,53 @@ def test_rows_beyond_the_bitmap(spark, monkeypatch):
         assert {r["v"]: (r["parent"], r["level"]) for r in search.bfs_rows(handle, root).state.collect()} == want
 
 
+@pytest.mark.parametrize("bits", [search.BITMAP_IDS, 1])
+@pytest.mark.parametrize("batch", ["2", "10000"])
+def test_cut_rows_stop_at_their_first_hit(spark, monkeypatch, bits, batch):
+    """A row in runs looks no further than its first hit, across runs and batches, and stays in its bucket."""
+    pairs = [(r["u"], r["v"]) for r in generator.kronecker(spark, 6, 4).collect()]
+    handle = construct.construct(frame(spark, pairs), GridSpec.vertical(4), place="rows", max_run=4)
+    root = search.max_degree_root(handle.degrees)
+    want = brute(pairs, root)
+    near = collections.defaultdict(set)
+    for u, v in pairs:
+        if u != v:
+            near[u].add(v)
+            near[v].add(u)
+    scanned = [0] * (max(level for _, level in want.values()) + 1)
+    for level in range(len(scanned)):
+        for v, all_of in near.items():
+            own = want[v][1] if v in want else len(scanned) + 1
+            if own > level:
+                scanned[level] += sum(u <= want[v][0] for u in all_of) if own == level + 1 else len(all_of)
+    monkeypatch.setattr(search, "BITMAP_IDS", bits)
+    before = {k: spark.conf.get(k) for k in ("spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.autoBroadcastJoinThreshold")}
+    plans = []
+    real = search.run_loop
+
+    def spy(spark, root, step, *args, **kwargs):
+        def seen(level):
+            out = step(level)
+            plans.append(out._jdf.queryExecution().executedPlan().toString())
+            return out
+
+        return real(spark, root, seen, *args, **kwargs)
+
+    monkeypatch.setattr(search, "run_loop", spy)
+    try:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+        out = search.bfs_rows(handle, root)
+        assert out.scanned == scanned
+        assert {r["v"]: (r["parent"], r["level"]) for r in out.state.collect()} == want
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+        handle.drop()
+    for plan in plans if bits > 1 else []:
+        assert not exchanges_above(plan, next(x for x in plan.splitlines() if "FileScan parquet" in x and "srcs" in x)), plan
+
+
 def test_directed_adjacency_reads_all_levels(spark):
     adj = frame(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (3, 1)]).select(F.col("u").alias("src"), F.col("v").alias("dst"))
     out = search.bfs_level(adj, 0, symmetric=False)
