@@ -12,7 +12,7 @@ from gridbfs.functions.ranking import dense_ids
 from gridbfs.grid import GridSpec
 from gridbfs.operators import codec, construct, search, validate
 from gridbfs.operators.expand import choose_form
-from gridbfs.plans import ORACLES, QUERIES
+from gridbfs.plans import ORACLES, QUERIES, experiments
 from gridbfs.plans.benchmark import METHODS, grid_for, run_benchmark
 from gridbfs.sources import generator
 
@@ -244,6 +244,19 @@ def test_cut_rows_stop_at_their_first_hit(spark, monkeypatch, bits, batch):
         assert not exchanges_above(plan, next(x for x in plan.splitlines() if "FileScan parquet" in x and "srcs" in x)), plan
 
 
+def test_level_profile_of_wide_ids(spark, tmp_path):
+    """Rows whose sources span more ids than a run holds count as the SQL counts them."""
+    duckdb = pytest.importorskip("duckdb")
+    docs = [(70_000 * k, " ".join(f"w{x}" for x in range(k, 9, 1 + k % 3)), "en", "web", 0) for k in range(8)]
+    path = f"{tmp_path}/documents.parquet"
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long").coalesce(1).write.parquet(path)
+    got = experiments.e14_level_profile(spark, str(tmp_path), profiled=(("doc_word", "rep_rows"),)).collect()
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from read_parquet('{path}/*.parquet')")
+    want = con.execute(f"select level, scanned from ({experiments.row_scans_sql('doc_word')}) order by level").fetchall()
+    assert [(r["level"], r["scanned"]) for r in got] == want
+
+
 def test_directed_adjacency_reads_all_levels(spark):
     adj = frame(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (3, 1)]).select(F.col("u").alias("src"), F.col("v").alias("dst"))
     out = search.bfs_level(adj, 0, symmetric=False)
