@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from gridbfs.functions.ranking import ordered_keys
 from gridbfs.llm.common import BLANK, WORD, doc_text, join_by_keys
-from gridbfs.sources.scratch import materialize, release
+from gridbfs.sources.scratch import materialize, release, temporaries
 
 MIN_LINES = 3
 MIN_WORDS = 8
@@ -67,6 +67,14 @@ def _ranked(places: DataFrame, *key: str) -> DataFrame:
     return join_by_keys(places, ordered_keys(repeated, *key, name="r"), list(key)).drop("n")
 
 
+def _rank_table(places: DataFrame, *key: str) -> DataFrame:
+    """(d, t, i, r) of :func:`_ranked` as a written table; what it is made from goes."""
+    with temporaries() as keep:
+        out = keep(materialize(_ranked(places, *key).select("d", "t", "i", "r"), "line-ranks"))
+    release(places)
+    return out
+
+
 def _paired(ranked: DataFrame, then: DataFrame, shift: int) -> DataFrame:
     """(d, t, i, r1, r2): rank at a place and, by ``then``, the rank ``shift`` lines on."""
     here = ranked.select("d", "t", "i", F.col("r").alias("r1"))
@@ -79,9 +87,9 @@ def suffix_ranks(first: DataFrame) -> list[DataFrame]:
     levels = [first.select("d", "t", "i", "r")]
     while True:
         pairs = materialize(_paired(levels[-1], levels[-1], 1 << (len(levels) - 1)), "line-pairs")
-        ranked = materialize(_ranked(pairs, "r1", "r2").select("d", "t", "i", "r"), "line-ranks")
-        release(pairs)
+        ranked = _rank_table(pairs, "r1", "r2")
         if ranked.isEmpty():
+            release(ranked)
             return levels
         levels.append(ranked)
 
@@ -93,7 +101,7 @@ def interval_ranks(levels: list[DataFrame], depth: int) -> DataFrame:
         return levels[0].filter("false")
     if depth == 1 << k:
         return levels[k]
-    return materialize(_ranked(materialize(_paired(levels[k], levels[k], depth - (1 << k)), "line-pairs"), "r1", "r2").select("d", "t", "i", "r"), "line-ranks")
+    return _rank_table(materialize(_paired(levels[k], levels[k], depth - (1 << k)), "line-pairs"), "r1", "r2")
 
 
 def _later(ranked: DataFrame, depth: int) -> DataFrame:
@@ -132,13 +140,17 @@ def repeated_runs(first: DataFrame, min_lines: int) -> DataFrame:
 
 
 def deletions(docs: DataFrame, min_lines: int = MIN_LINES, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(d, t, gone): raw indexes of the lines to delete, for documents that lose any."""
-    lines = materialize(line_table(docs, id_col, text_col), "lines")
-    first = materialize(_ranked(lines.drop("j"), "h", "g").select("d", "t", "i", "w", "r").dropDuplicates(["d", "t", "i"]), "line-ranks")
-    single = _later(first.filter(F.col("w") >= min_words), 1).select("d", "t", "i")
-    runs = repeated_runs(first, min_lines).select("d", "t", F.explode(F.sequence("i", F.col("i") + F.col("lines") - 1)).alias("i"))
-    gone = single.unionByName(runs).distinct()
-    return lines.join(gone, ["d", "t", "i"], "left_semi").groupBy("d", "t").agg(F.collect_set("j").alias("gone"))
+    """(d, t, gone): raw indexes of the lines to delete, for documents that lose any; a written table, what it is made from goes."""
+    with temporaries() as keep:
+        lines = materialize(line_table(docs, id_col, text_col), "lines")
+        with temporaries() as also:
+            first = also(materialize(_ranked(lines.drop("j"), "h", "g").select("d", "t", "i", "w", "r").dropDuplicates(["d", "t", "i"]), "line-ranks"))
+        single = _later(first.filter(F.col("w") >= min_words), 1).select("d", "t", "i")
+        with temporaries() as also:
+            found = also(repeated_runs(first, min_lines))
+        runs = found.select("d", "t", F.explode(F.sequence("i", F.col("i") + F.col("lines") - 1)).alias("i"))
+        gone = single.unionByName(runs).distinct()
+        return keep(materialize(lines.join(gone, ["d", "t", "i"], "left_semi").groupBy("d", "t").agg(F.collect_set("j").alias("gone")), "deletions"))
 
 
 def _rebuild(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

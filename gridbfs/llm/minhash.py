@@ -45,7 +45,7 @@ from pyspark.sql import functions as F
 
 from gridbfs.llm.common import doc_text, join_by_keys
 from gridbfs.llm.hashing import CHUNK_BYTES, chunks, mix, shingles, text_bytes
-from gridbfs.sources.scratch import materialize, release
+from gridbfs.sources.scratch import first_row, materialize, release, temporaries
 
 COORDINATES = 256
 POSTED = 32
@@ -149,9 +149,11 @@ def components(edges: DataFrame) -> DataFrame:
     ordered = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a > b").distinct()
     current, mark = materialize(ordered, "cc"), None
     while True:
-        now = current.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
+        now = first_row(current.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))))
         if now == mark or not now[0]:
-            return current.select(F.col("a").alias("node"), F.col("b").alias("component"))
+            out = current.select(F.col("a").alias("node"), F.col("b").alias("component"))
+            out.scratch_path = current.scratch_path
+            return out
         mark = now
         nxt = materialize(tied(tied(current, True), False), "cc")
         release(current)
@@ -278,26 +280,26 @@ def _differences(lists: DataFrame, heads: DataFrame, label: DataFrame, texts: Da
     linked if g + g of the other - room is at most (100 + percent) times the
     size of the intersection of their differences.
     """
-    members = materialize(_placed(lists, label), "members")
-    open_ = materialize(_open_lists(members).filter(F.col("n") > LEADERS[-1] + 1), "open-lists")
-    members = join_by_keys(members, open_.drop("lead"), ["k"]).drop("n")
-    members = materialize(members.join(_hopeful(members, heads, percent), ["node", "f1"]), "members")
-    open_ = materialize(_open_lists(members), "open-lists")
-    ties = materialize(join_by_keys(members.drop("common"), open_, ["k"]).select(F.col("lead").alias("p"), "node", "f1", "comp").distinct(), "ties")
-    sets = _sets(texts, ties.select(F.col("node").alias("doc_id")).distinct(), width)
-    one = sets.dropDuplicates(["node", "f1"])
-    pivots = ties.groupBy("p").agg(F.count("*").alias("n"))
-    pivots = materialize(pivots.join(one.select(F.struct("node", "f1").alias("p"), F.col("shingles").alias("ps")), "p"), "pivots")
-    both = join_by_keys(ties.join(one, ["node", "f1"]), pivots, ["p"], hot_share=100, small=F.size("ps") <= PIVOT_WIDTH)
-    lost = F.array_except("ps", "shingles")
-    weight = F.size("shingles") * F.lit(percent).cast("long") + F.size(lost) * F.lit(100 + percent).cast("long")
-    rows = both.select(
-        "p", "node", "f1", "comp", weight.alias("g"), (F.size("ps") * F.lit(100 + percent).cast("long")).alias("room"),
-        F.concat(lost, F.array_except("shingles", "ps")).alias("d"),
-    )
-    out = materialize(rows, "differences")
-    release(sets, pivots, ties, members, open_)
-    return out
+    with temporaries() as keep:
+        members = materialize(_placed(lists, label), "members")
+        open_ = materialize(_open_lists(members).filter(F.col("n") > LEADERS[-1] + 1), "open-lists")
+        members = join_by_keys(members, open_.drop("lead"), ["k"]).drop("n")
+        with temporaries() as also:
+            members = also(materialize(members.join(_hopeful(members, heads, percent), ["node", "f1"]), "members"))
+        open_ = materialize(_open_lists(members), "open-lists")
+        ties = materialize(join_by_keys(members.drop("common"), open_, ["k"]).select(F.col("lead").alias("p"), "node", "f1", "comp").distinct(), "ties")
+        sets = _sets(texts, ties.select(F.col("node").alias("doc_id")).distinct(), width)
+        one = sets.dropDuplicates(["node", "f1"])
+        pivots = ties.groupBy("p").agg(F.count("*").alias("n"))
+        pivots = materialize(pivots.join(one.select(F.struct("node", "f1").alias("p"), F.col("shingles").alias("ps")), "p"), "pivots")
+        both = join_by_keys(ties.join(one, ["node", "f1"]), pivots, ["p"], hot_share=100, small=F.size("ps") <= PIVOT_WIDTH)
+        lost = F.array_except("ps", "shingles")
+        weight = F.size("shingles") * F.lit(percent).cast("long") + F.size(lost) * F.lit(100 + percent).cast("long")
+        rows = both.select(
+            "p", "node", "f1", "comp", weight.alias("g"), (F.size("ps") * F.lit(100 + percent).cast("long")).alias("room"),
+            F.concat(lost, F.array_except("shingles", "ps")).alias("d"),
+        )
+        return keep(materialize(rows, "differences"))
 
 
 def _sure_edges(apart: DataFrame) -> DataFrame:
@@ -352,26 +354,34 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, id_col:
     of distinct ``width``-word shingles.
     """
     texts = doc_text(docs, id_col, text_col)
-    signed = materialize(texts.mapInArrow(_signer(width), "doc_id long, n_shingles long, f1 long, f2 long, heads array<int>, sig array<short>"), "signatures")
     key = ["n_shingles", "f1", "f2"]
-    linkable = signed.filter("n_shingles > 0 and doc_id is not null")
-    classes = materialize(linkable.groupBy(*key).agg(F.min("doc_id").alias("node"), F.count("*").alias("n")), "classes")
-    posted = _postings(linkable, classes, key, percent)
-    lists = posted.select("node", "f1", "common", F.explode("keys").alias("k"))
-
-    label, tried = None, None
-    for leaders in LEADERS:
-        pairs = _star_pairs(lists, label, leaders)
-        found = materialize(_alike(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), posted, percent), "star-pairs")
-        more = _confirmed(found, texts, width, percent)
-        tried = found if tried is None else tried.unionByName(found)
-        label = components(more) if label is None else _merged(label, more)
-    apart = _differences(lists, posted.select("node", "f1", "heads"), label, texts, width, percent)
-    if not apart.isEmpty():
-        label = _merged(label, _sure_edges(apart))
-        label = _merged(label, _shared_edges(apart, label, percent))
-    final = materialize(classes.join(label.select("node", "component"), "node", "left").select(*key, "n", F.coalesce("component", "node").alias("component_id")), "class-components")
-    slim = signed.drop("sig", "heads")
+    with temporaries() as keep:
+        signed = materialize(texts.mapInArrow(_signer(width), "doc_id long, n_shingles long, f1 long, f2 long, heads array<int>, sig array<short>"), "signatures")
+        slim = keep(materialize(signed.drop("sig", "heads"), "documents"))
+        linkable = signed.filter("n_shingles > 0 and doc_id is not null")
+        classes = materialize(linkable.groupBy(*key).agg(F.min("doc_id").alias("node"), F.count("*").alias("n")), "classes")
+        with temporaries() as also:
+            posted = also(_postings(linkable, classes, key, percent))
+        release(signed)
+        lists = posted.select("node", "f1", "common", F.explode("keys").alias("k"))
+
+        label, tried = None, None
+        for leaders in LEADERS:
+            with temporaries() as also:
+                pairs = _star_pairs(lists, label, leaders)
+                found = also(materialize(_alike(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"), posted, percent), "star-pairs"))
+                more = _confirmed(found, texts, width, percent)
+                label = also(components(more) if label is None else _merged(label, more))
+            tried = found if tried is None else tried.unionByName(found)
+        apart = _differences(lists, posted.select("node", "f1", "heads"), label, texts, width, percent)
+        release(posted)
+        if not apart.isEmpty():
+            with temporaries() as also:
+                label = also(_merged(label, _sure_edges(apart)))
+            with temporaries() as also:
+                label = also(_merged(label, _shared_edges(apart, label, percent)))
+        final = classes.join(label.select("node", "component"), "node", "left").select(*key, "n", F.coalesce("component", "node").alias("component_id"))
+        final = keep(materialize(final, "class-components"))
     none = F.lit(None).cast("long")
     alone = slim.filter("n_shingles = 0 or doc_id is null").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(none).alias("component_id"))
     out = join_by_keys(slim.filter("n_shingles > 0 and doc_id is not null"), final, key).select("doc_id", "n_shingles", "component_id").unionByName(alone)

@@ -2,13 +2,17 @@
 
 import collections
 import struct
+import time
 import zlib
+from pathlib import Path
 
 import numpy as np
 import xxhash
+from pyspark.sql import functions as F
 
 import corpus_pipeline
-from gridbfs.llm import mixing
+from gridbfs.llm import line_dedup, minhash, mixing
+from gridbfs.sources import scratch
 from test_text_ops import WORD, brute_budgets, brute_components, brute_lines, measured, whole_tokenizer
 
 SF = "/root/testdata/sf0.001"
@@ -102,3 +106,25 @@ def test_stages_keep_the_columns(spark):
     empty = odd.filter("false")
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, SF).count() == 0
+
+
+def test_disk_is_given_back(spark, tmp_path):
+    """A written table leaves no shuffle files; deduplication leaves only the tables that its result reads."""
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    shuffled = lambda: {x for x in files.getAllFiles().mkString("\n").split("\n") if "/shuffle_" in x}
+    setting = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    was, before = spark.conf.get(setting), shuffled()
+    table = scratch.materialize(spark.range(2000).groupBy((F.col("id") % 50).alias("k")).count())
+    assert scratch.first_row(table.agg(F.sum("count")))[0] == 2000
+    for _ in range(50):  # executors are told, not waited for
+        if not shuffled() - before:
+            break
+        time.sleep(0.1)
+    assert not shuffled() - before and spark.conf.get(setting) == was
+
+    root = Path(scratch.shared_root(spark).removeprefix("file://"))
+    there = {x.name for x in root.iterdir()}
+    docs = spark.createDataFrame([(k, "\n".join(f"line {k % 3} {j} of some text with words" for j in range(6)) + f" {k}", "en", "web") for k in range(30)], "doc_id long, text string, lang string, source string")
+    assert minhash.near_duplicates(docs).count() == line_dedup.dedup_lines(docs).count() == 30
+    left = sorted(x.name.rsplit("-", 1)[0] for x in root.iterdir() if x.name not in there)
+    assert left == ["class-components", "deletions", "documents"]
