@@ -257,6 +257,66 @@ def test_level_profile_of_wide_ids(spark, tmp_path):
     assert [(r["level"], r["scanned"]) for r in got] == want
 
 
+def profile_against_sql(spark, con, folder, graph):
+    """The three drives' profiles of a graph, each with what its SQL counts."""
+    got = experiments.e14_level_profile(spark, folder, profiled=tuple((graph, m) for m in ("rep_rows", "rep_cols", "grid_base"))).collect()
+    for m, sql in (("rep_rows", experiments.row_scans_sql), ("rep_cols", experiments.column_scans_sql), ("grid_base", experiments.column_scans_sql)):
+        want = con.execute(f"select level, scanned from ({sql(graph)}) order by level").fetchall()
+        yield m, [(r["level"], r["scanned"]) for r in got if r["method"] == m], want
+
+
+@pytest.mark.parametrize("docs", [[], [(3 * k - 9, " ".join(f"w{x}" for x in range(k, 9, 1 + k % 3)), "en", "web", 0) for k in range(8)]], ids=["none", "negative"])
+def test_level_profile_of_odd_documents(spark, tmp_path, docs):
+    """No documents make no levels; negative ids, which no bitmap holds, are found and counted as the SQL has them."""
+    duckdb = pytest.importorskip("duckdb")
+    path = f"{tmp_path}/documents.parquet"
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long").coalesce(1).write.parquet(path)
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from read_parquet('{path}/*.parquet')")
+    for m, got, want in profile_against_sql(spark, con, str(tmp_path), "doc_word"):
+        assert got == want and bool(want) == bool(docs), m
+
+
+@pytest.mark.parametrize("max_run", [4, 1 << 16])
+def test_repeated_tasks_count_once(spark, monkeypatch, max_run):
+    """Counts belong to the rows of a level, so a task that runs again changes none."""
+    handle = construct.construct(generator.kronecker(spark, 6, 4), GridSpec.vertical(4), place="rows", max_run=max_run)
+    root = search.max_degree_root(handle.degrees)
+    once = search.bfs_rows(handle, root).scanned
+    real = search.run_loop
+
+    def twice(spark, root, step, *args, **kwargs):
+        def again(level):
+            out = step(level)
+            out.collect()
+            return out
+
+        return real(spark, root, again, *args, **kwargs)
+
+    monkeypatch.setattr(search, "run_loop", twice)
+    assert search.bfs_rows(handle, root).scanned == once and sum(once)
+    handle.drop()
+
+
+def test_level_profile_fits_partitions_to_the_graph(spark, monkeypatch, tmp_path):
+    """A small graph has a bucket for each core, a larger one for each share of its tuples, none more than the session has."""
+    docs = [(k, " ".join(f"w{x}" for x in range(k, 9)), "en", "web", 0) for k in range(8)]
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    seen, real = [], experiments._run
+    monkeypatch.setattr(experiments, "_run", lambda *a: seen.append(int(spark.conf.get("spark.sql.shuffle.partitions"))) or real(*a))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    cores, profiles = spark.sparkContext.defaultParallelism, []
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", 4 * cores)
+        for tuples in (1 << 16, 4, 1):
+            monkeypatch.setattr(experiments, "PARTITION_TUPLES", tuples)
+            profiles.append(sorted(experiments.e14_level_profile(spark, str(tmp_path), profiled=(("doc_word", "rep_rows"),)).collect()))
+            assert spark.conf.get("spark.sql.shuffle.partitions") == str(4 * cores)
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert seen == [cores, 11, 4 * cores] and profiles[0] == profiles[1] == profiles[2]
+
+
 def test_directed_adjacency_reads_all_levels(spark):
     adj = frame(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (3, 1)]).select(F.col("u").alias("src"), F.col("v").alias("dst"))
     out = search.bfs_level(adj, 0, symmetric=False)
