@@ -152,6 +152,41 @@ def test_placed_columns_never_move(spark, monkeypatch, method, limit):
         assert not above, plan
 
 
+@pytest.mark.parametrize("max_run", [8, 1 << 16])
+def test_replicated_frontier_beyond_a_broadcast(spark, monkeypatch, max_run):
+    """However many ids the frontier has beyond the limit, the columns are scanned once a level, stay in place, and nothing is broadcast."""
+    pairs = [(r["u"], r["v"]) for r in generator.kronecker(spark, 8).collect()]
+    handle = construct.construct(frame(spark, pairs), GridSpec.vertical(4), place="vertical", max_run=max_run)
+    root = search.max_degree_root(handle.degrees)
+    names = ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.requireAllClusterKeysForCoPartition")
+    before = {k: spark.conf.get(k) for k in names}
+    plans, real = [], search.run_loop
+
+    def spy(spark, root, step, *args, **kwargs):
+        def seen(level):
+            out = step(level)
+            plans.append((level.size, out._jdf.queryExecution().executedPlan().toString()))
+            return out
+
+        return real(spark, root, seen, *args, **kwargs)
+
+    monkeypatch.setattr(search, "run_loop", spy)
+    try:
+        spark.conf.set(names[0], "-1")
+        out = search.bfs_replicated(handle, root, limit=2)
+        assert spark.conf.get(names[1]) == before[names[1]]
+        assert {r["v"]: (r["parent"], r["level"]) for r in out.state.collect()} == brute(pairs, root)
+        assert out.scanned == search.bfs_replicated(handle, root).scanned
+    finally:
+        spark.conf.set(names[0], before[names[0]])
+        handle.drop()
+    assert max(size for size, _ in plans) > 50
+    for size, plan in plans[: out.depth + 1]:
+        scans = [x for x in plan.splitlines() if "FileScan parquet" in x and "dsts" in x]
+        assert len(scans) == 1 and not exchanges_above(plan, scans[0]), plan
+        assert ("BroadcastExchange" in plan) == (size <= 2), plan
+
+
 @pytest.mark.parametrize("limit", [0, 4_000_000])
 def test_placed_edges_never_move(spark, monkeypatch, limit):
     monkeypatch.setattr(validate, "REPLICATE_ROWS", limit)
