@@ -352,6 +352,30 @@ def test_level_profile_fits_partitions_to_the_graph(spark, monkeypatch, tmp_path
     assert seen == [cores, 11, 4 * cores] and profiles[0] == profiles[1] == profiles[2]
 
 
+@pytest.mark.parametrize("docs", [0, 12])
+def test_ablation_builds_a_graph_once(spark, monkeypatch, tmp_path, docs):
+    """Steps of one placement share it, all share one adjacency, partitions fit the graph, and the rows are those of SQL; no tuples, no tree."""
+    duckdb = pytest.importorskip("duckdb")
+    texts = [(k, " ".join(f"w{x}" for x in range(k, 40, 1 + k % 3)), "en", "web", 0) for k in range(docs)]
+    path = f"{tmp_path}/documents.parquet"
+    spark.createDataFrame(texts, "doc_id long, text string, lang string, source string, n_chars long").coalesce(1).write.parquet(path)
+    built, placed, real, write = [], [], construct.symmetrize, construct.write_bucketed
+    monkeypatch.setattr(construct, "symmetrize", lambda *a, **k: built.append(1) or real(*a, **k))
+    monkeypatch.setattr(construct, "write_bucketed", lambda df, n, *a, **k: placed.append(n) or write(df, n, *a, **k))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", 4 * spark.sparkContext.defaultParallelism)
+        got = [tuple(r) for r in experiments.e7_ablation(spark, str(tmp_path), graphs=("doc_word",)).collect()]
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from read_parquet('{path}/*.parquet')")
+    monkeypatch.setattr(experiments, "_union", lambda parts: parts)
+    want = [con.execute(x).fetchone() for x in experiments._ladder_sql()[len(experiments.LADDER) :]]
+    assert got == want
+    assert len(built) == 1 and placed == [spark.sparkContext.defaultParallelism] * 4  # by source, in cells, the vertex map, in cells with it
+
+
 def test_directed_adjacency_reads_all_levels(spark):
     adj = frame(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (3, 1)]).select(F.col("u").alias("src"), F.col("v").alias("dst"))
     out = search.bfs_level(adj, 0, symmetric=False)
